@@ -170,7 +170,10 @@ def rates_after(history: list[np.ndarray], ridge: float) -> Column:
 
 
 def fit_rates(members: DataFrame, targets: list[float], *, budget: float = 1.0, ridge: float = 1e-3, max_steps: int = 40, tolerance: float = 1e-4) -> tuple[Column, list[np.ndarray]]:
-    """The rate as a column over (n_tokens, p), and the gaps met on the way. `budget` is the mix's size in corpora."""
+    """The rate as a column over (n_tokens, p), and the weighted gaps met on the way. `budget` is the mix's size in corpora.
+
+    Ends when the totals are within `tolerance` of the targets, or have settled as near as the ridge lets them.
+    """
     total = float(members.select(F.sum("n_tokens")).first()[0] or 0)
     want = budget * np.array(targets)
     history: list[np.ndarray] = []
@@ -187,10 +190,12 @@ def fit_rates(members: DataFrame, targets: list[float], *, budget: float = 1.0,
         row = members.select(*(F.sum(mass * F.col("p")[d]).alias(f"d{d}") for d in range(len(want)))).first()
         return np.array([x or 0.0 for x in row])
 
+    before = np.full(len(want), np.inf)
     for _ in range(max_steps if total else 0):
         gap = totals("point") - want
-        if np.abs(gap).max() <= tolerance:
+        if np.abs(gap).max() <= tolerance or np.abs(gap - before).max() <= tolerance / 10:
             break
+        before = gap
         history.append(metric @ gap)
     return rates_after(history, ridge)["rate"], history
 
