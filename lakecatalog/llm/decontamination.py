@@ -29,6 +29,8 @@ from pyspark.sql import functions as F
 from lakecatalog.llm.common import slices
 
 GAP = re.compile(r"[\W_]+")
+ODD = re.compile(r"[^\w\x00-\x7f]")
+BLANKS = bytes(i if i > 127 or chr(i).isalnum() else 32 for i in range(256))
 Q = 10
 EDIT_SHARE = 0.08
 #: Hits that a band needs at least; it lowers the budget of short passages.
@@ -40,20 +42,32 @@ PART = 1 << 17
 
 
 def normalise(text: str) -> str:
-    return GAP.sub(" ", text.lower()).strip()
+    text = text.lower()
+    if not text.isascii() and ODD.search(text):
+        return GAP.sub(" ", text).strip()
+    # only ASCII marks and white space stand between words: the same by bytes
+    return b" ".join(text.encode("utf-8", "surrogatepass").translate(BLANKS).split()).decode("utf-8", "surrogatepass")
 
 
 def gram_hashes(text: str, q: int = Q) -> np.ndarray:
-    """A polynomial hash of every q-gram; equal grams are equal, unequal ones are told apart by the verification."""
+    """A polynomial hash of every q-gram; equal grams are equal, unequal ones are told apart by the verification.
+
+    Hashes of runs of 1, 2, 4, ... characters are put together by the bits of q.
+    """
     codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype=np.uint32).astype(np.uint64)
-    if len(codes) < q:
-        return np.empty(0, dtype=np.uint64)
     n = len(codes) - q + 1
-    h = np.zeros(n, dtype=np.uint64)
-    for i in range(q):
-        h *= BASE
-        h += codes[i : i + n]
-    return h
+    if n < 1:
+        return np.empty(0, dtype=np.uint64)
+    out, done, run, size, scale = None, 0, codes, 1, int(BASE)
+    while True:
+        if q & size:
+            part = run[done : done + n]
+            out = part.copy() if out is None else out * np.uint64(scale) + part
+            done += size
+        if done == q:
+            return out
+        run = run[:-size] * np.uint64(scale) + run[size:]
+        scale, size = scale * scale % (1 << 64), 2 * size
 
 
 def budget(m: int, q: int = Q, share: float = EDIT_SHARE) -> int:
@@ -139,7 +153,10 @@ class Searcher:
         self.align = functools.lru_cache(maxsize=4096)(self._align)
 
     def _align(self, i: int, region: str, low: int, high: int) -> tuple[int, int, int] | None:
-        return banded(self.p.text[i], region, int(self.p.errors[i]), low, high)
+        pattern = self.p.text[i]
+        if (at := region.find(pattern)) >= 0:  # the alignment's path without edits
+            return 0, at, at + len(pattern)
+        return banded(pattern, region, int(self.p.errors[i]), low, high)
 
     def _bands(self, text: str) -> tuple[np.ndarray, np.ndarray]:
         """(passage, first diagonal) of the bands that reach the bound."""
