@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from lakecatalog.llm.common import shared_path
+from lakecatalog.llm.common import shared_path, staged
 
 END = "\r\n\r\n"
 VERSION = b"WARC/1.1"
@@ -40,7 +40,8 @@ def payloads(pages: DataFrame, *, page_id: str = "page_id", url: str = "url", ht
     rows = rows.withColumns({"digest": F.sha1("payload"), "n_bytes": F.octet_length("payload").cast("long")})
     long_enough = F.col("n_bytes") >= revisit_bytes
     groups = rows.filter(long_enough).groupBy("digest", "n_bytes").agg(F.max("page_id").alias("original"), F.count(F.lit(1)).alias("n"))
-    shared = groups.filter("n > 1").select(F.col("digest").alias("_digest"), F.col("n_bytes").alias("_bytes"), "original")
+    # written first, so that its size is known when the join is planned: payloads move only if it is too large to broadcast
+    shared = staged(groups.filter("n > 1").select(F.col("digest").alias("_digest"), F.col("n_bytes").alias("_bytes"), "original"), "equal-payloads")
     met = rows.join(shared, (F.col("digest") == F.col("_digest")) & (F.col("n_bytes") == F.col("_bytes")), "left")
     refers = F.when(F.col("original").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("original")), F.col("original"))
     return met.select("page_id", "url", "payload", "digest", "n_bytes", refers.alias("refers_to"))
