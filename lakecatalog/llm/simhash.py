@@ -1,12 +1,17 @@
 """SimHash near-duplicates, linked exactly through vantage-point trees.
 
-Equal fingerprints collapse to one node first. Two fingerprints that differ in at most `radius` bits differ in at
-most radius // 2 bits of one half of their bits, so one tree is kept for each half, on the Hamming distance within
-that half, and searched with radius // 2. A tree's upper part is built on the driver from a bounded sample and
-deals the nodes to shards: a node is owned by the shard whose balls it lies in, and visits every shard beyond a
-boundary that the triangle inequality can't rule out. In its task a shard goes on in the same way until blocks are
-small, compares full fingerprints there, and gives a spanning forest of what it linked, never all pairs. Components
-of the forest follow from alternating star contractions, written to the shared folder in every round.
+Equal fingerprints collapse to one node first. The bits are cut into radius // 2 + 1 slices. Two fingerprints that
+differ in at most `radius` bits differ in at most one bit of one slice, so one tree is kept for each slice, on the
+Hamming distance within it, and searched with a reach of one, where triangle bounds still prune. A tree's upper part
+is built on the driver from a bounded sample and deals the nodes to shards: a node is owned by the shard whose balls
+it lies in, and visits every shard beyond a boundary that the triangle inequality can't rule out. In its task a shard
+goes on in the same way until blocks are small, compares full fingerprints there, and gives a spanning forest of what
+it linked, never all pairs. Components of the forest follow from alternating star contractions, written to the shared
+folder in every round.
+
+`near_duplicates` links whatever is within the radius. `near_copies` takes a wide radius as a proposal only: nodes
+that have a neighbour within it are dealt once more with a sketch of their longer shingles, and a pair is linked in
+its shard if the sketches also put its Jaccard similarity at the threshold or above.
 
 Defined results: a null or empty text, or one of separators only, has fingerprint zero, linked like any other;
 null ids take part and get their group's smallest id (null if it has none); repeated rows are one node and keep
@@ -29,10 +34,61 @@ from lakecatalog.llm.common import lower_ascii, record_batch, slices, staged
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SEED = 42
-#: The halves of the bits that the trees look at.
-HALVES = (np.uint64(0xFFFFFFFF), np.uint64(0xFFFFFFFF << 32))
 #: Pairs that are compared at once in a shard.
 BLOCK_PAIRS = 1 << 21
+#: Bins of a sketch, and pairs of sketches that are compared at once.
+BINS = 256
+SKETCH_PAIRS = 1 << 15
+#: A node that carries its id and sketch.
+SKETCHED = np.dtype([("fp", "<u8"), ("id", "<i8"), ("sketch", "u1", (BINS,))])
+MIX = np.uint64(0x9E3779B97F4A7C15)
+
+
+def slices_of_bits(radius: int) -> list[np.uint64]:
+    """radius // 2 + 1 masks of neighbouring bits, as equal as can be."""
+    n = radius // 2 + 1
+    ends = [64 * i // n for i in range(n + 1)]
+    return [np.uint64(sum(1 << b for b in range(a, z))) for a, z in zip(ends, ends[1:])]
+
+
+class WordHash(dict):
+    """word -> 64-bit hash, kept while it is small."""
+
+    def __missing__(self, word: str) -> int:
+        if len(self) > 1 << 18:
+            self.clear()
+        self[word] = h = xxhash.xxh64_intdigest(word, SEED)
+        return h
+
+
+def sketch(text: str | None, cache: WordHash, shingle: int = 5) -> bytes:
+    """One-permutation minima of the word shingles: a byte for each bin, 0 where no shingle falls."""
+    words = WORD.findall(lower_ascii(text)) if text else []
+    out = np.zeros(BINS, dtype=np.uint8)
+    if not words:
+        return out.tobytes()
+    h = np.fromiter(map(cache.__getitem__, words), np.uint64, len(words))
+    width = min(shingle, len(words))
+    n = len(words) - width + 1
+    runs = np.full(n, width, dtype=np.uint64)
+    for i in range(width):
+        runs = (runs ^ h[i : i + n]) * MIX
+        runs ^= runs >> np.uint64(29)
+    runs = np.sort(runs * MIX)
+    bins, first = np.unique(runs >> np.uint64(56), return_index=True)
+    out[bins.astype(int)] = runs[first] % np.uint64(255) + np.uint64(1)
+    return out.tobytes()
+
+
+def likeness(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Estimated Jaccard similarity of paired sketches; two empty ones are alike."""
+    used = ((a | b) != 0).sum(axis=1)
+    same = ((a == b) & (a != 0)).sum(axis=1)
+    return np.where(used == 0, 1.0, same / np.maximum(used, 1))
+
+
+def bits(nodes: np.ndarray) -> np.ndarray:
+    return nodes["fp"] if nodes.dtype.names else nodes
 
 
 def fingerprint(text: str | None, shingle: int = 3) -> int:
@@ -104,8 +160,8 @@ def route(tree: Ball | int, own: np.ndarray, guests: np.ndarray, mask: np.uint64
     if not isinstance(tree, Ball):
         yield tree, own, guests
         return
-    d_own = np.bitwise_count((own ^ tree.vantage) & mask).astype(int)
-    d_guest = np.bitwise_count((guests ^ tree.vantage) & mask).astype(int)
+    d_own = np.bitwise_count((bits(own) ^ tree.vantage) & mask).astype(int)
+    d_guest = np.bitwise_count((bits(guests) ^ tree.vantage) & mask).astype(int)
     near = d_own <= tree.radius
     crossing = own[~near & (d_own - reach <= tree.radius)]
     yield from route(tree.inside, own[near], np.concatenate([guests[d_guest - reach <= tree.radius], crossing]), mask, reach)
@@ -142,73 +198,87 @@ class Forest:
             step[x] = find(x)
         self.root = step[self.root]
 
+    def apart(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        return self.root[np.searchsorted(self.points, a)] != self.root[np.searchsorted(self.points, b)]
+
     def edges(self) -> tuple[np.ndarray, np.ndarray]:
         linked = np.flatnonzero(self.root != np.arange(len(self.root)))
         return self.points[linked], self.points[self.root[linked]]
 
 
-def link_shard(forest: Forest, own: np.ndarray, guests: np.ndarray, mask: np.uint64, reach: int, radius: int) -> None:
-    """Links all pairs of owners and of owners with guests within `radius`, by splitting further while it pays."""
-    if len(own) * (len(own) + len(guests)) > BLOCK_PAIRS and (split := cut(own, mask)):
-        for _, o, g in route(Ball(*split, 0, 1), own, guests, mask, reach):
+def link_shard(forest: Forest, own: np.ndarray, guests: np.ndarray, mask: np.uint64, radius: int, least: float) -> None:
+    """Links all pairs of owners and of owners with guests within `radius` (and alike enough, if they carry sketches),
+    by splitting further while it pays."""
+    if len(own) * (len(own) + len(guests)) > BLOCK_PAIRS and (split := cut(bits(own), mask)):
+        for _, o, g in route(Ball(*split, 0, 1), own, guests, mask, 1):
             if len(o):
-                link_shard(forest, o, g, mask, reach, radius)
+                link_shard(forest, o, g, mask, radius, least)
         return
     others = np.concatenate([own, guests])
     rows = max(1, BLOCK_PAIRS // max(1, len(others)))
     for s in range(0, len(own), rows):
-        part = own[s : s + rows]
-        i, j = np.nonzero(np.bitwise_count(part[:, None] ^ others[None, s:]) <= radius)
-        forest.link(part[i], others[s:][j])
-
-
-def near_edges(nodes: DataFrame, *, radius: int = 3, shard_nodes: int = 4096, max_shards: int = 4096, sample: int = 1 << 16) -> DataFrame:
-    """(u, v) of distinct fingerprints: in every shard a spanning forest of the pairs within `radius` bits.
-
-    At most `sample` fingerprints come to the driver, to build the trees' upper parts; every node is dealt and
-    compared, so the result is exact whatever the sample.
+        part, rest = own[s : s + rows], others[s:]
+        i, j = np.nonzero(np.bitwise_count(bits(part)[:, None] ^ bits(rest)[None, :]) <= radius)
+        if not own.dtype.names:
+            forest.link(part[i], rest[j])
+            continue
+        for k in range(0, len(i), SKETCH_PAIRS):
+            a, b = part[i[k : k + SKETCH_PAIRS]], rest[j[k : k + SKETCH_PAIRS]]
+            apart = forest.apart(a["id"], b["id"])
+            a, b = a[apart], b[apart]
+            alike = likeness(a["sketch"], b["sketch"]) >= least
+            forest.link(a["id"][alike], b["id"][alike])
+
+
+def near_edges(nodes: DataFrame, *, radius: int = 3, shard_nodes: int = 4096, max_shards: int = 4096, sample: int = 1 << 16, least: float = 0.0) -> DataFrame:
+    """(u, v): in every shard a spanning forest of the pairs within `radius` bits.
+
+    nodes: distinct `fp`; or `fp`, `id` and `sketch`, to link ids whose sketches are alike by `least` as well. At most
+    `sample` fingerprints come to the driver, to build the trees' upper parts; every node is dealt and compared, so
+    the result is exact whatever the sample.
     """
     n = nodes.count()
-    reach = radius // 2
+    masks = slices_of_bits(radius)
     depth = max(0, int(np.ceil(np.log2(max(1, n / shard_nodes))))) if n else 0
     depth = min(depth, int(np.log2(max_shards)))
     # about 64 sampled fingerprints for each shard, chosen by hash
     wanted = min(sample, 64 << depth)
-    drawn = nodes.filter(F.pmod(F.xxhash64(F.lit(3), "fp"), F.lit(max(1, n))) < 2 * wanted).orderBy(F.xxhash64(F.lit(4), "fp"), "fp").limit(wanted)
-    points = np.array([r["fp"] for r in drawn.collect()], dtype=np.int64).view(np.uint64)
-    trees, next_leaf = [], [0]
-    for mask in HALVES:
-        trees.append(grow(points, mask, depth, next_leaf) if len(points) else 0)
-        next_leaf[0] = max(next_leaf[0], 1)
+    drawn = nodes.select("fp").filter(F.pmod(F.xxhash64(F.lit(3), "fp"), F.lit(max(1, n))) < 2 * wanted).orderBy(F.xxhash64(F.lit(4), "fp"), "fp").limit(wanted)
+    points = np.unique(np.array([r["fp"] for r in drawn.collect()], dtype=np.int64).view(np.uint64))
+    trees, next_leaf, first = [], [0], []
+    for mask in masks:
+        first.append(next_leaf[0])
+        trees.append(grow(points, mask, depth, next_leaf))
     shared = nodes.sparkSession.sparkContext.broadcast(trees)
-    first_of_second = _first_leaf(trees[1])
+    sketched = "sketch" in nodes.columns
+    kind = SKETCHED if sketched else np.dtype("<u8")
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
-            none = np.empty(0, dtype=np.uint64)
-            parts = [x for tree, mask in zip(shared.value, HALVES) for x in route(tree, fps, none, mask, reach)]
-            yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in parts], pa.int32()), pa.array([p[1].tobytes() for p in parts], pa.binary()), pa.array([p[2].tobytes() for p in parts], pa.binary())], names=["shard", "own", "guests"])
+            found = np.empty(len(fps), dtype=kind)
+            if sketched:
+                found["fp"], found["id"] = fps, batch.column(1).to_numpy(zero_copy_only=False)
+                found["sketch"] = np.frombuffer(b"".join(batch.column(2).to_pylist()), dtype=np.uint8).reshape(-1, BINS)
+            else:
+                found[:] = fps
+            for tree, mask in zip(shared.value, masks):
+                parts = list(route(tree, found, np.empty(0, dtype=kind), mask, 1))
+                yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in parts], pa.int32()), pa.array([p[1].tobytes() for p in parts], pa.binary()), pa.array([p[2].tobytes() for p in parts], pa.binary())], names=["shard", "own", "guests"])
 
     def link(table: pa.Table) -> pa.Table:
-        own = np.frombuffer(b"".join(table["own"].to_pylist()), dtype=np.uint64)
-        guests = np.frombuffer(b"".join(table["guests"].to_pylist()), dtype=np.uint64)
-        forest = Forest(np.concatenate([own, guests]))
-        mask = HALVES[int(table["shard"][0].as_py() >= first_of_second)]
-        link_shard(forest, np.unique(own), np.unique(guests), mask, reach, radius)
+        own = np.frombuffer(b"".join(table["own"].to_pylist()), dtype=kind)
+        guests = np.frombuffer(b"".join(table["guests"].to_pylist()), dtype=kind)
+        forest = Forest(np.concatenate([own["id"], guests["id"]]) if sketched else np.concatenate([own, guests]))
+        mask = masks[sum(table["shard"][0].as_py() >= x for x in first) - 1]
+        link_shard(forest, own, guests, mask, radius, least)
         u, v = forest.edges()
         return pa.table({"u": pa.array(u.view(np.int64)), "v": pa.array(v.view(np.int64))})
 
-    blocks = nodes.select("fp").mapInArrow(deal, "shard int, own binary, guests binary")
+    blocks = nodes.select(*(("fp", "id", "sketch") if sketched else ("fp",))).mapInArrow(deal, "shard int, own binary, guests binary")
     return blocks.groupBy("shard").applyInArrow(link, "u long, v long")
 
 
-def _first_leaf(tree: Ball | int) -> int:
-    while isinstance(tree, Ball):
-        tree = tree.inside
-    return tree
-
-
 def components(edges: DataFrame, *, max_rounds: int = 50) -> DataFrame:
     """(fp, root) of every linked fingerprint but the roots themselves, by large-star and small-star rounds.
 
@@ -259,9 +329,36 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     return fps.join(all_groups, "fp").select("doc_id", hexed.alias("fingerprint"), "component_id")
 
 
-def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = 3, radius: int = 3) -> DataFrame:
-    """One row of each group, that with the smallest id, all columns as they were; rows without an id stay."""
-    groups = near_duplicates(docs, doc_id=doc_id, text=text, shingle=shingle, radius=radius)
+def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8, shingle: int = 5, radius: int = 9, slack: float = 0.02, shard_nodes: int = 4096) -> DataFrame:
+    """doc_id, component_id of every row with an id: texts whose word shingles have at least this Jaccard similarity.
+
+    Fingerprints of word pairs within `radius` bits propose: in measurements they held 19 of 20 pairs that were alike
+    enough. Sketches of `shingle` words decide, at `similarity` less `slack`, for the sketch's own spread.
+    """
+    schema = pa.schema([("fp", pa.int64()), ("sketch", pa.binary())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache = WordHash()
+        for batch in batches:
+            found = [(fingerprint(x, 2), sketch(x, cache, shingle)) for (texts,) in slices(iter([batch.select([1])])) for x in texts]
+            own = record_batch(schema, [np.array([f[0] for f in found], dtype=np.uint64).view(np.int64), [f[1] for f in found]])
+            yield pa.RecordBatch.from_arrays([batch.column(0), *own.columns], names=["doc_id", "fp", "sketch"])
+
+    named = docs.filter(F.col(doc_id).isNotNull()).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    marks = staged(named.mapInArrow(run, "doc_id long, fp long, sketch binary"), "marks")
+    nodes = staged(marks.groupBy("fp", "sketch").agg(F.min("doc_id").alias("id")), "nodes")
+    distinct = nodes.groupBy("fp").agg(F.count(F.lit(1)).alias("n"))
+    proposed = staged(near_edges(distinct.select("fp"), radius=radius, shard_nodes=shard_nodes), "proposed")
+    involved = proposed.select(F.col("u").alias("fp")).union(proposed.select("v")).union(distinct.filter("n > 1").select("fp")).distinct()
+    met = staged(nodes.join(involved, "fp", "left_semi"), "involved")
+    roots = components(near_edges(met, radius=radius, shard_nodes=max(256, shard_nodes // 4), least=similarity - slack))
+    group = nodes.join(roots.select(F.col("fp").alias("id"), "root"), "id", "left").select("fp", "sketch", F.coalesce("root", "id").alias("component_id"))
+    return marks.join(group, ["fp", "sketch"]).select("doc_id", "component_id")
+
+
+def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8) -> DataFrame:
+    """One row of each group of near copies, that with the smallest id, all columns as they were; rows without an id stay."""
+    groups = near_copies(docs, doc_id=doc_id, text=text, similarity=similarity)
     kept = staged(groups.filter(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").agg(F.count(F.lit(1)).alias("_rows")), "kept")
     out = docs.join(kept.select(F.col("doc_id").alias("_kept")), F.col(doc_id) == F.col("_kept"), "left_semi")
     if not kept.filter("_rows > 1").isEmpty():
