@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from lakecatalog.llm import decontamination, language_id, mixing, packing, simhash
-from lakecatalog.llm.common import read, staged
+from lakecatalog.llm.common import read, ship, staged
 from lakecatalog.llm.queries import VOCABULARY, domains, language_model
 
 #: The mix is as large as this many times its input, so that documents of the domain that is asked for most stay.
@@ -14,11 +14,13 @@ MIX_BUDGET = 1.2
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a known language go."""
+    ship(spark)
     return language_id.accept(docs, language_model(docs))
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays."""
+    """One document of each group of near copies stays: five-word shingles, a similarity of 0.8 or more."""
+    ship(spark)
     return simhash.keep_one(docs)
 
 
@@ -35,6 +37,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def pack_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Packed rows of token ids."""
+    ship(spark)
     return packing.pack(docs, vocabulary=VOCABULARY)
 
 
