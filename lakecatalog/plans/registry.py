@@ -56,4 +56,4 @@ def oracle_sql() -> dict[str, str]:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return registered()["propagate_on_demand"].run(spark, sf_dir)
+    return registered()["team_story"].run(spark, sf_dir)
