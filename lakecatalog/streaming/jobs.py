@@ -88,8 +88,8 @@ def alert_stream(metrics: DataFrame, rules: DataFrame) -> DataFrame:
 class Gate(StatefulProcessor):
     """SS-7: says once for each success of all dependencies that a row is due; forgets a row after a day without news."""
 
-    def __init__(self, deps: list[str], module: str):
-        self.deps, self.module = deps, module
+    def __init__(self, deps: list[str], module: str, expire: bool):
+        self.deps, self.module, self.expire = deps, module, expire
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
@@ -105,7 +105,7 @@ class Gate(StatefulProcessor):
         if len(known) == len(self.deps):
             own = self.last.getValue((self.module,))[0] if self.last.containsKey((self.module,)) else None
             due = own is None or any(t > own for t in known.values())
-        if timers.getCurrentProcessingTimeInMs() > 0:
+        if self.expire:
             for t in list(self.handle.listTimers()):
                 self.handle.deleteTimer(t)
             self.handle.registerTimer(timers.getCurrentProcessingTimeInMs() + int(timedelta(days=1).total_seconds() * 1000))
@@ -119,9 +119,12 @@ class Gate(StatefulProcessor):
         pass
 
 
-def gate_stream(status: DataFrame, deps: list[str], module: str) -> DataFrame:
-    """The stream twin of `running.due`: after each batch, every row that it touched and whether it is due."""
-    return status.groupBy("row_key").transformWithStateInPandas(statefulProcessor=Gate(deps, module), outputStructType="row_key long, due boolean", outputMode="Update", timeMode="processingTime")
+def gate_stream(status: DataFrame, deps: list[str], module: str, expire: bool = True) -> DataFrame:
+    """The stream twin of `running.due`: after each batch, every row that it touched and whether it is due.
+
+    Without `expire` no timers are set, so that a run over what is there ends.
+    """
+    return status.groupBy("row_key").transformWithStateInPandas(statefulProcessor=Gate(deps, module, expire), outputStructType="row_key long, due boolean", outputMode="Update", timeMode="processingTime" if expire else "none")
 
 
 def drain(df: DataFrame, name: str, mode: str = "append", each: Callable[[StreamingQuery], None] | None = None) -> DataFrame:
