@@ -17,6 +17,7 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from operator import add
 
 import numpy as np
 import pyarrow as pa
@@ -71,7 +72,7 @@ def word_counts(docs: DataFrame, text: str, lang: str) -> DataFrame:
     return parts.groupBy("lang", "word").agg(F.sum("n").alias("n"))
 
 
-def train(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", where: Column | None = None, max_rows: int = 20_000, max_words: int = 100_000, max_grams: int = 60_000, max_order: int = 5, alpha: float = 0.5) -> LanguageModel:
+def train(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", where: Column | None = None, max_rows: int = 20_000, max_words: int = 60_000, max_grams: int = 40_000, max_order: int = 5, alpha: float = 0.5) -> LanguageModel:
     """Fits on at most about `max_rows` labelled rows, chosen by a hash of the id, whatever the table's size.
 
     The `max_words` most frequent (language, word) pairs come to the driver; the n-gram tables are derived from
@@ -83,29 +84,31 @@ def train(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang:
     rows = labelled.select(F.count(F.lit(1))).first()[0]
     if rows > max_rows:
         labelled = labelled.filter(F.pmod(F.xxhash64(F.lit(17), doc_id), F.lit(rows)) < max_rows)
-    top = word_counts(labelled, text, lang).orderBy(F.desc("n"), "lang", "word").limit(max_words).collect()
-    langs = sorted({r["lang"] for r in top})
+    top = word_counts(labelled, text, lang).orderBy(F.desc("n"), "lang", "word").limit(max_words).toArrow()
+    langs = sorted(set(top["lang"].unique().to_pylist()))
     at = {k: i for i, k in enumerate(langs)}
 
-    def table(counts: dict[str, list[int]], floor: int) -> tuple[dict[str, int], np.ndarray]:
+    def table(counts: dict, floor: int) -> tuple[dict[str, int], np.ndarray]:
         keys = sorted(counts, key=lambda k: (-sum(counts[k]), k))[:floor]
         freq = np.array([counts[k] for k in keys], dtype=float).reshape(len(keys), len(langs))
         total = freq.sum(axis=0) + alpha * max(1, len(keys))
         return {k: i for i, k in enumerate(keys)}, np.log((freq + alpha) / total)
 
     words: dict[str, list[int]] = {}
-    for r in top:
-        words.setdefault(r["word"], [0] * len(langs))[at[r["lang"]]] += r["n"]
+    for label, word, n in zip(*(top[c].to_pylist() for c in ("lang", "word", "n"))):
+        words.setdefault(word, [0] * len(langs))[at[label]] += n
     model = LanguageModel(langs)
     model.words, model.word_logp = table(words, max_words)
+    shared = {w: tuple(freq) for w, freq in words.items()}  # grams of one word share its counts
+    del words, top
     for n in range(1, max_order + 1):
-        grams: dict[str, list[int]] = {}
-        for w, freq in words.items():
+        grams: dict[str, tuple[int, ...]] = {}
+        for w, freq in shared.items():
             marked = f"^{w}$"
             for s in range(len(marked) - n + 1):
-                row = grams.setdefault(marked[s : s + n], [0] * len(langs))
-                for j, f in enumerate(freq):
-                    row[j] += f
+                gram = marked[s : s + n]
+                row = grams.get(gram)
+                grams[gram] = freq if row is None else tuple(map(add, row, freq))
         known, logp = table(grams, max_grams)
         model.grams.append(known)
         model.gram_logp.append(logp)
