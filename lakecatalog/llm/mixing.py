@@ -14,7 +14,8 @@ of the size of the documents is kept between them.
 Defined results: a null or empty text has no tokens, the class shares of the sample as posteriors, and a rate like
 any other; a null id is judged alike; rows that are repeated get the same rate; labels with a null id or class are
 not used, and an id that is labelled twice counts twice; without any label there is one domain that takes the whole
-weight; targets of unknown domains are an error; columns other than id and text are not read by the classifier.
+weight; the target of a domain without labelled rows is shared out among the others in proportion (equally if none has
+one); columns other than id and text are not read by the classifier.
 """
 
 from __future__ import annotations
@@ -203,11 +204,8 @@ def fit_rates(members: DataFrame, targets: list[float], *, budget: float = 1.0,
 def mix(docs: DataFrame, labelled: DataFrame, targets: dict[str, float], *, doc_id: str = "doc_id", text: str = "text", label: str = "domain", max_train_rows: int = 4000, budget: float = 1.0, ridge: float = 1e-3, max_steps: int = 40) -> tuple[DataFrame, list[str]]:
     """doc_id, n_tokens, p, rate and copies (the rate rounded up or down by a hash of the id, so that it holds on average)."""
     model = fit_classifier(docs, labelled, doc_id=doc_id, text=text, label=label, max_rows=max_train_rows)
-    known = {d: targets.get(d, 0.0) for d in model.domains}
-    if model.domains != ["all"] and (unknown := set(targets) - set(model.domains)):
-        raise ValueError(f"no labelled rows of {sorted(unknown)}")
-    if model.domains == ["all"]:
-        known = {"all": 1.0}
+    whole, met = sum(targets.values()), sum(targets.get(d, 0.0) for d in model.domains)
+    known = {d: targets.get(d, 0.0) * whole / met if met > 0 else 1.0 / len(model.domains) for d in model.domains}
     members = staged(memberships(docs, model, doc_id=doc_id, text=text), "memberships")
     rate, _ = fit_rates(members, [known[d] for d in model.domains], budget=budget, ridge=ridge, max_steps=max_steps)
     rated = members.withColumn("rate", rate)
