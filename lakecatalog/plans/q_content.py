@@ -74,13 +74,13 @@ def value_histogram(spark: SparkSession, sf: str) -> DataFrame:
     return ct.histogram(read(spark, sf, "lineitem"), "l_extendedprice", 0, 100000, 20)
 
 
-@query("CS-5", sql="SELECT unnest([0.25, 0.5, 0.75]) AS q, true AS close")
+@query("CS-5", sql="SELECT unnest([0.25, 0.5, 0.75])::DOUBLE AS q, true AS close")
 def quantiles_kll(spark: SparkSession, sf: str) -> DataFrame:
     line = read(spark, sf, "lineitem")
     qs = [0.25, 0.5, 0.75]
     guess = line.agg(F.kll_sketch_agg_double("l_extendedprice").alias("s")).select(F.explode(F.array(*(F.struct(F.lit(q).alias("q"), F.kll_sketch_get_quantile_double("s", F.lit(q)).alias("v")) for q in qs))).alias("x")).select("x.*")
     rank = line.select("l_extendedprice").join(F.broadcast(guess)).groupBy("q").agg(F.avg(F.when(F.col("l_extendedprice") <= F.col("v"), 1.0).otherwise(0.0)).alias("r"))
-    return rank.select(F.col("q").cast("decimal(3,2)").alias("q"), (F.abs(F.col("r") - F.col("q")) < 0.03).alias("close"))
+    return rank.select("q", (F.abs(F.col("r") - F.col("q")) < 0.03).alias("close"))
 
 
 SINGLE = " UNION ALL ".join(f"SELECT '{t}' AS \"table\", '{c}' AS field, count(*) = count(DISTINCT {c}) AS is_key FROM {t}" for t, cs in COLUMNS.items() for c in cs)

@@ -107,7 +107,7 @@ def cluster_assign(spark: SparkSession, sf: str) -> DataFrame:
 @query("CL-2", views=("ord",), sql=f"""WITH {LATTICE},
 s AS (SELECT '/lake/orders/' || segment || '/cust-' || owner || '/<dc>/<date>/<version>' AS top, date_level, version_level, node, count(DISTINCT schema_label) AS n_owners
       FROM nod JOIN (SELECT dataset AS ds, min(schema_label) AS schema_label FROM ord GROUP BY 1) ON ds = dataset GROUP BY 1, 2, 3, 4),
-c AS (SELECT top, date_level, version_level, round(count(*) * 1.0 + 2.0 * sum(n_owners - 1), 6) AS cost FROM s GROUP BY 1, 2, 3)
+c AS (SELECT top, date_level, version_level, (count(*) + 2 * sum(n_owners - 1))::DOUBLE AS cost FROM s GROUP BY 1, 2, 3)
 SELECT top, date_level, version_level, cost FROM c QUALIFY row_number() OVER (PARTITION BY top ORDER BY cost, date_level DESC, version_level DESC) = 1""")
 def cluster_objective(spark: SparkSession, sf: str) -> DataFrame:
     return _objective(views.order_datasets(spark, sf))
@@ -159,7 +159,7 @@ def _analysed(spark: SparkSession, sf: str) -> DataFrame:
 lab AS (SELECT dataset AS ds, min(schema_label) AS schema_label, min(created) AS created FROM ord GROUP BY 1),
 s AS (SELECT day, '/lake/orders/' || segment || '/cust-' || owner || '/<dc>/<date>/<version>' AS top, date_level, version_level, node, count(DISTINCT schema_label) AS n_owners
       FROM nod JOIN lab ON ds = dataset, (SELECT unnest([1, 2]) AS day) WHERE day = 2 OR created < TIMESTAMP '2001-06-01' GROUP BY ALL),
-c AS (SELECT day, top, date_level, version_level, round(count(*) * 1.0 + 2.0 * sum(n_owners - 1), 6) AS cost FROM s GROUP BY 1, 2, 3, 4),
+c AS (SELECT day, top, date_level, version_level, (count(*) + 2 * sum(n_owners - 1))::DOUBLE AS cost FROM s GROUP BY 1, 2, 3, 4),
 b AS (SELECT day, top, date_level, version_level FROM c QUALIFY row_number() OVER (PARTITION BY day, top ORDER BY cost, date_level DESC, version_level DESC) = 1),
 g AS (SELECT b.day, nod.dataset, nod.node FROM b JOIN nod ON b.top = '/lake/orders/' || nod.segment || '/cust-' || nod.owner || '/<dc>/<date>/<version>' AND b.date_level = nod.date_level AND b.version_level = nod.version_level JOIN lab ON ds = dataset WHERE day = 2 OR created < TIMESTAMP '2001-06-01')
 SELECT 'topmost' AS method, count(*) AS n_both, 0 AS n_moved FROM lab WHERE created < TIMESTAMP '2001-06-01'
