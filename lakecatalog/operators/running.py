@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from datetime import datetime
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -190,3 +191,33 @@ class Modules:
             if len(done) == before:
                 raise ValueError(f"modules wait for each other: {sorted(set(self.analyzers) - done)}")
         return cat
+
+
+# --- job runs and replicas ----------------------------------------------------------------------------------------
+
+JOB_RUN = "job string, started timestamp, ended timestamp, ok boolean"
+
+
+def append_run(spark: SparkSession, table: str, job: str, started: datetime, ended: datetime, ok: bool) -> None:
+    """ST-8: one row for each run of a job that has no rows of its own; written last, so a crash before it means a redo."""
+    spark.createDataFrame([(job, started, ended, ok)], JOB_RUN).write.mode("append").parquet(table)
+
+
+def last_success(spark: SparkSession, table: str, job: str) -> datetime | None:
+    """When the job's last good run began: what is newer has yet to be linked. One value comes to the driver."""
+    runs = spark.read.schema(JOB_RUN).parquet(table)
+    return runs.filter(F.col("ok") & (F.col("job") == job)).agg(F.max("started")).first()[0]
+
+
+def replicate(primary: DataFrame, replica: DataFrame | None, ts: str) -> DataFrame:
+    """FT-3: what the replica has yet to take: rows newer than its newest. Taking them twice is harmless, as the newest
+    version of a row wins when read."""
+    if replica is None:
+        return primary
+    newest = replica.agg(F.max(ts).alias("_newest"))
+    return primary.crossJoin(F.broadcast(newest)).filter(F.col("_newest").isNull() | (F.col(ts) > F.col("_newest"))).drop("_newest")
+
+
+def replica_lag(primary: DataFrame, replica: DataFrame, ts: str) -> DataFrame:
+    a, b = primary.agg(F.max(ts).alias("primary")), replica.agg(F.max(ts).alias("replica"))
+    return a.crossJoin(F.broadcast(b)).select("primary", "replica", (F.unix_micros(F.col("primary").cast("timestamp")) - F.unix_micros(F.col("replica").cast("timestamp"))).alias("lag_us"))

@@ -76,3 +76,13 @@ def fill_gaps(own: Column, *signals: Column) -> tuple[Column, Column]:
 def prod_or_test(path: Column, ttl_days: Column, readers: Column) -> Column:
     """SE-5: test by its path or a short life without readers; production with readers; else unknown."""
     return F.when(path.rlike("(^|/)(test|tmp|exp)(/|$)"), "test").when((ttl_days <= 7) & (readers == 0), "test").when(readers >= 3, "production").otherwise("unknown")
+
+
+def match_brute(observed: DataFrame, definitions: DataFrame) -> DataFrame:
+    """SM-B: the baseline: every dataset against every definition, field by field."""
+    sizes = observed.groupBy("dataset").agg(F.count(F.lit(1)).alias("n_used"))
+    d = definitions.groupBy("def_id").agg(F.count(F.lit(1)).alias("n_fields"))
+    pairs = sizes.crossJoin(F.broadcast(d))
+    every = pairs.join(observed, "dataset").join(definitions.select("def_id", "no", "wire", F.lit(1).alias("hit")), ["def_id", "no", "wire"], "left")
+    full = every.groupBy("dataset", "def_id").agg(F.count("hit").alias("hits"), F.first("n_used").alias("n_used"), F.first("n_fields").alias("n_fields")).filter("hits = n_used")
+    return full.select("dataset", "def_id", F.round(0.7 + 0.3 * F.col("n_used") / F.col("n_fields"), 6).alias("score"))

@@ -42,8 +42,7 @@ def _load() -> None:
 
 
 def registered() -> dict[str, Query]:
-    if not _QUERIES:
-        _load()
+    _load()  # a module that has been imported already registers nothing again
     return _QUERIES
 
 
