@@ -12,7 +12,7 @@ from lakecatalog.sources import views
 from lakecatalog.sources.tables import read
 
 
-@query("AB-1", views=("ord", "acc"), sql="""
+@query("AB-1", "W5", views=("ord", "acc"), sql="""
 SELECT path, '/lake/orders/' || segment || '/cust-' || owner || '/dc-' || dc || '/<date>/v' || version || '/part-' || lpad(shard::VARCHAR, 9, '0') AS abstracted FROM ord
 UNION ALL SELECT DISTINCT dataset, '/' || string_split(dataset, '/')[2] || '/' || string_split(dataset, '/')[3] || '/<date>' FROM acc""")
 def abstract_dates(spark: SparkSession, sf: str) -> DataFrame:
@@ -20,31 +20,31 @@ def abstract_dates(spark: SparkSession, sf: str) -> DataFrame:
     return paths.withColumn("abstracted", ab.replace_date(F.col("path")))
 
 
-@query("AB-2", sql="""SELECT o_orderkey, '/lake/old/' || strftime(o_orderdate, '%d%b%Y') || '/x' AS path, '/lake/old/<date>/x' AS abstracted FROM orders""")
+@query("AB-2", "W5", sql="""SELECT o_orderkey, '/lake/old/' || strftime(o_orderdate, '%d%b%Y') || '/x' AS path, '/lake/old/<date>/x' AS abstracted FROM orders""")
 def abstract_odd_dates(spark: SparkSession, sf: str) -> DataFrame:
     path = F.concat(F.lit("/lake/old/"), F.date_format("o_orderdate", "ddMMMyyyy"), F.lit("/x"))
     return read(spark, sf, "orders").select("o_orderkey", path.alias("path"), ab.replace_odd_date(path).alias("abstracted"))
 
 
-@query("AB-3", views=("ord",), sql="SELECT path, replace(path, '/dc-' || dc || '/', '/<dc>/') AS abstracted FROM ord")
+@query("AB-3", "W5", views=("ord",), sql="SELECT path, replace(path, '/dc-' || dc || '/', '/<dc>/') AS abstracted FROM ord")
 def abstract_dc(spark: SparkSession, sf: str) -> DataFrame:
     return views.order_files(spark, sf).select("path", ab.replace_dc(F.col("path")).alias("abstracted"))
 
 
-@query("AB-4", sql="SELECT page_id, '/logs/' || split_part(split_part(url, '://', 2), '/', 1) || '/access' AS path, '/logs/<machine>/access' AS abstracted FROM pages")
+@query("AB-4", "W5", sql="SELECT page_id, '/logs/' || split_part(split_part(url, '://', 2), '/', 1) || '/access' AS path, '/logs/<machine>/access' AS abstracted FROM pages")
 def abstract_machine(spark: SparkSession, sf: str) -> DataFrame:
     path = F.concat(F.lit("/logs/"), F.split_part(F.split_part("url", F.lit("://"), F.lit(2)), F.lit("/"), F.lit(1)), F.lit("/access"))
     return read(spark, sf, "pages").select("page_id", path.alias("path"), ab.replace_machine(path).alias("abstracted"))
 
 
-@query("AB-5", views=("ord",), sql="SELECT path, replace(path, '/v' || version || '/part', '/<version>/part') AS abstracted FROM ord UNION ALL SELECT '/bin/0x' || substr(md5(path), 1, 8) || '/x', '/bin/<version>/x' FROM ord")
+@query("AB-5", "W5", views=("ord",), sql="SELECT path, replace(path, '/v' || version || '/part', '/<version>/part') AS abstracted FROM ord UNION ALL SELECT '/bin/0x' || substr(md5(path), 1, 8) || '/x', '/bin/<version>/x' FROM ord")
 def abstract_version(spark: SparkSession, sf: str) -> DataFrame:
     rows = views.order_files(spark, sf)
     both = rows.select("path").union(rows.select(F.concat(F.lit("/bin/0x"), F.substring(F.md5("path"), 1, 8), F.lit("/x"))))
     return both.select("path", ab.replace_version(F.col("path")).alias("abstracted"))
 
 
-@query("AB-6", sql="""SELECT doc_id, '/tmp/' || substr(h, 1, 8) || '-' || substr(h, 9, 4) || '-' || substr(h, 13, 4) || '-' || substr(h, 17, 4) || '-' || substr(h, 21, 12) || '/out' AS path, '/tmp/<uuid>/out' AS abstracted
+@query("AB-6", "W5", sql="""SELECT doc_id, '/tmp/' || substr(h, 1, 8) || '-' || substr(h, 9, 4) || '-' || substr(h, 13, 4) || '-' || substr(h, 17, 4) || '-' || substr(h, 21, 12) || '/out' AS path, '/tmp/<uuid>/out' AS abstracted
 FROM (SELECT doc_id, md5(doc_id::VARCHAR) AS h FROM documents)""")
 def abstract_uuid(spark: SparkSession, sf: str) -> DataFrame:
     h = F.md5(F.col("doc_id").cast("string"))
@@ -52,7 +52,7 @@ def abstract_uuid(spark: SparkSession, sf: str) -> DataFrame:
     return read(spark, sf, "documents").select("doc_id", path.alias("path"), ab.replace_uuid(path).alias("abstracted"))
 
 
-@query("AB-7", views=("ord",), sql="SELECT path, top || '/part-' || lpad(shard::VARCHAR, 9, '0') AS abstracted, true AS has_date, true AS has_dc, true AS has_version, false AS has_uuid, false AS has_machine FROM ord")
+@query("AB-7", "W5", views=("ord",), sql="SELECT path, top || '/part-' || lpad(shard::VARCHAR, 9, '0') AS abstracted, true AS has_date, true AS has_dc, true AS has_version, false AS has_uuid, false AS has_machine FROM ord")
 def abstract_all(spark: SparkSession, sf: str) -> DataFrame:
     rows = views.order_files(spark, sf).select("path").withColumn("d", ab.detect_dims(F.col("path")))
     return rows.select("path", ab.abstract_path(F.col("path")).alias("abstracted"), *(F.col(f"d.{x}").alias(f"has_{x}") for x in ("date", "dc", "version", "uuid", "machine")))
@@ -73,24 +73,24 @@ lev AS (SELECT *, CASE dl WHEN 0 THEN day WHEN 1 THEN left(day, 8) || '<day>' WH
 nod AS (SELECT dl AS date_level, vl AS version_level, '/lake/orders/' || segment || '/cust-' || owner || '/dc-' || dc || '/' || dpart || '/' || vpart AS node, dataset, owner, team, segment, dc, dpart, vpart FROM lev)"""
 
 
-@query("LT-2", views=("ord",), sql=f"WITH {LATTICE} SELECT DISTINCT node, date_level, version_level FROM nod")
+@query("LT-2", "W3", views=("ord",), sql=f"WITH {LATTICE} SELECT DISTINCT node, date_level, version_level FROM nod")
 def lattice_nodes(spark: SparkSession, sf: str) -> DataFrame:
     return ab.lattice(views.order_datasets(spark, sf)).distinct()
 
 
-@query("LT-4", views=("ord",), sql=f"WITH {LATTICE} SELECT node, date_level, version_level, count(*) AS n FROM nod GROUP BY ALL")
+@query("LT-4", "W3", views=("ord",), sql=f"WITH {LATTICE} SELECT node, date_level, version_level, count(*) AS n FROM nod GROUP BY ALL")
 def lattice_sizes(spark: SparkSession, sf: str) -> DataFrame:
     return ab.lattice_sizes(views.order_datasets(spark, sf))
 
 
-@query("LT-3", views=("ord",), sql=f"""WITH {LATTICE}
+@query("LT-3", "W3", views=("ord",), sql=f"""WITH {LATTICE}
 SELECT DISTINCT a.node AS child, b.node AS parent, CASE WHEN a.date_level + 1 = b.date_level THEN 'date' ELSE 'version' END AS dim
 FROM nod a JOIN nod b ON a.dataset = b.dataset AND ((a.date_level + 1 = b.date_level AND a.version_level = b.version_level) OR (a.date_level = b.date_level AND a.version_level + 1 = b.version_level))""")
 def lattice_edges(spark: SparkSession, sf: str) -> DataFrame:
     return ab.cover_edges(views.order_datasets(spark, sf))
 
 
-@query("LT-3", sql="""
+@query("LT-3", "W3", sql="""
 WITH n AS (SELECT (i % 4)::INT AS d, (i // 4)::INT AS v FROM range(8) t(i))
 SELECT a.d AS date_a, a.v AS version_a, b.d AS date_b, b.v AS version_b, CASE WHEN a.d > b.d THEN a.d ELSE b.d END AS date_lub, CASE WHEN a.v > b.v THEN a.v ELSE b.v END AS version_lub FROM n a, n b""")
 def lattice_lub(spark: SparkSession, sf: str) -> DataFrame:
@@ -127,7 +127,7 @@ def cluster_by_content(spark: SparkSession, sf: str) -> DataFrame:
     return docs.join(least, "content").select("doc_id", "cluster")
 
 
-@query("CL-A1", views=("ord", "acc", "url"), sql="""
+@query("CL-A1", "W2", views=("ord", "acc", "url"), sql="""
 SELECT view, size, count(*) AS n_clusters FROM (
   SELECT 'orders' AS view, top AS c, count(*) AS size FROM ord GROUP BY 2 UNION ALL
   SELECT 'access', split_part(d, '/', 3), count(*) FROM (SELECT DISTINCT dataset AS d FROM acc) GROUP BY 2 UNION ALL

@@ -126,7 +126,7 @@ def check_shards(spark: SparkSession, sf: str) -> DataFrame:
     return pr.check(files, {"shards": F.col("n_shards").between(2, 20)}).select("cluster", "n_shards", "ok")
 
 
-@query("MO-1", sql="SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n, r.rule, CASE r.rule WHEN 'rows' THEN count(*) >= 300 ELSE count(*) FILTER (value IS NULL) = 0 END AS ok FROM events, (SELECT unnest(['rows', 'nulls']) AS rule) r GROUP BY 1, 3")
+@query("MO-1", "SS-8", sql="SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n, r.rule, CASE r.rule WHEN 'rows' THEN count(*) >= 300 ELSE count(*) FILTER (value IS NULL) = 0 END AS ok FROM events, (SELECT unnest(['rows', 'nulls']) AS rule) r GROUP BY 1, 3")
 def check_rows(spark: SparkSession, sf: str) -> DataFrame:
     days = read(spark, sf, "events").groupBy(F.date_format("ts", "yyyy-MM-dd").alias("day")).agg(F.count(F.lit(1)).alias("n"), F.count(F.when(F.col("value").isNull(), 1)).alias("nulls"))
     return pr.check(days, {"rows": F.col("n") >= 300, "nulls": F.col("nulls") == 0}).select("day", "n", "rule", "ok")

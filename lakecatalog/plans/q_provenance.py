@@ -21,7 +21,7 @@ def _edges(spark: SparkSession, sf: str) -> DataFrame:
     return pv.direct_edges(pv.links(views.access_log(spark, sf)))
 
 
-@query("PV-1", views=("acc", "ship"), sql="""
+@query("PV-1", "SS-6", views=("acc", "ship"), sql="""
 SELECT 'access' AS log, job, dataset, mode, min(ts) AS first_ts, max(ts) AS last_ts, count(*) AS n FROM acc GROUP BY ALL
 UNION ALL SELECT 'ship', job, dataset, mode, min(ts), max(ts), count(*) FROM ship GROUP BY ALL""")
 def job_links(spark: SparkSession, sf: str) -> DataFrame:
@@ -141,6 +141,14 @@ def incremental_closure(spark: SparkSession, sf: str) -> DataFrame:
     return pv.direct_edges(merged).select("src", "dst", "first_ts", "last_ts")
 
 
+@query("PV-11", views=("acc",), sql="SELECT job, dataset, mode, min(ts) AS first_ts, max(ts) AS last_ts FROM acc GROUP BY ALL")
+def relink_after_failure(spark: SparkSession, sf: str) -> DataFrame:
+    """A run failed part-way: what it had written is merged with the whole redo, and nothing differs."""
+    log = views.access_log(spark, sf)
+    part = pv.links(log.filter("job % 3 = 0"))
+    return pv.merge_links(part, pv.links(log), part).select("job", "dataset", "mode", "first_ts", "last_ts")
+
+
 @query("PV-12", views=("ship",), sql="""
 WITH l AS (SELECT DISTINCT job, dataset, mode FROM ship UNION SELECT -1, dataset, 'read' FROM ship UNION SELECT -1, 'out/all', 'write')
 SELECT job, count(*) FILTER (mode = 'read') AS reads, count(*) FILTER (mode = 'write') AS writes FROM l GROUP BY 1 HAVING count(*) FILTER (mode = 'read') > 3 * (SELECT count(DISTINCT dataset) FROM ship) // 4""")

@@ -238,3 +238,16 @@ def catalog_self_check(spark: SparkSession, sf: str) -> DataFrame:
 def recover_rows(spark: SparkSession, sf: str) -> DataFrame:
     whole, damaged = _damaged(spark, sf)
     return rn.recover(damaged, whole, "o_orderkey")
+
+
+@query("FT-3", sql="SELECT o_orderkey, o_orderdate FROM orders WHERE o_orderdate > (SELECT max(o_orderdate) FROM orders WHERE o_orderdate < TIMESTAMP '2000-06-01')")
+def replica_catch_up(spark: SparkSession, sf: str) -> DataFrame:
+    """What an asynchronous replica that stopped in the middle of 2000 has yet to take."""
+    orders = read(spark, sf, "orders").select("o_orderkey", "o_orderdate")
+    return rn.replicate(orders, orders.filter(F.col("o_orderdate") < ntz("2000-06-01")), "o_orderdate")
+
+
+@query("ST-8", "SC-1", views=("status",), sql="SELECT module, max(ts) AS last_good, count(*) FILTER (NOT ok) AS n_failed FROM status GROUP BY 1 HAVING max(ts) FILTER (ok) IS NOT NULL AND max(ts) = max(ts) FILTER (ok) UNION ALL SELECT module, max(ts) FILTER (ok), count(*) FILTER (NOT ok) FROM status GROUP BY 1 HAVING max(ts) <> max(ts) FILTER (ok)")
+def job_runs(spark: SparkSession, sf: str) -> DataFrame:
+    """The last good run and the failures of each module as a whole."""
+    return views.status_log(spark, sf).groupBy("module").agg(F.max(F.when(F.col("ok"), F.col("ts"))).alias("last_good"), F.count(F.when(~F.col("ok"), 1)).alias("n_failed"))
