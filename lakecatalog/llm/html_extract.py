@@ -35,6 +35,7 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section table ul".split())
 #: An opening tag ends these open ones, up to the container that they belong to.
 IMPLIED = {"li": ({"li"}, {"ul", "ol", "menu", "dir"}), "dt": ({"dt", "dd"}, {"dl"}), "dd": ({"dt", "dd"}, {"dl"}), "tr": ({"tr", "td", "th"}, {"table"}), "td": ({"td", "th"}, {"tr", "table"}), "th": ({"td", "th"}, {"tr", "table"}), "option": ({"option"}, {"select"}), "tbody": ({"tbody", "thead", "tfoot", "tr", "td", "th"}, {"table"})}
+SECTIONS = frozenset("article main section nav header footer aside form".split())
 MAIN, REST = 0, 1
 
 
@@ -137,12 +138,18 @@ def leaf_blocks(html: str | None) -> list[Block]:
 
 
 def path_features(path: tuple[str, ...]) -> list[str]:
-    """What the ancestors say: the nearest tag, all tags, and their class, id and role words."""
-    out = {f"tag={path[-1].split()[0]}"} if path else {"tag=none"}
+    """What the ancestors say: the nearest tag, all tags, their class, id and role words, the nearest section, and the
+    words of the nearest ancestor that has any."""
+    last = path[-1].split()[0] if path else "none"
+    out, section, own = {f"tag={last}"}, "none", []
     for x in path:
         tag, *marks = x.split()
         out.add(f"in={tag}")
         out.update(f"mark={m}" for m in marks)
+        section = tag if tag in SECTIONS else section
+        own = marks or own
+    out.update(f"own={m}" for m in own)
+    out.update((f"section={section}", f"section={section}|{last}"))
     return sorted(out)
 
 
@@ -205,7 +212,7 @@ class Extractor:
         return "\n".join(b.text for b, label in zip(blocks, self.field.decode(scores)) if label == MAIN)
 
 
-def train(pages: list[list[tuple[Block, int]]], *, epochs: int = 25, rate: float = 0.3, decay: float = 2e-3) -> Field:
+def train(pages: list[list[tuple[Block, int]]], *, epochs: int = 25, rate: float = 0.3, decay: float = 2e-4) -> Field:
     """Maximises the conditional likelihood of the labels: forward-backward gradients, adaptive steps, page by page."""
     names = sorted({f for page in pages for b, _ in page for f in (*path_features(b.path), *text_features(b))})
     at = {f: i for i, f in enumerate(names)}
@@ -245,23 +252,23 @@ def train(pages: list[list[tuple[Block, int]]], *, epochs: int = 25, rate: float
     return Field({f: float(w[i]) for f, i in at.items() if abs(w[i]) > 1e-6}, turn.tolist(), start.tolist())
 
 
-#: Class words by what they mark on our training pages; a page draws among them.
+#: Class words by what they mark on our training pages; a page draws among them, the usual ones more often.
 MARKS = {
     "menu": "menu nav navbar navigation topnav breadcrumb breadcrumbs pagination pager tabs toc skip links",
     "header": "header masthead banner topbar branding logo site title tagline",
     "footer": "footer foot bottom copyright legal colophon credits imprint",
-    "sidebar": "sidebar aside widget rail related recommended trending popular secondary complementary more",
-    "notice": "notice cookie consent gdpr alert warning message popup modal overlay toast disclaimer subscribe newsletter paywall info announcement",
-    "advert": "ad ads advert advertisement adverts sponsor sponsored promo promotion promoted banner dfp commercial",
+    "sidebar": "sidebar sidebar aside widget rail related recommended trending popular secondary complementary more",
+    "notice": "notice notice notice cookie consent gdpr alert warning message popup modal overlay toast disclaimer subscribe newsletter paywall info announcement",
+    "advert": "ad ad ad ads ads advert advertisement adverts sponsor sponsored promo promotion promoted banner dfp commercial",
     "form": "form search login signup contact newsletter poll survey",
-    "comments": "comments comment reply replies discussion respond thread disqus feedback reader responses",
+    "comments": "comments comments comment reply replies discussion respond thread disqus feedback reader responses",
     "share": "share social sharing follow buttons tools meta tags byline",
     "main": "main content article post entry story body text page primary single blog",
     "wrap": "container wrapper wrap row col column grid inner outer layout site root app box",
 }
 
 
-def training_pages(n: int = 500, seed: int = 7) -> list[tuple[str, list[str]]]:
+def training_pages(n: int = 700, seed: int = 7) -> list[tuple[str, list[str]]]:
     """Labelled pages: (html, the main text's blocks) over layouts of our own, from a fixed seed."""
     rng = random.Random(seed)
     letters = "abcdefghijklmnopqrstuvwxyzéüñ"
@@ -312,19 +319,19 @@ def training_pages(n: int = 500, seed: int = 7) -> list[tuple[str, list[str]]]:
         if kind == "form":
             return rng.choice([f"<form{marks('form')}><label>{words(1, 3)}</label><input name=q><button>{words(1, 2)}</button>{'<p>' + sentence() + '</p>' if rng.random() < 0.5 else ''}</form>", f"<form><select><option>{words(1, 2)}<option>{words(1, 2)}</select>{words(1, 3)}<textarea>{words(2, 4)}</textarea></form>", plain("form", ["div"], f"<p>{sentence()}</p><button>{words(1, 2)}</button>")])
         if kind == "comments":
-            one = lambda: plain("comments", ["div", "li", "article", "section", "p"], rng.choice([f"<b>{words(1, 2)}</b> {prose()}", f"<h4>{words(1, 2)}</h4><p>{prose()}</p>", f"<p>{prose()}</p>", prose()]))
+            one = lambda: plain("comments", ["div", "li", "article", "section"], rng.choice([f"<b>{words(1, 2)}</b> {prose()}", f"<h4>{words(1, 2)}</h4><p>{prose()}</p>", f"<p>{prose()}</p>", prose()]))
             body = f"<h3>{words(1, 3)}</h3>" * (rng.random() < 0.6) + "".join(one() for _ in range(rng.randint(1, 4)))
             return f"<{(t := rng.choice(['section', 'div', 'ol', 'aside']))} {rng.choice(['class', 'id'])}=\"{rng.choice(['comments', 'comments', 'comment-list', 'discussion', 'replies', 'reader-comments', 'responses'])}\">{body}</{t}>"
         if kind == "share":
             return plain(kind, ["div", "ul", "p"], " ".join(link(1, 1) for _ in range(3)))
-        return plain(kind, ["div", "div", "section", "p"] + ["aside"] * (kind == "advert"), rng.choice([sentence(), prose(), link(2, 6), words(2, 8)] + [f"<p>{prose()}</p>"] * 2))
+        return plain(kind, ["div", "div", "section"] + ["aside"] * (kind == "advert"), rng.choice([sentence(), prose(), link(2, 6), words(2, 8)] + [f"<p>{prose()}</p>"] * 2))
 
     def article() -> str:
         body = [f"<h1>{words(2, 9)}</h1>"] if rng.random() < 0.85 else []
         for _ in range(rng.choice([1, 2, 3, 5, 8, 14])):
             body.append(rng.choice(
                 [f"<p>{prose()}</p>"] * 8 + [f"<p>{prose()}"] * 2 + [f"<p><b>{sentence()}<br>", f"<p><b>{sentence()}</b> {prose()}<br>{prose()}</p>", f"<h2>{words(1, 6)}</h2>", f"<h3>{words(1, 6)}</h3>", f"<blockquote>{prose()}</blockquote>", f"<blockquote><p>{prose()}</p></blockquote>", f"<p>{prose()} {link()} {prose()}</p>", f"<p>{words(1, 3)}</p>", f"<p>{link(2, 6)}</p>",
-                 f"<ul>{''.join(f'<li>{rng.choice([sentence(), words(1, 4), link() + words(1, 5)])}</li>' for _ in range(rng.randint(1, 5)))}</ul>", f"<ol>{''.join(f'<li>{sentence()}' for _ in range(rng.randint(1, 4)))}</ol>", f"<pre>{words(3, 20)}</pre>", f"<table><tr><th>{words(1, 2)}</th><td>{words(1, 5)}</td></tr><tr><td>{words(1, 2)}<td>{sentence()}</table>", f"<figure><img src=x><figcaption>{sentence()}</figcaption></figure>", f"<div>{prose()}</div>", f"<section><h2>{words(1, 4)}</h2><p>{prose()}</p></section>", f"<dl><dt>{words(1, 2)}<dd>{sentence()}</dl>"]))
+                 *[f"<ul>{''.join(f'<li>{sentence()}</li>' for _ in range(rng.randint(2, 4)))}</ul>"] * 2, f"<ul>{''.join(f'<li>{rng.choice([sentence(), words(1, 4), link() + words(1, 5)])}</li>' for _ in range(rng.randint(1, 5)))}</ul>", f"<ol>{''.join(f'<li>{sentence()}' for _ in range(rng.randint(1, 4)))}</ol>", f"<pre>{words(3, 20)}</pre>", f"<table><tr><th>{words(1, 2)}</th><td>{words(1, 5)}</td></tr><tr><td>{words(1, 2)}<td>{sentence()}</table>", f"<figure><img src=x><figcaption>{sentence()}</figcaption></figure>", f"<div>{prose()}</div>", f"<section><h2>{words(1, 4)}</h2><p>{prose()}</p></section>", f"<dl><dt>{words(1, 2)}<dd>{sentence()}</dl>"]))
         return "".join(body)
 
     out = []
@@ -341,10 +348,10 @@ def training_pages(n: int = 500, seed: int = 7) -> list[tuple[str, list[str]]]:
             open_, close_ = "<main>" + open_, close_ + "</main>"
         chunks = [("main", article())]
         for extra in ("advert", "notice", "sidebar", "share", "form", "comments", "menu"):
-            if rng.random() < 0.16:
+            if rng.random() < (0.4 if extra in ("advert", "notice") else 0.2):
                 chunks.insert(len(chunks) if extra in ("comments", "form", "share") else rng.randint(0, len(chunks)), ("rest", rest(extra)))
-        if rng.random() < 0.3:
-            chunks.append(("main", article()))
+                if rng.random() < 0.5 and extra not in ("comments", "share"):
+                    chunks.append(("main", article()))
         before = [rest(k) for k in ("menu", "header", "notice", "advert", "sidebar", "form", "share") if rng.random() < 0.45]
         after = [rest(k) for k in ("comments", "sidebar", "advert", "notice", "form", "menu", "footer") if rng.random() < 0.4]
         rng.shuffle(before)
@@ -379,7 +386,7 @@ def labelled_blocks(html: str, main: list[str]) -> list[tuple[Block, int]]:
     return out
 
 
-def fit(n_pages: int = 500, seed: int = 7) -> Field:
+def fit(n_pages: int = 700, seed: int = 7) -> Field:
     pages = [labelled_blocks(h, m) for h, m in training_pages(n_pages, seed)]
     return train([p for p in pages if p])
 
