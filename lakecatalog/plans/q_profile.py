@@ -7,7 +7,6 @@ from pyspark.sql import functions as F
 
 from lakecatalog.functions.abstraction import replace_date
 from lakecatalog.operators import clusters
-from lakecatalog.operators import content as ct
 from lakecatalog.operators import profile as pr
 from lakecatalog.operators import provenance as pv
 from lakecatalog.plans.registry import query
