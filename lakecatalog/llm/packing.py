@@ -157,7 +157,7 @@ def pack(docs: DataFrame, *, vocabulary: str, row_tokens: int = 2048, shard_byte
 
 
 def write_packed(packed: DataFrame, path: str) -> None:
-    """Parquet with one folder per shard group: a row of the file is a row of the id matrix."""
+    """Parquet in which each row is a row of a shard's id matrix, with its segment ends and position ids."""
     packed.write.parquet(path)
 
 
