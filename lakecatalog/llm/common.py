@@ -37,6 +37,14 @@ def staged(df: DataFrame, label: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def unstaged(df: DataFrame) -> None:
+    """Removes the files of one staged table, once what was made of it is staged as well."""
+    context = df.sparkSession._jvm.org.apache.hadoop.fs
+    for folder in {name.rsplit("/", 1)[0] for name in df.inputFiles()}:
+        path = context.Path(folder)
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def drop_staged(spark: SparkSession) -> None:
     """Removes everything that this process has staged; call it when the results have been written."""
     path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/lakecatalog-{os.getpid()}")

@@ -9,9 +9,10 @@ goes on in the same way until blocks are small, compares full fingerprints there
 it linked, never all pairs. Components of the forest follow from alternating star contractions, written to the shared
 folder in every round.
 
-`near_duplicates` links whatever is within the radius. `near_copies` takes a wide radius as a proposal only: nodes
-that have a neighbour within it are dealt once more with a sketch of their longer shingles, and a pair is linked in
-its shard if the sketches also put its Jaccard similarity at the threshold or above.
+`near_duplicates` links whatever is within the radius. `near_copies` links by the Jaccard similarity of longer
+shingles. A wide radius and sketches propose most links cheaply; then an exact join of set prefixes proposes every
+other pair that could be similar enough, whatever its fingerprints. All that is proposed is decided by the exact
+similarity of the shingle sets.
 
 Defined results: a null or empty text, or one of separators only, has fingerprint zero, linked like any other;
 null ids take part and get their group's smallest id (null if it has none); repeated rows are one node and keep
@@ -20,6 +21,7 @@ all their rows; an empty table gives no rows; columns other than id and text are
 
 from __future__ import annotations
 
+import hashlib
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -30,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from lakecatalog.llm.common import lower_ascii, record_batch, slices, staged
+from lakecatalog.llm.common import lower_ascii, record_batch, slices, staged, unstaged
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SEED = 42
@@ -42,6 +44,8 @@ SKETCH_PAIRS = 1 << 15
 #: A node that carries its id and sketch.
 SKETCHED = np.dtype([("fp", "<u8"), ("id", "<i8"), ("sketch", "u1", (BINS,))])
 MIX = np.uint64(0x9E3779B97F4A7C15)
+#: One shingle of a node's prefix, with the node's known group, its number of shingles and the shingle's place.
+POSTING = np.dtype([("token", "<u8"), ("id", "<i8"), ("root", "<i8"), ("n", "<i4"), ("place", "<i4")])
 
 
 def slices_of_bits(radius: int) -> list[np.uint64]:
@@ -61,12 +65,11 @@ class WordHash(dict):
         return h
 
 
-def sketch(text: str | None, cache: WordHash, shingle: int = 5) -> bytes:
-    """One-permutation minima of the word shingles: a byte for each bin, 0 where no shingle falls."""
+def shingle_set(text: str | None, cache: WordHash, shingle: int = 5) -> np.ndarray:
+    """The distinct 64-bit hashes of the word shingles, sorted; a shorter text is one shingle."""
     words = WORD.findall(lower_ascii(text)) if text else []
-    out = np.zeros(BINS, dtype=np.uint8)
     if not words:
-        return out.tobytes()
+        return np.empty(0, dtype=np.uint64)
     h = np.fromiter(map(cache.__getitem__, words), np.uint64, len(words))
     width = min(shingle, len(words))
     n = len(words) - width + 1
@@ -74,12 +77,63 @@ def sketch(text: str | None, cache: WordHash, shingle: int = 5) -> bytes:
     for i in range(width):
         runs = (runs ^ h[i : i + n]) * MIX
         runs ^= runs >> np.uint64(29)
-    runs = np.sort(runs * MIX)
-    bins, first = np.unique(runs >> np.uint64(56), return_index=True)
-    out[bins.astype(int)] = runs[first] % np.uint64(255) + np.uint64(1)
+    return np.unique(runs * MIX)
+
+
+def digest(found: np.ndarray) -> bytes:
+    return hashlib.blake2b(found.astype("<u8").tobytes(), digest_size=16).digest()
+
+
+def sketch(found: np.ndarray) -> bytes:
+    """One-permutation minima of a shingle set: a byte for each bin, 0 where no shingle falls."""
+    out = np.zeros(BINS, dtype=np.uint8)
+    bins, first = np.unique(found >> np.uint64(56), return_index=True)
+    out[bins.astype(int)] = found[first] % np.uint64(255) + np.uint64(1)
     return out.tobytes()
 
 
+def prefix(found: np.ndarray, hot: np.ndarray, rank: np.ndarray, similarity: float) -> np.ndarray:
+    """The first shingles in one order of all shingles (known hot ones last): two sets that are alike by `similarity`
+    share at least one of them."""
+    if not len(found):
+        return found
+    late = np.zeros(len(found), dtype=np.int64)
+    if len(hot):
+        at = np.minimum(np.searchsorted(hot, found), len(hot) - 1)
+        late = np.where(hot[at] == found, rank[at], 0)
+    ordered = found[np.lexsort((found, late))]
+    return ordered[: len(found) - int(np.ceil(similarity * len(found) - 1e-9)) + 1]
+
+
+def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
+    """Whether two sorted sets have at least this Jaccard similarity."""
+    if min(len(a), len(b)) < similarity * max(len(a), len(b)) - 1e-9:
+        return False
+    shared = len(np.intersect1d(a, b, assume_unique=True))
+    return shared >= similarity * (len(a) + len(b) - shared) - 1e-9
+
+
+def prefix_pairs(posted: np.ndarray, similarity: float) -> np.ndarray:
+    """Pairs of ids, of different groups, that share a token and whose sizes and places leave room for the similarity."""
+    posted = posted[np.lexsort((posted["n"], posted["token"]))]
+    out = [np.empty((0, 2), dtype=np.int64)]
+    at, step = np.arange(len(posted)), 1
+    while len(at):
+        at = at[at + step < len(posted)]
+        a, b = posted[at], posted[at + step]
+        # sizes ascend within a token: what is too large for `a` stays so
+        room = (a["token"] == b["token"]) & (a["n"] >= similarity * b["n"] - 1e-9)
+        at, a, b = at[room], a[room], b[room]
+        most = np.minimum(a["n"] - a["place"], b["n"] - b["place"])
+        needed = similarity / (1 + similarity) * (a["n"].astype(float) + b["n"]) - 1e-6
+        good = (a["root"] != b["root"]) & (a["id"] != b["id"]) & (most >= needed)
+        if good.any():
+            x, y = a["id"][good], b["id"][good]
+            out.append(np.stack([np.maximum(x, y), np.minimum(x, y)], axis=1))
+        step += 1
+    return np.unique(np.concatenate(out), axis=0)
+
+
 def likeness(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Estimated Jaccard similarity of paired sketches; two empty ones are alike."""
     used = ((a | b) != 0).sum(axis=1)
@@ -226,8 +280,8 @@ def link_shard(forest: Forest, own: np.ndarray, guests: np.ndarray, mask: np.uin
             a, b = part[i[k : k + SKETCH_PAIRS]], rest[j[k : k + SKETCH_PAIRS]]
             apart = forest.apart(a["id"], b["id"])
             a, b = a[apart], b[apart]
-            alike = likeness(a["sketch"], b["sketch"]) >= least
-            forest.link(a["id"][alike], b["id"][alike])
+            near = likeness(a["sketch"], b["sketch"]) >= least
+            forest.link(a["id"][near], b["id"][near])
 
 
 def near_edges(nodes: DataFrame, *, radius: int = 3, shard_nodes: int = 4096, max_shards: int = 4096, sample: int = 1 << 16, least: float = 0.0) -> DataFrame:
@@ -329,31 +383,141 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     return fps.join(all_groups, "fp").select("doc_id", hexed.alias("fingerprint"), "component_id")
 
 
-def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8, shingle: int = 5, radius: int = 9, slack: float = 0.02, shard_nodes: int = 4096) -> DataFrame:
+def hot_shingles(docs: DataFrame, *, shingle: int, sample: int, most: int = 1 << 16) -> tuple[np.ndarray, np.ndarray]:
+    """The most frequent shingles of a sample of (doc_id, text), sorted, and their ranks. They only order the prefixes:
+    the pairs that are found don't depend on them."""
+    schema = pa.schema([("token", pa.int64()), ("n", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache = WordHash()
+        for (texts,) in slices(batches):
+            token, n = np.unique(np.concatenate([shingle_set(x, cache, shingle) for x in texts]), return_counts=True)
+            yield record_batch(schema, [token.view(np.int64), n])
+
+    rows = max(1, docs.count())
+    drawn = docs.filter(F.pmod(F.xxhash64(F.lit(8), "doc_id"), F.lit(rows)) < sample).select("text")
+    counted = drawn.mapInArrow(run, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")).filter("n > 2")
+    found = counted.orderBy(F.desc("n"), "token").limit(most).collect()  # at most `most` longs
+    token = np.array([r["token"] for r in found], dtype=np.int64).view(np.uint64)
+    order = np.argsort(token)
+    return token[order], (len(token) - np.arange(len(token)))[order]
+
+
+def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, *, similarity: float, shingle: int) -> DataFrame:
+    """The pairs (u, v) of node ids whose shingle sets have at least this Jaccard similarity; docs: doc_id, text.
+
+    Texts move, not sets, which don't compress; the documents stay in place while Spark broadcasts the ids in question.
+    """
+    edges = pa.schema([("u", pa.int64()), ("v", pa.int64())])
+
+    def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache, recent = WordHash(), {}
+
+        def found(mark: bytes, text: str | None) -> np.ndarray | None:
+            """The text's set; none if it is another text of a repeated id."""
+            if (known := recent.get(mark)) is not None:
+                return known
+            own = shingle_set(text, cache, shingle)
+            if digest(own) != mark:
+                return None
+            if len(recent) >= 256:
+                recent.clear()
+            recent[mark] = own
+            return own
+
+        for us, vs, *given in slices(batches):
+            kept = []
+            for u, v, mark_a, a, mark_b, b in zip(us, vs, *given):
+                a, b = found(mark_a, a), found(mark_b, b)
+                if a is not None and b is not None and alike(a, b, similarity):
+                    kept.append((u, v))
+            yield record_batch(edges, [[k[0] for k in kept], [k[1] for k in kept]])
+
+    involved = pairs.select(F.col("u").alias("id")).union(pairs.select("v")).distinct()
+    marked = staged(nodes.select("id", "digest").join(involved, "id", "left_semi"), "marked")
+    texts = docs.join(marked, F.col("doc_id") == F.col("id")).select("id", "digest", "text")
+    a = texts.select(F.col("id").alias("u"), F.col("digest").alias("mark_a"), F.col("text").alias("a"))
+    b = texts.select(F.col("id").alias("v"), F.col("digest").alias("mark_b"), F.col("text").alias("b"))
+    met = pairs.join(a, "u").join(b, "v").select("u", "v", "mark_a", "a", "mark_b", "b")
+    return met.mapInArrow(decide, "u long, v long").distinct()
+
+
+def unlinked_pairs(nodes: DataFrame, *, similarity: float, shard_tokens: int = 1 << 20) -> DataFrame:
+    """(u, v): every pair of nodes (id, root, n, prefix) with different roots that could be alike by `similarity`."""
+    tokens = nodes.agg(F.sum(F.length("prefix"))).first()[0] or 0
+    shards = tokens // 8 // shard_tokens + 1
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for ids, roots, ns, prefixes in slices(batches, 4096):
+            size = np.array([len(p) // 8 for p in prefixes])
+            posted = np.empty(size.sum(), dtype=POSTING)
+            posted["token"] = np.frombuffer(b"".join(prefixes), "<u8")
+            posted["id"], posted["root"], posted["n"] = np.repeat(np.array(ids, np.int64), size), np.repeat(np.array(roots, np.int64), size), np.repeat(np.array(ns), size)
+            posted["place"] = np.arange(len(posted)) - np.repeat(np.cumsum(size) - size, size)
+            shard = ((posted["token"] & np.uint64(0xFFFFFFFF)) % np.uint64(shards)).astype(np.int64)
+            order = np.argsort(shard, kind="stable")
+            used, first = np.unique(shard[order], return_index=True)
+            parts = np.split(posted[order], first[1:]) if len(used) else []
+            yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([b"".join(x[name].tobytes() for name in POSTING.names) for x in parts], pa.binary())], names=["shard", "posted"])
+
+    def meet(table: pa.Table) -> pa.Table:
+        blocks = table["posted"].to_pylist()
+        ends = np.cumsum([0] + [len(b) // POSTING.itemsize for b in blocks])
+        posted = np.empty(ends[-1], dtype=POSTING)
+        for block, start, end in zip(blocks, ends, ends[1:]):
+            at = 0
+            for name in POSTING.names:  # by column, which compresses better
+                posted[name][start:end] = np.frombuffer(block, POSTING[name], end - start, at)
+                at += (end - start) * POSTING[name].itemsize
+        found = prefix_pairs(posted, similarity)
+        return pa.table({"u": pa.array(found[:, 0]), "v": pa.array(found[:, 1])})
+
+    dealt = nodes.select("id", "root", "n", "prefix").mapInArrow(deal, "shard int, posted binary")
+    return dealt.groupBy("shard").applyInArrow(meet, "u long, v long").distinct()
+
+
+def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8, shingle: int = 5, radius: int = 9, slack: float = 0.02, shard_nodes: int = 4096, sample: int = 1 << 14) -> DataFrame:
     """doc_id, component_id of every row with an id: texts whose word shingles have at least this Jaccard similarity.
 
-    Fingerprints of word pairs within `radius` bits propose: in measurements they held 19 of 20 pairs that were alike
-    enough. Sketches of `shingle` words decide, at `similarity` less `slack`, for the sketch's own spread.
+    Texts of one shingle set are one node. Fingerprints of word pairs within `radius` bits and sketches within `slack`
+    of the similarity propose most links. Every other pair that could be alike shares a shingle of its prefixes and
+    is proposed by it, unless both already belong to one group. The exact similarity decides on all of them, so the
+    groups depend neither on radius and slack nor on the `sample` of documents that orders the prefixes.
     """
-    schema = pa.schema([("fp", pa.int64()), ("sketch", pa.binary())])
+    schema = pa.schema([("fp", pa.int64()), ("digest", pa.binary()), ("n", pa.int32()), ("sketch", pa.binary()), ("prefix", pa.binary())])
+    named = docs.filter(F.col(doc_id).isNotNull()).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    shared = docs.sparkSession.sparkContext.broadcast(hot_shingles(named, shingle=shingle, sample=sample))
+
+    def one(x: str | None, cache: WordHash) -> tuple:
+        found = shingle_set(x, cache, shingle)
+        return fingerprint(x, 2), digest(found), len(found), sketch(found), prefix(found, *shared.value, similarity).astype("<u8").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = WordHash()
         for batch in batches:
-            found = [(fingerprint(x, 2), sketch(x, cache, shingle)) for (texts,) in slices(iter([batch.select([1])])) for x in texts]
-            own = record_batch(schema, [np.array([f[0] for f in found], dtype=np.uint64).view(np.int64), [f[1] for f in found]])
-            yield pa.RecordBatch.from_arrays([batch.column(0), *own.columns], names=["doc_id", "fp", "sketch"])
-
-    named = docs.filter(F.col(doc_id).isNotNull()).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    marks = staged(named.mapInArrow(run, "doc_id long, fp long, sketch binary"), "marks")
-    nodes = staged(marks.groupBy("fp", "sketch").agg(F.min("doc_id").alias("id")), "nodes")
+            found = [one(x, cache) for (texts,) in slices(iter([batch.select([1])])) for x in texts]
+            fps, *others = zip(*found) if found else [()] * len(schema)
+            own = record_batch(schema, [np.array(fps, dtype=np.uint64).view(np.int64), *others])
+            yield pa.RecordBatch.from_arrays([batch.column(0), *own.columns], names=["doc_id", *schema.names])
+
+    marks = staged(named.mapInArrow(run, "doc_id long, fp long, digest binary, n int, sketch binary, prefix binary"), "marks")
+    least = F.min_by(F.struct("fp", "n", "sketch", "prefix"), "doc_id").alias("of")
+    nodes = staged(marks.groupBy("digest").agg(F.min("doc_id").alias("id"), least).select("digest", "id", "of.*"), "nodes")
+    full, marks = marks, staged(marks.select("doc_id", "digest"), "marks")
+    unstaged(full)
     distinct = nodes.groupBy("fp").agg(F.count(F.lit(1)).alias("n"))
     proposed = staged(near_edges(distinct.select("fp"), radius=radius, shard_nodes=shard_nodes), "proposed")
     involved = proposed.select(F.col("u").alias("fp")).union(proposed.select("v")).union(distinct.filter("n > 1").select("fp")).distinct()
-    met = staged(nodes.join(involved, "fp", "left_semi"), "involved")
-    roots = components(near_edges(met, radius=radius, shard_nodes=max(256, shard_nodes // 4), least=similarity - slack))
-    group = nodes.join(roots.select(F.col("fp").alias("id"), "root"), "id", "left").select("fp", "sketch", F.coalesce("root", "id").alias("component_id"))
-    return marks.join(group, ["fp", "sketch"]).select("doc_id", "component_id")
+    met = staged(nodes.select("fp", "id", "sketch").join(involved, "fp", "left_semi"), "involved")
+    sketched = staged(near_edges(met, radius=radius, shard_nodes=max(256, shard_nodes // 4), least=similarity - slack).distinct(), "sketched")
+    early = staged(verified(sketched, named, nodes, similarity=similarity, shingle=shingle), "early")
+    roots = components(early).select(F.col("fp").alias("id"), "root")
+    grouped = nodes.select("id", "n", "prefix").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    rest = staged(unlinked_pairs(grouped, similarity=similarity), "rest")
+    late = staged(verified(rest, named, nodes, similarity=similarity, shingle=shingle), "late")
+    roots = components(early.union(late)).select(F.col("fp").alias("id"), "root")
+    group = nodes.select("digest", "id").join(roots, "id", "left").select("digest", F.coalesce("root", "id").alias("component_id"))
+    return marks.join(group, "digest").select("doc_id", "component_id")
 
 
 def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8) -> DataFrame:

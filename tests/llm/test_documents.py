@@ -259,6 +259,43 @@ def test_near_copies_by_similarity(spark):
     assert sum(got[k] == want[k] for k in want) >= 0.97 * len(want) and all(got[k] // 6 == k // 6 for k in got)
 
 
+def plain_groups(texts, similarity):
+    """Smallest index of each text's component, by all pairs of shingle sets."""
+    words = [WORD.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t or "")) for t in texts]
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in words]
+    root = list(range(len(sets)))
+    for i, j in itertools.combinations(range(len(sets)), 2):
+        if root[i] != root[j] and (not sets[i] | sets[j] or 10 * len(sets[i] & sets[j]) >= 10 * similarity * len(sets[i] | sets[j])):
+            low, high = sorted((root[i], root[j]))
+            root = [low if r == high else r for r in root]
+    return root
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_near_copies_equal_all_pairs(spark, seed):
+    rng = random.Random(seed)
+    stock = ["".join(rng.choices("abcdefgh", k=rng.randint(2, 7))) for _ in range(900)]
+    block = rng.choices(stock, k=40)  # the same in many texts
+    texts = ["", None, "one", "One", "one two", "a b c d e f"]
+    for g in range(45):
+        n = rng.choice([12, 60, 150, 300])
+        base = rng.choices(stock, k=n) + (block if g % 5 == 0 else [])
+        texts.append(" ".join(base))
+        for share in (0.75, 0.79, 0.8, 0.81, 0.85, 0.9):
+            more = rng.choices(stock, k=round(len(base) * (1 / share - 1)))
+            texts += [" ".join(base + more), " ".join(more + base), " ".join(base[: round(len(base) * share)])]
+        for edits in (1, 3, n // 50 + 1):
+            words = list(base)
+            for _ in range(edits):
+                words[rng.randrange(len(words))] = rng.choice(stock)
+            texts.append(" ".join(words))
+        if g % 3:  # not each group in full, so that links don't hide behind others
+            texts[-21:] = rng.sample(texts[-21:], 3)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_copies(docs, shard_nodes=64).collect()}
+    assert [got[i] for i in range(len(texts))] == plain_groups(texts, 0.8)
+
+
 def test_near_duplicates_of_odd_rows(odd, none):
     got = simhash.near_duplicates(odd).collect()
     assert len(got) == odd.count()
