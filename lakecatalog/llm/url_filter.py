@@ -15,10 +15,6 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-#: A host's parent domains and a path's prefixes that count as keys.
-MAX_LABELS = 8
-MAX_SEGMENTS = 8
-
 
 def host(url: Column) -> Column:
     return F.regexp_extract(F.lower(url), r"^[a-z][a-z0-9+.-]*://(?:[^/?#@]*@)?([^/:?#]+)", 1)
@@ -31,10 +27,10 @@ def path(url: Column) -> Column:
 def keys(url: Column) -> Column:
     """(kind, key) of every rule that could name the url: parent domains, then path prefixes."""
     labels = F.split(host(url), r"\.")
-    n = F.least(F.size(labels), F.lit(MAX_LABELS))
+    n = F.size(labels)
     domains = F.transform(F.sequence(F.lit(1), n), lambda i: F.struct(F.lit("domain").alias("kind"), F.array_join(F.slice(labels, F.size(labels) - i + 1, i), ".").alias("key")))
     parts = F.filter(F.split(path(url), "/"), lambda s: s != "")
-    m = F.least(F.size(parts), F.lit(MAX_SEGMENTS))
+    m = F.size(parts)
     none = F.lit(None).cast("array<struct<kind:string,key:string>>")
     prefixes = F.when(m > 0, F.transform(F.sequence(F.lit(1), F.greatest(m, F.lit(1))), lambda i: F.struct(F.lit("prefix").alias("kind"), F.concat(host(url), F.lit("/"), F.array_join(F.slice(parts, 1, i), "/")).alias("key")))).otherwise(F.expr("cast(array() as array<struct<kind:string,key:string>>)"))
     return F.when(host(url) != "", F.concat(domains, prefixes)).otherwise(none)

@@ -43,6 +43,17 @@ def test_lists_in_force_at_the_time(spark):
     assert url_filter.judge(captures.limit(0), lists).count() == 0
 
 
+def test_long_hosts_and_paths_are_listed(spark):
+    day = datetime.date(2024, 1, 1)
+    deep = ".".join("abcdefgh") + ".bad.example"  # 10 labels
+    prefix = "ok.example/" + "/".join("0123456789")  # 10 segments
+    lists = spark.createDataFrame([("domain", deep, "spam", "add", day), ("prefix", prefix, "adult", "add", day)], "kind string, pattern string, category string, action string, changed date")
+    seen = [(1, f"http://{deep}/", True), (2, f"http://x.{deep}/p", True), (3, f"http://{deep[2:]}/", False), (4, f"http://{prefix}", True), (5, f"http://{prefix}/more?z", True), (6, f"http://{prefix[:-2]}", False)]
+    captures = spark.createDataFrame([(i, u, day) for i, u, _ in seen], "page_id long, url string, fetched date")
+    got = {r["page_id"]: (r["blocked"], r["rule_pattern"]) for r in url_filter.judge(captures, lists).collect()}
+    assert got == {i: (b, (prefix if i > 3 else deep) if b else None) for i, _, b in seen}
+
+
 # --- 9 archives
 
 
