@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -11,23 +12,32 @@ from pathlib import Path
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Rows that are turned into Python objects at a time, so that a batch of long texts isn't held twice.
 SLICE_ROWS = 256
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that the driver and all executors share; a fresh one only where the session names none."""
+    """The folder that the driver and all executors share. Where the session names none, a session of one machine gets a
+    fresh one; a cluster has to name its own."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = f"file://{tempfile.mkdtemp(prefix='lakecatalog-')}"
         spark.sparkContext.setCheckpointDir(found)
         found = spark.sparkContext.getCheckpointDir()
     return found.rstrip("/")
 
 
+#: Folders that this process has made in the shared folder, in order.
+MADE: list[str] = []
+
+
 def shared_path(spark: SparkSession, label: str) -> str:
-    return f"{shared_dir(spark)}/lakecatalog-{os.getpid()}/{label}-{uuid.uuid4().hex}"
+    MADE.append(f"{shared_dir(spark)}/lakecatalog-{os.getpid()}/{label}-{uuid.uuid4().hex}")
+    return MADE[-1]
 
 
 def staged(df: DataFrame, label: str) -> DataFrame:
@@ -45,10 +55,26 @@ def unstaged(df: DataFrame) -> None:
         path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
-def drop_staged(spark: SparkSession) -> None:
-    """Removes everything that this process has staged; call it when the results have been written."""
-    path = spark._jvm.org.apache.hadoop.fs.Path(f"{shared_dir(spark)}/lakecatalog-{os.getpid()}")
-    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+def bounded(df: DataFrame, rows: int = 1 << 19) -> DataFrame:
+    """df, marked for broadcast if it has at most `rows` rows; for narrow tables that have been staged."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+
+
+def free_name(name: str, taken: list[str]) -> str:
+    """The name, with underscores before it until the table has no such column."""
+    while name.lower() in {t.lower() for t in taken}:
+        name = f"_{name}"
+    return name
+
+
+def drop_staged(spark: SparkSession, since: int = 0, keep: DataFrame | None = None) -> None:
+    """Removes what this process has made in the shared folder from its `since`-th folder on, but for one staged table.
+    Call it when the results have been written: whatever still reads the other tables fails afterwards."""
+    kept = {name.rsplit("/", 2)[1] for name in keep.inputFiles()} if keep is not None else set()
+    for folder in MADE[since:]:
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        if path.getName() not in kept:
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS) -> Iterator[list[list]]:

@@ -17,17 +17,19 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from heapq import nsmallest
+from itertools import groupby
 from operator import add
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from lakecatalog.llm.common import record_batch, slices
+from lakecatalog.llm.common import record_batch, slices, staged
 
 UND = "und"
-WORD = re.compile(r"[^\W\d_]+")
+WORD = re.compile(r"[^\W\d_]+")  # letters and other signs that count, which `tally` parts from them
 #: Words seen outside the vocabulary whose evidence a worker keeps at hand.
 CACHE_ROWS = 1 << 17
 
@@ -53,6 +55,17 @@ class LanguageModel:
         return np.zeros(len(self.langs))
 
 
+def tally(text: str) -> Counter:
+    """How often each word, a run of letters in lower case, stands in the text; numerals such as ½ or Ⅷ are no letters."""
+    counts = Counter(WORD.findall(text.lower()))
+    for w in [w for w in counts if not w.isalpha()]:
+        n = counts.pop(w)
+        for letters, run in groupby(w, str.isalpha):
+            if letters:
+                counts["".join(run)] += n
+    return counts
+
+
 def word_counts(docs: DataFrame, text: str, lang: str) -> DataFrame:
     """(lang, word, n) of the rows, counted within each batch before the shuffle."""
     schema = pa.schema([("lang", pa.string()), ("word", pa.string()), ("n", pa.int64())])
@@ -61,7 +74,7 @@ def word_counts(docs: DataFrame, text: str, lang: str) -> DataFrame:
         found: Counter = Counter()
         for langs, texts in slices(batches):
             for label, body in zip(langs, texts):
-                for w, n in Counter(WORD.findall(body.lower())).items():
+                for w, n in tally(body).items():
                     found[label, w] += n
             if len(found) > 200_000:
                 yield record_batch(schema, [[k[0] for k in found], [k[1] for k in found], list(found.values())])
@@ -75,8 +88,9 @@ def word_counts(docs: DataFrame, text: str, lang: str) -> DataFrame:
 def train(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", where: Column | None = None, max_rows: int = 20_000, max_words: int = 60_000, max_grams: int = 40_000, max_order: int = 5, alpha: float = 0.5) -> LanguageModel:
     """Fits on at most about `max_rows` labelled rows, chosen by a hash of the id, whatever the table's size.
 
-    The `max_words` most frequent (language, word) pairs come to the driver; the n-gram tables are derived from
-    them there and keep the `max_grams` most frequent grams of each order.
+    Every language has an equal share of `max_words` and, in each order, of `max_grams`, filled by its most frequent
+    ones, so that a rare language keeps its words beside a hot one. The words come to the driver; the n-gram tables
+    are derived from them there.
     """
     labelled = docs.filter(F.col(doc_id).isNotNull() & F.col(text).isNotNull() & F.col(lang).isNotNull())
     if where is not None:
@@ -84,21 +98,31 @@ def train(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang:
     rows = labelled.select(F.count(F.lit(1))).first()[0]
     if rows > max_rows:
         labelled = labelled.filter(F.pmod(F.xxhash64(F.lit(17), doc_id), F.lit(rows)) < max_rows)
-    top = word_counts(labelled, text, lang).orderBy(F.desc("n"), "lang", "word").limit(max_words).toArrow()
-    langs = sorted(set(top["lang"].unique().to_pylist()))
+    counts = staged(word_counts(labelled, text, lang), "word-counts")
+    langs = sorted(r[0] for r in counts.select("lang").distinct().collect())  # a label each
+    place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))
+    top = counts.withColumn("place", place).filter(F.col("place") <= max(1, max_words // max(1, len(langs)))).select("lang", "word", "n").toArrow()
     at = {k: i for i, k in enumerate(langs)}
 
-    def table(counts: dict, floor: int) -> tuple[dict[str, int], np.ndarray]:
-        keys = sorted(counts, key=lambda k: (-sum(counts[k]), k))[:floor]
+    def table(counts: dict, keys: list[str]) -> tuple[dict[str, int], np.ndarray]:
         freq = np.array([counts[k] for k in keys], dtype=float).reshape(len(keys), len(langs))
         total = freq.sum(axis=0) + alpha * max(1, len(keys))
         return {k: i for i, k in enumerate(keys)}, np.log((freq + alpha) / total)
 
+    def shares(counts: dict, limit: int) -> list[str]:
+        """The most frequent keys of each language, in order."""
+        if len(counts) <= limit:
+            return sorted(counts)
+        each, chosen = max(1, limit // len(langs)), set()
+        for i in range(len(langs)):
+            chosen.update(nsmallest(each, (k for k, row in counts.items() if row[i]), key=lambda k, i=i: (-counts[k][i], k)))
+        return sorted(chosen)
+
     words: dict[str, list[int]] = {}
     for label, word, n in zip(*(top[c].to_pylist() for c in ("lang", "word", "n"))):
         words.setdefault(word, [0] * len(langs))[at[label]] += n
     model = LanguageModel(langs)
-    model.words, model.word_logp = table(words, max_words)
+    model.words, model.word_logp = table(words, sorted(words))
     shared = {w: tuple(freq) for w, freq in words.items()}  # grams of one word share its counts
     del words, top
     for n in range(1, max_order + 1):
@@ -109,7 +133,7 @@ def train(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", lang:
                 gram = marked[s : s + n]
                 row = grams.get(gram)
                 grams[gram] = freq if row is None else tuple(map(add, row, freq))
-        known, logp = table(grams, max_grams)
+        known, logp = table(grams, shares(grams, max_grams))
         model.grams.append(known)
         model.gram_logp.append(logp)
     return model
@@ -137,7 +161,7 @@ class Scorer:
         if not self.model.langs:
             return UND, 0.0
         total, n_words = np.zeros(len(self.model.langs)), 0
-        counts = Counter(WORD.findall(text.lower())) if text else {}
+        counts = tally(text) if text else {}
         items = list(counts.items())
         for start in range(0, len(items), CACHE_ROWS // 4):
             part = items[start : start + CACHE_ROWS // 4]
