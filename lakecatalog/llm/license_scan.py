@@ -4,6 +4,10 @@ A notice of m characters with an error budget of k is cut into k + 1 parts; wher
 errors, one part stands exactly (pigeonhole). All parts of all notices go into one automaton that reads each text
 once; around every seed the `regex` library verifies the whole notice with bounded errors and gives its span.
 
+Only a notice's prose may have errors. Its numbers and its short codes, which tell one license from another, have to
+stand as they are and as whole words, no other number may stand within, and a version that goes on (2 0 1 for 2 0)
+is another version.
+
 Defined results: a null text counts as empty (no words, null places, empty labels, score 0); overlapping seeds of
 one notice are verified once per window; of equal spans the one with fewer errors is kept; repeated rows are
 scanned alike; columns other than id and text are not read.
@@ -24,23 +28,48 @@ from lakecatalog.llm.common import lower_ascii, record_batch, slices
 WORD = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
 #: Phrases whose exact places are counted, with their labels.
 PHRASES = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
-#: Short notices (in words of the scan, so lower case and without marks) and the labels that they give.
-NOTICES = {
-    "this work is licensed under the gnu general public license version 3": "gpl-3.0",
-    "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license": "gpl",
-    "gnu lesser general public license": "lgpl",
-    "licensed under the apache license version 2 0": "apache-2.0",
-    "released under the mit license": "mit",
-    "permission is hereby granted free of charge to any person obtaining a copy of this software": "mit",
-    "licensed under cc by nc 4 0": "cc-by-nc-4.0",
-    "licensed under cc by sa 4 0": "cc-by-sa-4.0",
-    "licensed under cc by 4 0": "cc-by-4.0",
-    "this work is licensed under a creative commons attribution": "cc-by",
-    "redistribution and use in source and binary forms with or without modification are permitted": "bsd",
-    "this source code form is subject to the terms of the mozilla public license": "mpl",
-    "permission to use copy modify and or distribute this software for any purpose": "isc",
-    "this is free and unencumbered software released into the public domain": "unlicense",
-}
+#: Labels and their short notices, in words of the scan (lower case, without marks), parted by bars.
+TABLE = """
+gpl-3.0: this work is licensed under the gnu general public license version 3 | gnu general public license version 3 | gnu general public license v3 | gnu gpl version 3 | gnu gpl v3
+gpl-2.0: this work is licensed under the gnu general public license version 2 | gnu general public license version 2 | gnu general public license v2 | gnu gpl version 2 | gnu gpl v2
+gpl: this program is free software you can redistribute it and or modify it under the terms of the gnu general public license
+lgpl: gnu lesser general public license | gnu library general public license
+lgpl-2.1: gnu lesser general public license version 2 1 | gnu lesser general public license v2 1
+lgpl-3.0: gnu lesser general public license version 3 | gnu lesser general public license v3
+agpl: gnu affero general public license
+agpl-3.0: gnu affero general public license version 3 | gnu affero general public license v3
+apache-2.0: licensed under the apache license version 2 0 | apache license version 2 0 | apache license 2 0 | apache software license 2 0
+apache-1.1: licensed under the apache license version 1 1 | apache license version 1 1 | apache software license version 1 1
+mit: released under the mit license | licensed under the mit license | permission is hereby granted free of charge to any person obtaining a copy of this software
+cc-by-4.0: licensed under cc by 4 0 | creative commons attribution 4 0 international
+cc-by-3.0: licensed under cc by 3 0 | creative commons attribution 3 0 unported
+cc-by-sa-4.0: licensed under cc by sa 4 0 | creative commons attribution sharealike 4 0 international
+cc-by-sa-3.0: licensed under cc by sa 3 0 | creative commons attribution sharealike 3 0 unported
+cc-by-nc-4.0: licensed under cc by nc 4 0 | creative commons attribution noncommercial 4 0 international
+cc-by-nc-3.0: licensed under cc by nc 3 0 | creative commons attribution noncommercial 3 0 unported
+cc-by-nd-4.0: licensed under cc by nd 4 0 | creative commons attribution noderivatives 4 0 international
+cc-by-nc-sa-4.0: licensed under cc by nc sa 4 0 | creative commons attribution noncommercial sharealike 4 0 international
+cc-by-nc-nd-4.0: licensed under cc by nc nd 4 0 | creative commons attribution noncommercial noderivatives 4 0 international
+cc-by: this work is licensed under a creative commons attribution license
+cc0-1.0: cc0 1 0 universal | creative commons zero v1 0 universal
+public-domain: dedicated to the public domain | this work is in the public domain
+bsd: redistribution and use in source and binary forms with or without modification are permitted
+bsd-2-clause: licensed under the bsd 2 clause license | bsd 2 clause license
+bsd-3-clause: licensed under the bsd 3 clause license | bsd 3 clause license
+mpl: this source code form is subject to the terms of the mozilla public license
+mpl-2.0: this source code form is subject to the terms of the mozilla public license v 2 0 | mozilla public license version 2 0 | mozilla public license 2 0
+epl-2.0: eclipse public license version 2 0 | eclipse public license 2 0 | eclipse public license v2 0
+epl-1.0: eclipse public license version 1 0 | eclipse public license 1 0 | eclipse public license v1 0
+isc: permission to use copy modify and or distribute this software for any purpose | licensed under the isc license
+unlicense: this is free and unencumbered software released into the public domain
+zlib: this software is provided as is without any express or implied warranty in no event will the authors be held liable
+boost-1.0: boost software license version 1 0
+artistic-2.0: the artistic license 2 0
+wtfpl: do what the fuck you want to public license
+"""
+NOTICES = {notice.strip(): label for label, _, all_ in (line.partition(": ") for line in TABLE.strip().splitlines()) for notice in all_.split("|")}
+#: Words that tell one license from another, besides all words with a digit.
+CODES = frozenset("cc by nc nd sa mit bsd isc gpl lgpl agpl apache mozilla eclipse lesser library affero sharealike noncommercial noderivatives".split())
 ERROR_SHARE = 0.06
 RESULT = "doc_id {kind}, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, spans array<struct<label:string,start:int,end:int,errors:int>>"
 SPANS = pa.list_(pa.struct([("label", pa.string()), ("start", pa.int32()), ("end", pa.int32()), ("errors", pa.int32())]))
@@ -56,6 +85,26 @@ def seeds(notice: str, errors: int) -> list[tuple[int, str]]:
     return [(a, notice[a:b]) for a, b in zip(cuts, cuts[1:])]
 
 
+def numbers(text: str) -> list[str]:
+    return [w for w in text.split() if any(c.isdigit() for c in w)]
+
+
+def pattern(notice: str, errors: int, escape) -> str:
+    """Runs of prose with up to `errors` errors each, codes and numbers as whole words; a last number does not go on."""
+    runs: list[tuple[bool, list[str]]] = []
+    for word in notice.split():
+        fixed = word in CODES or bool(numbers(word))
+        if runs and runs[-1][0] == fixed:
+            runs[-1][1].append(word)
+        else:
+            runs.append((fixed, [word]))
+    parts = [rf"(?<![^ ]){escape(' '.join(w))}(?![^ ])" if fixed else rf"(?:{escape(' '.join(w))}){{e<={errors}}}" for fixed, w in runs]
+    tail = [bool(numbers(w)) for w in notice.split()[-2:]]
+    # 2 0 1 is not 2 0, and 3 1 is not 3, but 3 0 is
+    goes_on = "" if not tail[-1] else r"(?! [0-9]{1,2}(?![^ ]))" if all(tail) else r"(?! [1-9][0-9]?(?![^ ]))"
+    return "(?b)" + " ".join(parts) + goes_on
+
+
 class Scanner:
     """Holds the automaton and the patterns of one set of notices; one for each worker."""
 
@@ -65,7 +114,7 @@ class Scanner:
 
         self.phrases = [(f" {p} ", label) for p, label in PHRASES.items()]
         self.notices = [(n, label, budget(n, share)) for n, label in notices.items()]
-        self.patterns = [regex.compile(f"(?b)(?:{regex.escape(n)}){{e<={k}}}") for n, _, k in self.notices]
+        self.patterns = [regex.compile(pattern(n, k, regex.escape)) for n, _, k in self.notices]
         self.automaton = ahocorasick.Automaton()
         found: dict[str, list[tuple[int, int]]] = {}
         for i, (n, _, k) in enumerate(self.notices):
@@ -77,17 +126,25 @@ class Scanner:
         self.verify = functools.lru_cache(maxsize=1 << 14)(self._verify)
 
     def _verify(self, i: int, window: str) -> tuple[int, int, int] | None:
-        hit = self.patterns[i].search(window)
-        return (hit.start(), hit.end(), sum(hit.fuzzy_counts)) if hit else None
+        notice, _, k = self.notices[i]
+        at = 0
+        while hit := self.patterns[i].search(window, at):
+            errors = sum(hit.fuzzy_counts)
+            if errors <= k and numbers(hit[0]) == numbers(notice):
+                return hit.start(), hit.end(), errors
+            at = hit.start() + 1
+        return None
 
     def fuzzy(self, joined: str) -> list[tuple[str, int, int, int]]:
-        """label, start, end (characters of `joined`) and errors of every notice found; no overlaps of one notice."""
+        """label, start, end (characters of `joined`) and errors of every notice found; no overlaps of one notice, and none
+        within a longer one of its label."""
         windows: dict[int, list[list[int]]] = {}
         for end, (size, uses) in self.automaton.iter(joined):
             for i, at in uses:
                 n, _, k = self.notices[i]
                 start = end - size + 1 - at
-                a, b = max(0, start - k), min(len(joined), start + len(n) + k)
+                # with what stands beside it: a blank before and a number after
+                a, b = max(0, start - k - 1), min(len(joined), start + len(n) + k + 4)
                 runs = windows.setdefault(i, [])
                 if runs and abs(a - runs[-1][0]) <= 2 * k:  # the same place shifted by at most the budget
                     runs[-1][:] = min(runs[-1][0], a), max(runs[-1][1], b)
@@ -102,7 +159,11 @@ class Scanner:
                 while a < b and (hit := self.verify(i, joined[a:b])):
                     out.append((label, a + hit[0], a + hit[1], hit[2]))
                     a = reach = a + max(hit[1], 1)
-        return sorted(set(out), key=lambda x: (x[1], x[2], x[0], x[3]))
+        kept: list[tuple[str, int, int, int]] = []
+        for hit in sorted(set(out), key=lambda x: (x[1], -x[2], x[0], x[3])):
+            if not any(hit[0] == x[0] and hit[2] <= x[2] for x in kept):  # within a longer one of its label
+                kept.append(hit)
+        return kept
 
     def scan(self, text: str | None) -> tuple:
         words = WORD.findall(lower_ascii(text)) if text else []
