@@ -6,8 +6,9 @@ the rest, neighbours add a transition score, and Viterbi decoding labels all blo
 gradient ascent on the labelled pages of `training_pages`, which are drawn from page layouts of our own.
 
 Defined results: a null, empty or tagless html gives the text that its blocks hold, and without any the empty text;
-repeated rows give repeated results; ties go to main text; unclosed tags, comments and scripts end with the page;
-columns other than id, url and html are not read.
+repeated rows give repeated results; ties go to main text; tags, comments and scripts that never end are left out with
+all that follows, as browsers do; any page is read in time linear in its size; columns other than id, url and html are
+not read.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ from __future__ import annotations
 import html as entities
 import random
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -25,14 +27,21 @@ from pyspark.sql import functions as F
 
 from lakecatalog.llm.common import record_batch, slices
 
-TAG = re.compile(r"<!--|<([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>|</([a-zA-Z][^\s/>]*)[^>]*>|<[!?][^>]*>")
-NAMED = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
+NAME = re.compile(r"[a-zA-Z][^\s/>]*")
+#: One attribute of a tag from where its name may begin; a name may begin with an equals sign, and quotes count only after one.
+ATTRIBUTE = re.compile(r"[\s/]*+([^\s/>][^\s/>=]*+)?+(\s*+=\s*+)?+")
+UNQUOTED = re.compile(r"[^\s>]*+")
 PIECES = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 #: How HTML groups its elements.
 BLOCKS = frozenset("address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td tfoot th thead tr ul button label".split())
 SILENT = frozenset("script style template noscript svg math iframe object canvas textarea title noembed noframes xmp audio video".split())
+RAW = frozenset("script style title textarea xmp noembed noframes".split())
+_ENDS = {tag: re.compile(rf"</{tag}(?=[\s/>])", re.I) for tag in SILENT}
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 CLOSES_P = frozenset("address article aside blockquote center details dialog dir div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section table ul".split())
+P_WALLS = frozenset("td th button caption".split())
+#: Open elements that a block's ancestors are told from; deeper ones are only counted, so that no page takes long.
+DEEPEST = 96
 #: An opening tag ends these open ones, up to the container that they belong to.
 IMPLIED = {"li": ({"li"}, {"ul", "ol", "menu", "dir"}), "dt": ({"dt", "dd"}, {"dl"}), "dd": ({"dt", "dd"}, {"dl"}), "tr": ({"tr", "td", "th"}, {"table"}), "td": ({"td", "th"}, {"tr", "table"}), "th": ({"td", "th"}, {"tr", "table"}), "option": ({"option"}, {"select"}), "tbody": ({"tbody", "thead", "tfoot", "tr", "td", "th"}, {"table"})}
 SECTIONS = frozenset("article main section nav header footer aside form".split())
@@ -46,13 +55,89 @@ class Block:
     linked: int
 
 
+def attributes(html: str, at: int) -> tuple[list[tuple[str, str]], int, bool]:
+    """(name, value) of a tag's attributes from `at`, where the tag ends (-1 if it never does), whether it closes itself."""
+    found, size = [], len(html)
+    while at < size:
+        if html[at] == ">":
+            return found, at + 1, html[at - 1] == "/"
+        one = ATTRIBUTE.match(html, at)
+        start, at = at, one.end()
+        if one[1] and one[2] and at < size and html[at] != ">":
+            if html[at] in "\"'":
+                end = html.find(html[at], at + 1)
+                if end < 0:
+                    return found, -1, False
+                found.append((one[1].lower(), html[at + 1 : end]))
+                at = end + 1
+            else:
+                value = UNQUOTED.match(html, at)
+                found.append((one[1].lower(), value[0]))
+                at = value.end()
+        elif at == start:  # a sign that begins no attribute
+            at += 1
+    return found, -1, False
+
+
+def tokens(html: str) -> Iterator[tuple[str, str, object]]:
+    """("text", piece, None), ("open", name, attributes) and ("close", name, None) in page order.
+
+    The page is read once from left to right, as browsers do: what follows `<` and a letter is a tag up to its `>`,
+    where quotes after an equals sign hide one; a tag or comment that never ends is left out with all that follows; a
+    `<` before anything else is text. The content of SILENT elements is passed over.
+    """
+    at, size = 0, len(html)
+    while at < size:
+        sign = html.find("<", at)
+        if sign < 0:
+            yield "text", html[at:], None
+            return
+        if sign > at:
+            yield "text", html[at:sign], None
+        after = html[sign + 1 : sign + 2]
+        if after in ("!", "?") or (after == "/" and not html[sign + 2 : sign + 3].isascii()) or (after == "/" and not html[sign + 2 : sign + 3].isalpha()):
+            if html.startswith("<!--", sign):
+                end = sign + 4 if html.startswith(">", sign + 4) else html.find("-->", sign + 4)
+                at = end + (1 if end == sign + 4 else 3)
+            else:
+                end = html.find(">", sign + 1)
+                at = end + 1
+            if end < 0:
+                return
+            continue
+        closes = after == "/"
+        name = NAME.match(html, sign + 1 + closes)
+        if not name:
+            yield "text", "<", None
+            at = sign + 1
+            continue
+        marks, at, alone = attributes(html, name.end())
+        if at < 0:
+            return
+        tag = name[0].lower()
+        if closes:
+            yield "close", tag, None
+            continue
+        yield "open", tag, marks
+        if tag in SILENT and not (alone and tag not in RAW):
+            at = _end_of(html, at, tag)
+            if at < 0:
+                return
+
+
+def _end_of(html: str, at: int, tag: str) -> int:
+    """Behind the end tag of an element whose content is passed over, or -1."""
+    end = _ENDS[tag].search(html, at)
+    return attributes(html, end.end())[1] if end else -1
+
+
 def leaf_blocks(html: str | None) -> list[Block]:
     """The page's runs of text in order; white space inside one is a single space, and empty ones are left out."""
-    html = html or ""
     out: list[Block] = []
     stack: list[tuple[str, str]] = []
     parts: list[str] = []
-    linked, in_link, at = 0, 0, 0
+    open_: Counter = Counter()  # elements on the stack by name, so that what isn't there isn't searched for
+    linked, in_link, deeper = 0, 0, 0
 
     def close() -> None:
         nonlocal linked
@@ -65,33 +150,27 @@ def leaf_blocks(html: str | None) -> list[Block]:
 
     def pop(depth: int) -> None:
         close()
+        for name, _ in stack[depth:]:
+            open_[name] -= 1
         del stack[depth:]
 
-    def add(piece: str) -> None:
-        nonlocal linked
-        if piece:
-            parts.append(piece)
+    def nearest(names: frozenset[str] | set[str], walls: frozenset[str] | set[str] = frozenset()) -> int:
+        """The depth of the innermost open element of these names, -1 if there is none or a wall stands before it."""
+        if any(open_[n] > 0 for n in names):
+            for d in range(len(stack) - 1, -1, -1):
+                if stack[d][0] in names:
+                    return d
+                if stack[d][0] in walls:
+                    break
+        return -1
+
+    for kind, name, marks in tokens(html or ""):
+        if kind == "text":
+            parts.append(name)
             if in_link:
-                linked += len(piece.strip())
-
-    size = len(html)
-    while at < size:
-        found = TAG.search(html, at)
-        if not found:
-            add(html[at:])
-            break
-        add(html[at : found.start()])
-        at = found.end()
-        if found[0] == "<!--":
-            end = html.find("-->", at)
-            at = size if end < 0 else end + 3
-            continue
-        if found[1]:
-            name = found[1].lower()
+                linked += len(name.strip())
+        elif kind == "open":
             if name in SILENT:
-                if not found[2].rstrip().endswith("/") or name in ("script", "style", "title", "textarea"):
-                    end = re.compile(rf"</{re.escape(name)}\b[^>]*>", re.I).search(html, at)
-                    at = end.end() if end else size
                 if name not in ("svg", "math"):
                     parts.append(" ")
                 continue
@@ -102,37 +181,35 @@ def leaf_blocks(html: str | None) -> list[Block]:
             if name not in BLOCKS and name != "head":
                 continue
             close()
-            if name in CLOSES_P:
-                for d in range(len(stack) - 1, -1, -1):
-                    if stack[d][0] == "p":
-                        pop(d)
-                        break
-                    if stack[d][0] in ("td", "th", "button", "caption"):
-                        break
+            if deeper:
+                pass
+            elif name in CLOSES_P:
+                if (d := nearest({"p"}, P_WALLS)) >= 0:
+                    pop(d)
             elif name in IMPLIED:
                 ends, walls = IMPLIED[name]
-                for d in range(len(stack) - 1, -1, -1):
-                    if stack[d][0] in walls:
+                while (d := nearest(ends, walls)) >= 0:
+                    pop(d)
+                    if name in ("li", "dt", "dd", "td", "th", "option"):
                         break
-                    if stack[d][0] in ends:
-                        pop(d)
-                        if name in ("li", "dt", "dd", "td", "th", "option"):
-                            break
             in_link = 0
-            if name not in VOID:
-                marks = " ".join(x.lower() for a in NAMED.finditer(found[2]) for x in PIECES.findall(a[1] or a[2] or a[3] or ""))
-                stack.append((name, f"{name} {marks}" if marks else name))
-        elif found[3]:
-            name = found[3].lower()
+            if name in VOID:
+                continue
+            if len(stack) == DEEPEST:
+                deeper += 1
+            else:
+                own = " ".join(x.lower() for key, value in marks if key in ("class", "id", "role") for x in PIECES.findall(value))
+                stack.append((name, f"{name} {own}" if own else name))
+                open_[name] += 1
+        else:
             if name == "a":
                 in_link = 0
             if name in BLOCKS or name == "head":
-                for d in range(len(stack) - 1, -1, -1):
-                    if stack[d][0] == name:
-                        pop(d)
-                        break
-                else:
-                    close()
+                close()
+                if deeper:
+                    deeper -= 1
+                elif (d := nearest({name})) >= 0:
+                    pop(d)
     close()
     return out
 
