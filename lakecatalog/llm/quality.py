@@ -109,7 +109,7 @@ def bucket_counts(docs: DataFrame, *, text: str, bits: int) -> np.ndarray:
     return total
 
 
-def fit(docs: DataFrame, trusted: DataFrame, *, doc_id: str = "doc_id", text: str = "text", bits: int = 13, alpha: float = 0.1, spread: float = 5.0, max_trusted: int = 20_000) -> RatioModel:
+def fit(docs: DataFrame, trusted: DataFrame, *, doc_id: str = "doc_id", text: str = "text", bits: int = 13, alpha: float = 0.1, spread: float = 2.5, max_trusted: int = 20_000) -> RatioModel:
     """Corpus counts cover all of `docs`. `trusted` (ids) gives at most `max_trusted` rows, by a hash of the id.
 
     The trusted multinomial is fitted on one half of the trusted rows and the threshold set on the other, so that
