@@ -1,13 +1,16 @@
 """WARC archives: whole-file gzip streams normalised to one member for each record, with an offset index.
 
-Pages become response and revisit records in SQL and are written by Spark's text writer: its record separator is
-WARC's, its gzip codec compresses each file as one stream, and every file system that Spark writes to will do. The
-normaliser inflates such a stream once, cuts it at the records' declared lengths, compresses each record as a member
-of its own and notes offset and length. Reading back goes through that index alone.
+Pages become response and revisit records in SQL. Each task compresses its records into archives of a bounded size,
+one gzip stream each, and Spark's writer puts every archive into a file of its own, on any file system that Spark
+writes to. The normaliser inflates such a stream once, cuts it at the records' declared lengths, compresses each record
+as a member of its own and notes offset and length. Reading back, a task inflates the members of an archive one after
+the other where it lies; what it found at each offset then has to agree with the index, and only those small rows
+move. (An executor that gets its files through Spark alone can't read a part of one, so an archive's size bounds what
+is held.)
 
 Defined results: a null html is an empty payload; equal payloads of at least `revisit_bytes` keep one response, that
 of the largest id (null ids last); a null url is left out, and control characters in one are escaped; repeated rows
-are separate records; an empty table gives an empty archive; other columns are not read. A record that is cut short
+are separate records; an empty table gives no archive; other columns are not read. A record that is cut short
 raises an error, as the archive is then not whole.
 """
 
@@ -15,7 +18,6 @@ from __future__ import annotations
 
 import hashlib
 import json
-import re
 import zlib
 from collections.abc import Iterator
 
@@ -25,10 +27,10 @@ from pyspark.sql import functions as F
 
 from lakecatalog.llm.common import shared_path, staged
 
-END = "\r\n\r\n"
+END = b"\r\n\r\n"
 VERSION = b"WARC/1.1"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-#: Raw bytes of records that one archive holds, about.
+#: Raw bytes of records that one archive holds at most, unless one record has more.
 ARCHIVE_BYTES = 24 << 20
 INFLATE = 1 << 20
 
@@ -66,28 +68,60 @@ def record(page_id: Column, url: Column, payload: Column, digest: Column, n_byte
 
 
 def write_monolithic(pages: DataFrame, path: str, *, date: str = "2024-01-01T00:00:00Z", archive_bytes: int = ARCHIVE_BYTES, **columns) -> None:
-    """Archives of about `archive_bytes` raw bytes at most, each one gzip stream. Payloads move once at most, for the
-    search of equal ones; the partitions of that join become archives, a large one several."""
-    html = columns.get("html", "html")
-    rows, total = pages.select(F.count(F.lit(1)), F.sum(F.octet_length(html) + 512)).first()
-    line = record(*(F.col(c) for c in ("page_id", "url", "payload", "digest", "n_bytes", "refers_to")), date).cast("string")
-    each = max(1, archive_bytes * max(1, rows) // max(1, total or 0))
-    payloads(pages, **columns).select(line.alias("value")).write.option("lineSep", END).option("compression", "gzip").option("maxRecordsPerFile", each).text(path)
+    """Archives of at most `archive_bytes` raw bytes, or one record if that is larger, each one gzip stream. Payloads move
+    once at most, for the search of equal ones; an archive holds records of one partition of that join."""
+    line = record(*(F.col(c) for c in ("page_id", "url", "payload", "digest", "n_bytes", "refers_to")), date)
 
+    def streams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        press, parts, size = None, [], 0
 
-def inflate(blob: bytes) -> Iterator[bytes]:
-    """The content of all members of a gzip file, in pieces; zeros that pad its end are let pass."""
+        def ended() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([b"".join([*parts, press.flush()])], pa.binary())], names=["value"])
+
+        for batch in batches:
+            for one in batch.column(0):
+                raw = one.as_buffer()
+                if press and size + len(raw) > archive_bytes:
+                    yield ended()
+                    press = None
+                if press is None:
+                    press, parts, size = zlib.compressobj(6, zlib.DEFLATED, 31), [], 0
+                parts += (press.compress(raw), press.compress(END))
+                size += len(raw) + len(END)
+        if press:
+            yield ended()
+
+    archives = payloads(pages, **columns).select(line.alias("record")).mapInArrow(streams, "value binary")
+    archives.select(F.col("value").cast("string")).write.option("lineSep", "\x00").option("maxRecordsPerFile", 1).text(path)
+
+
+def members(blob) -> Iterator[tuple[int, int, Iterator[bytes]]]:
+    """(offset, length, content in pieces) of the members of a gzip file, one after the other; zeros that pad its end are
+    let pass. The length is known once the pieces have been read, so it is given as a list that then holds it."""
     at = 0
     while at < len(blob):
-        member = zlib.decompressobj(31)
-        while not member.eof:
-            if at >= len(blob):
-                raise ValueError("a gzip stream is cut short")
-            yield member.decompress(blob[at : at + INFLATE])
-            at += INFLATE
-        at = min(at, len(blob)) - len(member.unused_data)
-        while at < len(blob) and blob[at] == 0:
-            at += 1
+        start, length = at, []
+
+        def pieces(start: int = start, length: list = length) -> Iterator[bytes]:
+            nonlocal at
+            member = zlib.decompressobj(31)
+            while not member.eof:
+                if at >= len(blob):
+                    raise ValueError("a gzip stream is cut short")
+                yield member.decompress(blob[at : at + INFLATE])
+                at += INFLATE
+            at = min(at, len(blob)) - len(member.unused_data)
+            length.append(at - start)
+            while at < len(blob) and blob[at] == 0:
+                at += 1
+
+        yield start, length, pieces()
+
+
+def inflate(blob: bytes) -> Iterator[bytes]:
+    """The content of all members of a gzip file, in pieces."""
+    for _, _, pieces in members(blob):
+        yield from pieces
 
 
 def records(pieces: Iterator[bytes]) -> Iterator[tuple[dict[str, str], bytes, bytes]]:
@@ -104,9 +138,9 @@ def records(pieces: Iterator[bytes]) -> Iterator[tuple[dict[str, str], bytes, by
         return len(buffer) >= n
 
     while True:
-        end = buffer.find(b"\r\n\r\n")
+        end = buffer.find(END)
         while end < 0 and more(len(buffer) + 1):
-            end = buffer.find(b"\r\n\r\n")
+            end = buffer.find(END)
         if end < 0:
             if buffer.strip(b"\r\n"):
                 raise ValueError("a record's head is cut short")
@@ -120,7 +154,7 @@ def records(pieces: Iterator[bytes]) -> Iterator[tuple[dict[str, str], bytes, by
         if not more(end + 4 + size + 4):
             raise ValueError("a record is cut short")
         block = bytes(buffer[end + 4 : end + 4 + size])
-        if buffer[end + 4 + size : end + 8 + size] != b"\r\n\r\n":
+        if buffer[end + 4 + size : end + 8 + size] != END:
             raise ValueError("a record doesn't end where its length says")
         del buffer[: end + 8 + size]
         yield fields, head, block
@@ -129,7 +163,7 @@ def records(pieces: Iterator[bytes]) -> Iterator[tuple[dict[str, str], bytes, by
 def member(head: bytes, block: bytes, level: int = 6) -> bytes:
     """A record as a gzip member of its own, the same bytes every time."""
     press = zlib.compressobj(level, zlib.DEFLATED, 31)
-    return press.compress(head) + press.compress(block) + press.compress(b"\r\n\r\n") + press.flush()
+    return press.compress(head) + press.compress(block) + press.compress(END) + press.flush()
 
 
 def normalise(spark: SparkSession, path: str) -> DataFrame:
@@ -150,7 +184,7 @@ def normalise(spark: SparkSession, path: str) -> DataFrame:
                     body += own
                 yield pa.RecordBatch.from_arrays([pa.array(["archive", "index"]), pa.array([bytes(body), "\n".join(lines).encode()], pa.binary())], names=["kind", "value"])
 
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "*.gz").load(path).select("path", "content")
+    files = spark.read.format("binaryFile").load(path).select("path", "content")
     return files.mapInArrow(run, "kind string, value binary")
 
 
@@ -161,9 +195,17 @@ def write_normalised(normalised: DataFrame, path: str) -> None:
     table.write.partitionBy("kind").option("lineSep", "\x00").option("maxRecordsPerFile", 1).text(path)
 
 
+def _files(spark: SparkSession, form: str, folder: str, column: str, **options) -> DataFrame:
+    """The named column of the files in a folder; nothing if it isn't there, as when a table was empty."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    if not path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path):
+        return spark.createDataFrame([], f"{column} {'binary' if form == 'binaryFile' else 'string'}")
+    return spark.read.format(form).options(**options).load(folder).select(column)
+
+
 def read_index(spark: SparkSession, path: str) -> DataFrame:
     """archive, entries (JSON lines), one row for each sidecar; `flat_index` has a row for each record."""
-    lines = spark.read.format("text").option("wholetext", True).load(f"{path}/kind=index").select(F.regexp_replace("value", "\x00$", "").alias("entries"))
+    lines = _files(spark, "text", f"{path}/kind=index", "value", wholetext="true").select(F.regexp_replace("value", "\x00$", "").alias("entries"))
     return lines.select(F.get_json_object(F.substring_index("entries", "\n", 1), "$.archive").alias("archive"), "entries")
 
 
@@ -172,38 +214,51 @@ def flat_index(index: DataFrame) -> DataFrame:
     return one.select("archive", F.from_json("e", "record_id string, type string, url string, offset long, length long").alias("e")).select("archive", "e.*")
 
 
-READ = "record_id string, payload_bytes long, payload_digest string, record_type string, refers_to string, whole boolean"
+SCANNED = [("archive", pa.string()), ("offset", pa.int64()), ("length", pa.int64()), ("found_id", pa.string()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("record_type", pa.string()), ("refers_to", pa.string()), ("intact", pa.bool_())]
 
 
-def read_archives(spark: SparkSession, path: str) -> DataFrame:
-    """The records of the archives in the folder, each inflated from its own member at the place that the index gives;
-    payload measures come from the payload that was read, and for revisits from what their record says."""
-
-    def named(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            first = [zlib.decompressobj(31).decompress(blob.as_buffer()[:4096]).decode() for blob in batch.column(0)]
-            yield pa.RecordBatch.from_arrays([pa.array([re.search("WARC-Filename: (.*)\r", x)[1] for x in first]), batch.column(0)], names=["archive", "body"])
+def scan_archives(spark: SparkSession, path: str) -> DataFrame:
+    """What stands in the archives of the folder, a row for each member but the first, which names its archive. Payload
+    measures come from the payload that was read, and for revisits from what their record says."""
 
-    schema = pa.schema([("record_id", pa.string()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("record_type", pa.string()), ("refers_to", pa.string()), ("whole", pa.bool_())])
+    def measured(fields: dict[str, str], block: bytes) -> tuple:
+        key, said = fields["warc-record-id"].strip("<>"), fields["warc-payload-digest"].removeprefix("sha1:")
+        if fields["warc-type"] == "revisit":
+            return key, int(fields["x-payload-length"]), said, "revisit", fields["warc-refers-to"].strip("<>"), True
+        payload = block[block.index(END) + 4 :]
+        digest = hashlib.sha1(payload).hexdigest()
+        return key, len(payload), digest, "response", None, digest == said
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        schema = pa.schema(SCANNED)
         for batch in batches:
-            for body, entries in zip(batch.column(0), batch.column(1).to_pylist()):
-                blob, rows = body.as_buffer(), []
-                for e in map(json.loads, entries.split("\n")[1:]):
-                    one = zlib.decompress(blob[e["offset"] : e["offset"] + e["length"]], 31)
-                    fields, _, block = next(records(iter([one])))
-                    said = fields["warc-payload-digest"].removeprefix("sha1:")
-                    if e["type"] == "revisit":
-                        rows.append((e["record_id"], int(fields["x-payload-length"]), said, "revisit", fields["warc-refers-to"].strip("<>"), True))
+            for body in batch.column(0):
+                rows, name = [], None
+                for offset, length, pieces in members(memoryview(body.as_buffer())):
+                    fields, _, block = next(records(iter([b"".join(pieces)])))
+                    if name is None:
+                        name = fields["warc-filename"]
                     else:
-                        payload = block[block.index(b"\r\n\r\n") + 4 :]
-                        digest = hashlib.sha1(payload).hexdigest()
-                        rows.append((e["record_id"], len(payload), digest, "response", None, digest == said))
+                        rows.append((name, offset, length[0], *measured(fields, block)))
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], f.type) for i, f in enumerate(schema)], schema=schema)
 
-    bodies = spark.read.format("binaryFile").load(f"{path}/kind=archive").select("content").mapInArrow(named, "archive string, body binary")
-    return bodies.join(read_index(spark, path), "archive").select("body", "entries").mapInArrow(run, READ)
+    bodies = _files(spark, "binaryFile", f"{path}/kind=archive", "content")
+    return bodies.mapInArrow(run, "archive string, offset long, length long, found_id string, payload_bytes long, payload_digest string, record_type string, refers_to string, intact boolean")
+
+
+def read_archives(spark: SparkSession, path: str) -> DataFrame:
+    """record_id, payload_bytes, payload_digest, record_type, refers_to, whole of every record that the index or an archive
+    has; whole says that both have it, at the same offset and length, with the id and the digest that it should have."""
+    index = flat_index(read_index(spark, path)).select("archive", "offset", "length", "record_id")
+    met = index.join(scan_archives(spark, path), ["archive", "offset", "length"], "full")
+    whole = F.coalesce((F.col("record_id") == F.col("found_id")) & F.col("intact"), F.lit(False))
+    return met.select(F.coalesce("record_id", "found_id").alias("record_id"), "payload_bytes", "payload_digest", "record_type", "refers_to", whole.alias("whole"))
+
+
+def fetch(body: bytes, entry: dict) -> tuple[dict[str, str], bytes]:
+    """Fields and block of one record of an archive by its index entry, without reading what stands before it."""
+    fields, _, block = next(records(iter([zlib.decompress(body[entry["offset"] : entry["offset"] + entry["length"]], 31)])))
+    return fields, block
 
 
 def round_trip(pages: DataFrame, *, archive_bytes: int = ARCHIVE_BYTES, **columns) -> DataFrame:
