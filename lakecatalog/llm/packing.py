@@ -6,9 +6,13 @@ decreasing places them: a segment tree over the possible remaining capacities an
 room for n tokens" in log(row length) steps. A row carries its ids as fixed-width little-endian binary, the
 cumulative segment lengths, the position ids that restart at each segment, and where each segment came from.
 
+The rank file is read on the driver (by Spark if its path names a file system) and broadcast, so executors need no
+copy of it.
+
 Defined results: a null text is packed like an empty one, as its end mark alone; equal lengths are placed in
-(doc_id, piece) order with null ids first; repeated rows are all packed; an empty table gives no rows; columns
-other than id and text are not read.
+(doc_id, piece) order with null ids last; ids may be of any plain type; repeated rows are all packed, each under a
+number of its own (`uids`), and dealt out apart from each other; an empty table gives no rows; columns other than id
+and text are not read.
 """
 
 from __future__ import annotations
@@ -16,16 +20,21 @@ from __future__ import annotations
 import base64
 import functools
 import os
+from collections import Counter
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import xxhash
+from pyspark import Broadcast, TaskContext
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from lakecatalog.llm.common import slices
 
-PACKED = "shard int, row int, n_tokens int, ids binary, position_ids binary, cu_seqlens array<int>, doc_ids array<long>, pieces array<int>, n_pieces array<int>"
+PACKED = "shard int, row int, n_tokens int, ids binary, position_ids binary, cu_seqlens array<int>, doc_ids array<{kind}>, uids array<long>, pieces array<int>, n_pieces array<int>"
 #: Characters of a text that go to the tokenizer at once; it is cut only where the pre-tokenizer cuts as well.
 CHUNK = 1 << 18
 
@@ -78,15 +87,43 @@ def best_fit_decreasing(lengths: list[int], row_tokens: int) -> list[list[int]]:
     return rows
 
 
+@dataclass(frozen=True)
+class Vocabulary:
+    """A byte-level tokenizer's rank file and the pattern that cuts texts before it."""
+
+    name: str
+    ranks: bytes
+    pattern: str
+
+
+def vocabulary_at(path: str, spark: SparkSession | None = None, pattern: str | None = None, most: int = 1 << 26) -> Vocabulary:
+    """Reads a rank file of at most `most` bytes: a path with a scheme through Spark, another one on the driver."""
+    if pattern is None:
+        from lakecatalog import _tokenizer_assets
+
+        pattern = _tokenizer_assets.PATTERN
+    if "://" in path and spark is not None:
+        size, ranks = spark.read.format("binaryFile").load(path).filter(F.col("length") <= most).select("length", "content").first()
+    else:
+        size = os.path.getsize(path)
+        with open(path, "rb") as f:
+            ranks = f.read(most + 1)
+    if size > most:
+        raise ValueError(f"{path} has more than {most} bytes")
+    return Vocabulary(os.path.basename(path), bytes(ranks), pattern)
+
+
 @functools.lru_cache(maxsize=2)
-def tokenizer(path: str):
-    """A byte-level tokenizer from a public rank file; its end mark is the first free id."""
-    from lakecatalog import _tokenizer_assets
+def encoder(vocabulary: Vocabulary):
+    """The tokenizer and its end mark, the first free id."""
     import tiktoken
 
-    with open(path, "rb") as f:
-        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-    return tiktoken.Encoding(os.path.basename(path), pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}), max(ranks.values()) + 1
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, vocabulary.ranks.splitlines())}
+    return tiktoken.Encoding(vocabulary.name, pat_str=vocabulary.pattern, mergeable_ranks=ranks, special_tokens={}), max(ranks.values()) + 1
+
+
+def tokenizer(path: str):
+    return encoder(vocabulary_at(path))
 
 
 def chunks(text: str, size: int = CHUNK) -> Iterator[str]:
@@ -107,53 +144,68 @@ def width(n_ids: int) -> np.dtype:
     return np.dtype("<u2" if n_ids <= 1 << 16 else "<u4")
 
 
-def tokenised(docs: DataFrame, *, vocabulary: str, row_tokens: int, n_shards: int, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """shard, doc_id, piece, n_pieces, n, ids: every piece of every text."""
+def tokenised(docs: DataFrame, vocabulary: Broadcast, *, row_tokens: int, n_shards: int, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """shard, doc_id, uid, piece, n_pieces, n, ids: every piece of every text.
+
+    A row's uid is a hash of its id and text, its partition, and how often the partition has had the same row, so it
+    is the same when a task runs again, in whatever order it gets its rows; equal rows have different ones.
+    """
+    kind = docs.schema[doc_id].dataType
+    key_type = to_arrow_type(kind)
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoding, end = tokenizer(vocabulary)
-        kind = width(end + 1)
+        encoding, end = encoder(vocabulary.value)
+        width_ = width(end + 1)
+        seen: Counter = Counter()
+        partition = TaskContext.get().partitionId()
         for ids, texts in slices(batches):
-            own, piece, of, n, body = [], [], [], [], []
+            own, uid, piece, of, n, body = [], [], [], [], [], []
             for key, x in zip(ids, texts):
-                tokens = [np.array(encoding.encode_ordinary(c), dtype=kind) for c in chunks(x or "")]
-                whole = np.concatenate([*tokens, np.array([end], dtype=kind)])
+                mark = xxhash.xxh64_intdigest(f"{key!r}|{x or ''}".encode("utf-8", "surrogatepass"))
+                number = xxhash.xxh64_intdigest(f"{mark}|{partition}|{seen[mark]}") - (1 << 63)
+                seen[mark] += 1
+                tokens = [np.array(encoding.encode_ordinary(c), dtype=width_) for c in chunks(x or "")]
+                whole = np.concatenate([*tokens, np.array([end], dtype=width_)])
                 total = -(-len(whole) // row_tokens)
                 for p in range(total):
                     cut = whole[p * row_tokens : (p + 1) * row_tokens]
-                    own.append(key), piece.append(p), of.append(total), n.append(len(cut)), body.append(cut.tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(own, pa.int64()), pa.array(piece, pa.int32()), pa.array(of, pa.int32()), pa.array(n, pa.int32()), pa.array(body, pa.binary())], names=["doc_id", "piece", "n_pieces", "n", "ids"])
+                    own.append(key), uid.append(number), piece.append(p), of.append(total), n.append(len(cut)), body.append(cut.tobytes())
+            yield pa.RecordBatch.from_arrays([pa.array(own, key_type), pa.array(uid, pa.int64()), pa.array(piece, pa.int32()), pa.array(of, pa.int32()), pa.array(n, pa.int32()), pa.array(body, pa.binary())], names=["doc_id", "uid", "piece", "n_pieces", "n", "ids"])
 
-    pieces = docs.select(F.col(doc_id).cast("long"), text).mapInArrow(split, "doc_id long, piece int, n_pieces int, n int, ids binary")
-    return pieces.withColumn("shard", F.pmod(F.xxhash64("doc_id", "piece", "ids"), F.lit(n_shards)).cast("int"))
+    pieces = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(split, f"doc_id {kind.simpleString()}, uid long, piece int, n_pieces int, n int, ids binary")
+    return pieces.withColumn("shard", F.pmod(F.xxhash64("uid", "piece"), F.lit(n_shards)).cast("int"))
 
 
 def pack(docs: DataFrame, *, vocabulary: str, row_tokens: int = 2048, shard_bytes: int = 4 << 20, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """Packed rows. A shard holds about `shard_bytes` of text at any size of the input, and is packed in one task."""
+    spark = docs.sparkSession
     total = docs.select(F.sum(F.octet_length(text) + 4)).first()[0] or 0
     n_shards = max(1, -(-total // shard_bytes))
+    shared = spark.sparkContext.broadcast(vocabulary_at(vocabulary, spark))
+    kind = docs.schema[doc_id].dataType
+    key_type = to_arrow_type(kind)
 
     def fill(table: pa.Table) -> pa.Table:
-        _, end = tokenizer(vocabulary)
-        kind = width(end + 1)
-        table = table.combine_chunks().sort_by([("doc_id", "ascending"), ("piece", "ascending"), ("n", "ascending"), ("ids", "ascending")]) if table.num_rows else table
+        _, end = encoder(shared.value)
+        width_ = width(end + 1)
+        table = table.combine_chunks().sort_by([(c, "ascending") for c in ("doc_id", "piece", "n", "ids", "uid")]) if table.num_rows else table
         shard, ids, n = table["shard"][0].as_py(), table["ids"], table["n"].to_pylist()
-        keys, piece, of = table["doc_id"].to_pylist(), table["piece"].to_pylist(), table["n_pieces"].to_pylist()
+        keys, uids, piece, of = (table[c].to_pylist() for c in ("doc_id", "uid", "piece", "n_pieces"))
         rows = best_fit_decreasing(n, row_tokens)
         spans = [[n[i] for i in row] for row in rows]
-        pad = np.array([end], dtype=kind)
+        pad = np.array([end], dtype=width_)
         body = [b"".join(ids[i].as_py() for i in row) + (pad.tobytes() * (row_tokens - sum(s))) for row, s in zip(rows, spans)]
         where = [np.concatenate([np.arange(x, dtype=width(row_tokens)) for x in (*s, row_tokens - sum(s))]).tobytes() for s in spans]
         ends = [np.concatenate([[0], np.cumsum(s)]).astype(np.int32) for s in spans]
+        of_rows = lambda values, of_type: pa.array([[values[i] for i in row] for row in rows], pa.list_(of_type))
         return pa.table({
             "shard": pa.array([shard] * len(rows), pa.int32()), "row": pa.array(range(len(rows)), pa.int32()), "n_tokens": pa.array([sum(s) for s in spans], pa.int32()),
             "ids": pa.array(body, pa.binary()), "position_ids": pa.array(where, pa.binary()), "cu_seqlens": pa.array(ends, pa.list_(pa.int32())),
-            "doc_ids": pa.array([[keys[i] for i in row] for row in rows], pa.list_(pa.int64())),
-            "pieces": pa.array([[piece[i] for i in row] for row in rows], pa.list_(pa.int32())), "n_pieces": pa.array([[of[i] for i in row] for row in rows], pa.list_(pa.int32())),
+            "doc_ids": of_rows(keys, key_type), "uids": of_rows(uids, pa.int64()), "pieces": of_rows(piece, pa.int32()), "n_pieces": of_rows(of, pa.int32()),
         })
 
-    pieces = tokenised(docs, vocabulary=vocabulary, row_tokens=row_tokens, n_shards=n_shards, doc_id=doc_id, text=text)
-    return pieces.groupBy("shard").applyInArrow(fill, PACKED)
+    pieces = tokenised(docs, shared, row_tokens=row_tokens, n_shards=n_shards, doc_id=doc_id, text=text)
+    return pieces.groupBy("shard").applyInArrow(fill, PACKED.format(kind=kind.simpleString()))
 
 
 def write_packed(packed: DataFrame, path: str) -> None:
@@ -161,20 +213,29 @@ def write_packed(packed: DataFrame, path: str) -> None:
     packed.write.parquet(path)
 
 
+def read_packed(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.parquet(path)
+
+
 def unpack(packed: DataFrame, *, vocabulary: str) -> DataFrame:
-    """doc_id, text: the exact way back, through the segment ends and the pieces' order (for checks and readers)."""
+    """doc_id, text of every packed row of the table, repeated ones included: the exact way back, through the segment
+    ends and the pieces' order (for checks and readers)."""
+    spark = packed.sparkSession
+    shared = spark.sparkContext.broadcast(vocabulary_at(vocabulary, spark))
+    kind = packed.schema["doc_ids"].dataType.elementType
+    key_type = to_arrow_type(kind)
 
     def segments(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        _, end = tokenizer(vocabulary)
+        _, end = encoder(shared.value)
         size = width(end + 1).itemsize
-        for bodies, ends, keys, pieces in slices(batches):
-            out = [(k, p, body[a * size : b * size]) for body, e, ks, ps in zip(bodies, ends, keys, pieces) for a, b, k, p in zip(e, e[1:], ks, ps)]
-            yield pa.RecordBatch.from_arrays([pa.array([o[0] for o in out], pa.int64()), pa.array([o[1] for o in out], pa.int32()), pa.array([o[2] for o in out], pa.binary())], names=["doc_id", "piece", "ids"])
+        for bodies, ends, keys, uids, pieces in slices(batches):
+            out = [(k, u, p, body[a * size : b * size]) for body, e, ks, us, ps in zip(bodies, ends, keys, uids, pieces) for a, b, k, u, p in zip(e, e[1:], ks, us, ps)]
+            yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], t) for i, t in enumerate((key_type, pa.int64(), pa.int32(), pa.binary()))], names=["doc_id", "uid", "piece", "ids"])
 
     def join(table: pa.Table) -> pa.Table:
-        encoding, end = tokenizer(vocabulary)
+        encoding, end = encoder(shared.value)
         ids = np.frombuffer(b"".join(table.sort_by("piece")["ids"].to_pylist()), dtype=width(end + 1))
         return pa.table({"doc_id": table["doc_id"][:1], "text": pa.array([encoding.decode(ids[:-1].tolist())])})
 
-    parts = packed.select("ids", "cu_seqlens", "doc_ids", "pieces").mapInArrow(segments, "doc_id long, piece int, ids binary")
-    return parts.groupBy("doc_id").applyInArrow(join, "doc_id long, text string")
+    parts = packed.select("ids", "cu_seqlens", "doc_ids", "uids", "pieces").mapInArrow(segments, f"doc_id {kind.simpleString()}, uid long, piece int, ids binary")
+    return parts.groupBy("uid", "doc_id").applyInArrow(join, f"doc_id {kind.simpleString()}, text string")
