@@ -12,7 +12,8 @@ history of those totals: an iteration is one aggregate over the written table of
 of the size of the documents is kept between them.
 
 Defined results: a null or empty text has no tokens, the class shares of the sample as posteriors, and a rate like
-any other; a null id is judged alike; rows that are repeated get the same rate; labels with a null id or class are
+any other; a null id is judged alike, and every row by its own text, whatever its id; rows that are repeated get the
+same rate and copies; labels with a null id or class are
 not used, and an id that is labelled twice counts twice; without any label there is one domain that takes the whole
 weight; the target of a domain without labelled rows is shared out among the others in proportion (equally if none has
 one); columns other than id and text are not read by the classifier.
@@ -29,8 +30,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
-from lakecatalog.llm.common import record_batch, slices, staged
+from lakecatalog.llm.common import free_name, record_batch, slices, staged
 
 WORD = re.compile(r"\w+")
 BITS = 15
@@ -135,34 +137,41 @@ def fit_classifier(docs: DataFrame, labelled: DataFrame, *, doc_id: str = "doc_i
     return model
 
 
-def memberships(docs: DataFrame, model: SoftClassifier, *, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n_tokens and the posteriors `p` in the order of model.domains; no shuffle."""
+MEMBER = "struct<n_tokens:bigint,p:array<double>,chance:double>"
+
+
+def memberships(docs: DataFrame, model: SoftClassifier, *, keep: list[str], name: str, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """The columns `keep` and the struct `name`: n_tokens, the posteriors `p` in the order of model.domains, and a chance
+    from 0 to 1 by a hash of id and text, which rounds rates; no shuffle."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    schema = pa.schema([("n_tokens", pa.int64()), ("p", pa.list_(pa.float64()))])
+    kind = pa.struct([("n_tokens", pa.int64()), ("p", pa.list_(pa.float64())), ("chance", pa.float64())])
+    schema = StructType([*(docs.schema[c] for c in keep), StructField(name, StructType.fromDDL(f"x {MEMBER}")[0].dataType)])
 
     def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m, slots = shared.value, Slots()
         for batch in batches:
-            found = [m.posterior(x, slots) for (texts,) in slices(iter([batch.select([1])])) for x in texts]
-            own = record_batch(schema, [[f[1] for f in found], [f[0] for f in found]])
-            yield pa.RecordBatch.from_arrays([batch.column(0), *own.columns], names=["doc_id", "n_tokens", "p"])
+            *kept, texts, chance = batch.columns
+            found = [m.posterior(x, slots) for (part,) in slices(iter([pa.RecordBatch.from_arrays([texts], names=["text"])])) for x in part]
+            own = pa.StructArray.from_arrays([pa.array([f[1] for f in found], kind[0].type), pa.array([f[0] for f in found], kind[1].type), chance], fields=list(kind))
+            yield pa.RecordBatch.from_arrays([*kept, own], names=[*keep, name])
 
-    kind = docs.schema[doc_id].dataType.simpleString()
-    return docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(judge, f"doc_id {kind}, n_tokens long, p array<double>")
+    chance = F.pmod(F.xxhash64(F.lit(23), doc_id, text), F.lit(1 << 20)) / F.lit(float(1 << 20))
+    taken = [*keep, name]
+    return docs.select(*keep, F.col(text).alias(free_name("text", taken)), chance.alias(free_name("chance", taken))).mapInArrow(judge, schema)
 
 
 def momentum(k: int) -> float:
     return k / (k + 3)
 
 
-def rates_after(history: list[np.ndarray], ridge: float) -> Column:
+def rates_after(history: list[np.ndarray], ridge: float, p: Column) -> Column:
     """The rate after one projected step for each entry of `history`, the weighted gaps P g at the points where the
     steps were taken. Starts from 1; `point` is where the next step would be taken."""
     step = 1.0 / (1.0 + ridge)
     gaps = F.array(*(F.struct(F.array(*(F.lit(float(x)) for x in g)).alias("gap"), F.lit(momentum(k)).alias("go")) for k, g in enumerate(history)))
 
     def once(state: Column, at: Column) -> Column:
-        slope = F.aggregate(F.zip_with(F.col("p"), at["gap"], lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b) + ridge * (state["point"] - 1)
+        slope = F.aggregate(F.zip_with(p, at["gap"], lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b) + ridge * (state["point"] - 1)
         new = F.greatest(F.lit(0.0), state["point"] - step * slope)
         return F.struct(new.alias("rate"), (new + at["go"] * (new - state["rate"])).alias("point"))
 
@@ -170,15 +179,37 @@ def rates_after(history: list[np.ndarray], ridge: float) -> Column:
     return F.aggregate(gaps, start, once) if history else start
 
 
-def fit_rates(members: DataFrame, targets: list[float], *, budget: float = 1.0, ridge: float = 1e-3, max_steps: int = 40, tolerance: float = 1e-4) -> tuple[Column, list[np.ndarray]]:
-    """The rate as a column over (n_tokens, p), and the weighted gaps met on the way. `budget` is the mix's size in corpora.
+@dataclass
+class Fit:
+    """What the rates are made of, and how near the totals came: `residual` is the largest gap to a target, `met` says
+    whether it is within the tolerance, `settled` whether the totals had stopped moving."""
+
+    history: list[np.ndarray]
+    ridge: float
+    residual: float
+    met: bool
+    settled: bool
+
+    def rate(self, p: Column) -> Column:
+        return rates_after(self.history, self.ridge, p)["rate"]
+
 
-    Ends when the totals are within `tolerance` of the targets, or have settled as near as the ridge lets them.
+#: Steps in a row whose totals hardly move, after which they count as settled; one alone may be a turning point.
+STILL = 3
+
+
+def fit_rates(members: DataFrame, targets: list[float], *, budget: float = 1.0, ridge: float = 1e-3, max_steps: int = 40, tolerance: float = 1e-4) -> Fit:
+    """The fit over members (n_tokens, p). `budget` is the mix's size in corpora.
+
+    Ends when the totals are within `tolerance` of the targets, have settled as near as the ridge lets them, or after
+    `max_steps`; which of these it was stands in the fit.
     """
     total = float(members.select(F.sum("n_tokens")).first()[0] or 0)
     want = budget * np.array(targets)
     history: list[np.ndarray] = []
-    share = F.col("n_tokens") / F.lit(max(1.0, total))
+    if not total:
+        return Fit(history, ridge, float(np.abs(want).max(initial=0.0)), not want.any(), True)
+    share = F.col("n_tokens") / F.lit(total)
     pairs = [(a, b) for a in range(len(want)) for b in range(a, len(want))]
     met = members.select(*(F.sum(share * F.col("p")[a] * F.col("p")[b]).alias(f"m{a}_{b}") for a, b in pairs)).first()
     moments = np.zeros((len(want), len(want)))
@@ -186,35 +217,58 @@ def fit_rates(members: DataFrame, targets: list[float], *, budget: float = 1.0,
         moments[a, b] = moments[b, a] = x or 0.0
     metric = np.linalg.inv(moments + 1e-4 * max(1e-9, np.trace(moments)) * np.eye(len(want)))
 
-    def totals(which: str) -> np.ndarray:
-        mass = share * rates_after(history, ridge)[which]
-        row = members.select(*(F.sum(mass * F.col("p")[d]).alias(f"d{d}") for d in range(len(want)))).first()
-        return np.array([x or 0.0 for x in row])
-
-    before = np.full(len(want), np.inf)
-    for _ in range(max_steps if total else 0):
-        gap = totals("point") - want
-        if np.abs(gap).max() <= tolerance or np.abs(gap - before).max() <= tolerance / 10:
-            break
+    def gaps() -> tuple[np.ndarray, np.ndarray]:
+        """Of the rates, and of the point where the next step would be taken, in one aggregate."""
+        state = members.select("n_tokens", "p", rates_after(history, ridge, F.col("p")).alias("s"))
+        sums = [F.sum(share * F.col(f"s.{which}") * F.col("p")[d]).alias(f"{which}{d}") for which in ("rate", "point") for d in range(len(want))]
+        found = np.array([x or 0.0 for x in state.select(*sums).first()]).reshape(2, len(want))
+        return found[0] - want, found[1] - want
+
+    before, still = np.full(len(want), np.inf), 0
+    while True:
+        at_rate, gap = gaps()
+        still = still + 1 if np.abs(gap - before).max() <= tolerance / 10 else 0
+        residual = float(np.abs(at_rate).max())
+        if residual <= tolerance or still >= STILL or len(history) >= max_steps:
+            return Fit(history, ridge, residual, residual <= tolerance, still >= STILL)
         before = gap
         history.append(metric @ gap)
-    return rates_after(history, ridge)["rate"], history
 
 
-def mix(docs: DataFrame, labelled: DataFrame, targets: dict[str, float], *, doc_id: str = "doc_id", text: str = "text", label: str = "domain", max_train_rows: int = 4000, budget: float = 1.0, ridge: float = 1e-3, max_steps: int = 40) -> tuple[DataFrame, list[str]]:
-    """doc_id, n_tokens, p, rate and copies (the rate rounded up or down by a hash of the id, so that it holds on average)."""
+@dataclass
+class Mix:
+    """rows: doc_id, n_tokens, p (in the order of domains), rate and copies, the rate rounded so that it holds on average."""
+
+    rows: DataFrame
+    domains: list[str]
+    fit: Fit
+
+
+def _mixed(docs: DataFrame, labelled: DataFrame, targets: dict[str, float], keep: list[str], doc_id: str, text: str, label: str, max_train_rows: int, budget: float, ridge: float, max_steps: int) -> tuple[DataFrame, str, list[str], Fit]:
+    """The staged memberships with the columns to keep, the name of their struct, the domains and the fit."""
     model = fit_classifier(docs, labelled, doc_id=doc_id, text=text, label=label, max_rows=max_train_rows)
     whole, met = sum(targets.values()), sum(targets.get(d, 0.0) for d in model.domains)
     known = {d: targets.get(d, 0.0) * whole / met if met > 0 else 1.0 / len(model.domains) for d in model.domains}
-    members = staged(memberships(docs, model, doc_id=doc_id, text=text), "memberships")
-    rate, _ = fit_rates(members, [known[d] for d in model.domains], budget=budget, ridge=ridge, max_steps=max_steps)
-    rated = members.withColumn("rate", rate)
-    chance = F.pmod(F.xxhash64(F.lit(23), "doc_id"), F.lit(1 << 20)) / F.lit(float(1 << 20))
-    return rated.withColumn("copies", F.floor(F.col("rate") + chance).cast("int")), model.domains
-
-
-def apply_mix(docs: DataFrame, mixed: DataFrame, *, doc_id: str = "doc_id") -> DataFrame:
-    """docs with each row as often as its copies say, all columns as they were."""
-    copies = mixed.groupBy(F.col("doc_id").alias("_id")).agg(F.first("copies").alias("_copies"))
-    out = docs.join(copies, F.col(doc_id).eqNullSafe(F.col("_id")), "left")
-    return out.filter("_copies > 0").withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*(out[c] for c in docs.columns))
+    name = free_name("member", keep)
+    members = staged(memberships(docs, model, keep=keep, name=name, doc_id=doc_id, text=text), "memberships")
+    fit = fit_rates(members.select(f"{name}.n_tokens", f"{name}.p"), [known[d] for d in model.domains], budget=budget, ridge=ridge, max_steps=max_steps)
+    return members, name, model.domains, fit
+
+
+def _copies(rate: Column, chance: Column) -> Column:
+    return F.floor(rate + chance).cast("int")
+
+
+def mix(docs: DataFrame, labelled: DataFrame, targets: dict[str, float], *, doc_id: str = "doc_id", text: str = "text", label: str = "domain", max_train_rows: int = 4000, budget: float = 1.0, ridge: float = 1e-3, max_steps: int = 40) -> Mix:
+    members, name, domains, fit = _mixed(docs, labelled, targets, [doc_id], doc_id, text, label, max_train_rows, budget, ridge, max_steps)
+    rows = members.select(F.col(doc_id).alias("doc_id"), f"{name}.*").withColumn("rate", fit.rate(F.col("p")))
+    return Mix(rows.withColumn("copies", _copies(F.col("rate"), F.col("chance"))).drop("chance"), domains, fit)
+
+
+def mixed_rows(docs: DataFrame, labelled: DataFrame, targets: dict[str, float], *, doc_id: str = "doc_id", text: str = "text", label: str = "domain", max_train_rows: int = 4000, budget: float = 1.0, ridge: float = 1e-3, max_steps: int = 40) -> DataFrame:
+    """docs with each row as often as its own rate asks for, all columns as they were. The rows are written once beside
+    their memberships, so that no join by id has to find them again."""
+    members, name, _, fit = _mixed(docs, labelled, targets, docs.columns, doc_id, text, label, max_train_rows, budget, ridge, max_steps)
+    times = F.expr(f"sequence(1, `{name}`)")
+    copied = members.withColumn(name, _copies(fit.rate(F.col(f"{name}.p")), F.col(f"{name}.chance"))).filter(F.col(name) > 0)
+    return copied.withColumn(name, F.explode(times)).select(*docs.columns)

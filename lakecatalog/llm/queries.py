@@ -42,8 +42,9 @@ def domains(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    mixed, names = mixing.mix(read(spark, sf_dir, "documents"), domains(spark, sf_dir), mixing.TARGETS)
-    return mixed.select("doc_id", "n_tokens", *(F.col("p")[i].alias(f"p_{d}") for i, d in enumerate(names)), "rate", "copies")
+    mixed = mixing.mix(read(spark, sf_dir, "documents"), domains(spark, sf_dir), mixing.TARGETS)
+    shares = (F.col("p")[i].alias(f"p_{d}") for i, d in enumerate(mixed.domains))
+    return mixed.rows.select("doc_id", "n_tokens", *shares, "rate", "copies", F.lit(mixed.fit.residual).alias("residual"), F.lit(mixed.fit.met).alias("targets_met"))
 
 
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -90,8 +91,8 @@ change AS (SELECT kind, pattern, CASE d % 3 WHEN 0 THEN 'adult' WHEN 1 THEN 'mal
                   unnest(CASE WHEN h % 16 = 0 THEN [0, 60, 150] WHEN h % 8 = 0 THEN [0, 60] ELSE [0] END) AS later, d FROM listed WHERE h % 4 = 0),
 dated AS (SELECT kind, pattern, category, DATE '2024-01-01' + (d % 200 + later)::INT AS changed, later <> 60 AS adds FROM change),
 named AS (SELECT page_id, kind, key FROM (
-            SELECT page_id, 'domain' AS kind, unnest(list_transform(range(1, least(len(labels), 8) + 1), lambda i: array_to_string(labels[len(labels) - i + 1:], '.'))) AS key FROM seg WHERE host <> ''
-            UNION ALL SELECT page_id, 'prefix', unnest(list_transform(range(1, least(len(parts), 8) + 1), lambda i: host || '/' || array_to_string(parts[1:i], '/'))) FROM seg WHERE host <> '')),
+            SELECT page_id, 'domain' AS kind, unnest(list_transform(range(1, len(labels) + 1), lambda i: array_to_string(labels[len(labels) - i + 1:], '.'))) AS key FROM seg WHERE host <> ''
+            UNION ALL SELECT page_id, 'prefix', unnest(list_transform(range(1, len(parts) + 1), lambda i: host || '/' || array_to_string(parts[1:i], '/'))) FROM seg WHERE host <> '')),
 state AS (SELECT n.page_id, d.kind, d.pattern, d.category, arg_max(d.adds, d.changed) AS adds, max(d.changed) AS since
           FROM named n JOIN p USING (page_id) JOIN dated d ON d.kind = n.kind AND d.pattern = n.key AND d.changed <= p.fetched GROUP BY ALL),
 force AS (SELECT *, row_number() OVER (PARTITION BY page_id ORDER BY length(pattern) DESC, kind, category, pattern, since) AS r, count(*) OVER (PARTITION BY page_id) AS n FROM state WHERE adds)
