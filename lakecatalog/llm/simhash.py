@@ -11,12 +11,15 @@ folder in every round.
 
 `near_duplicates` links whatever is within the radius. `near_copies` links by the Jaccard similarity of longer
 shingles. A wide radius and sketches propose most links cheaply; then an exact join of set prefixes proposes every
-other pair that could be similar enough, whatever its fingerprints. All that is proposed is decided by the exact
-similarity of the shingle sets.
+other pair that could be similar enough, whatever its fingerprints: of two sets that are alike, the first shingles in
+one order of all shingles overlap. Shingles that stand in one group alone go before that join, so a large group makes
+no pairs of its own. All that is proposed is decided by the exact similarity of the shingle sets.
 
 Defined results: a null or empty text, or one of separators only, has fingerprint zero, linked like any other;
 null ids take part and get their group's smallest id (null if it has none); repeated rows are one node and keep
-all their rows; an empty table gives no rows; columns other than id and text are not read.
+all their rows; an empty table gives no rows; columns other than id and text are not read. Ids may be of any type
+that has an order. Sets of shingles are told apart by 64 bits of a digest: of 10 billion different sets about three
+pairs meet by chance.
 """
 
 from __future__ import annotations
@@ -29,10 +32,10 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from lakecatalog.llm.common import lower_ascii, record_batch, slices, staged, unstaged
+from lakecatalog.llm.common import bounded, free_name, lower_ascii, record_batch, slices, staged, unstaged
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SEED = 42
@@ -44,8 +47,6 @@ SKETCH_PAIRS = 1 << 15
 #: A node that carries its id and sketch.
 SKETCHED = np.dtype([("fp", "<u8"), ("id", "<i8"), ("sketch", "u1", (BINS,))])
 MIX = np.uint64(0x9E3779B97F4A7C15)
-#: One shingle of a node's prefix, with the node's known group, its number of shingles and the shingle's place.
-POSTING = np.dtype([("token", "<u8"), ("id", "<i8"), ("root", "<i8"), ("n", "<i4"), ("place", "<i4")])
 
 
 def slices_of_bits(radius: int) -> list[np.uint64]:
@@ -65,19 +66,27 @@ class WordHash(dict):
         return h
 
 
-def shingle_set(text: str | None, cache: WordHash, shingle: int = 5) -> np.ndarray:
-    """The distinct 64-bit hashes of the word shingles, sorted; a shorter text is one shingle."""
+def word_hashes(text: str | None, cache: WordHash) -> np.ndarray:
     words = WORD.findall(lower_ascii(text)) if text else []
-    if not words:
-        return np.empty(0, dtype=np.uint64)
-    h = np.fromiter(map(cache.__getitem__, words), np.uint64, len(words))
-    width = min(shingle, len(words))
-    n = len(words) - width + 1
+    return np.fromiter(map(cache.__getitem__, words), np.uint64, len(words))
+
+
+def run_hashes(h: np.ndarray, width: int) -> np.ndarray:
+    """A hash of every run of `width` words, repeats included; fewer words are one run."""
+    width = min(width, len(h))
+    if not width:
+        return h
+    n = len(h) - width + 1
     runs = np.full(n, width, dtype=np.uint64)
     for i in range(width):
         runs = (runs ^ h[i : i + n]) * MIX
         runs ^= runs >> np.uint64(29)
-    return np.unique(runs * MIX)
+    return runs * MIX
+
+
+def shingle_set(text: str | None, cache: WordHash, shingle: int = 5) -> np.ndarray:
+    """The distinct 64-bit hashes of the word shingles, sorted; a shorter text is one shingle."""
+    return np.unique(run_hashes(word_hashes(text, cache), shingle))
 
 
 def digest(found: np.ndarray) -> bytes:
@@ -113,27 +122,6 @@ def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
     return shared >= similarity * (len(a) + len(b) - shared) - 1e-9
 
 
-def prefix_pairs(posted: np.ndarray, similarity: float) -> np.ndarray:
-    """Pairs of ids, of different groups, that share a token and whose sizes and places leave room for the similarity."""
-    posted = posted[np.lexsort((posted["n"], posted["token"]))]
-    out = [np.empty((0, 2), dtype=np.int64)]
-    at, step = np.arange(len(posted)), 1
-    while len(at):
-        at = at[at + step < len(posted)]
-        a, b = posted[at], posted[at + step]
-        # sizes ascend within a token: what is too large for `a` stays so
-        room = (a["token"] == b["token"]) & (a["n"] >= similarity * b["n"] - 1e-9)
-        at, a, b = at[room], a[room], b[room]
-        most = np.minimum(a["n"] - a["place"], b["n"] - b["place"])
-        needed = similarity / (1 + similarity) * (a["n"].astype(float) + b["n"]) - 1e-6
-        good = (a["root"] != b["root"]) & (a["id"] != b["id"]) & (most >= needed)
-        if good.any():
-            x, y = a["id"][good], b["id"][good]
-            out.append(np.stack([np.maximum(x, y), np.minimum(x, y)], axis=1))
-        step += 1
-    return np.unique(np.concatenate(out), axis=0)
-
-
 def likeness(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """Estimated Jaccard similarity of paired sketches; two empty ones are alike."""
     used = ((a | b) != 0).sum(axis=1)
@@ -145,18 +133,22 @@ def bits(nodes: np.ndarray) -> np.ndarray:
     return nodes["fp"] if nodes.dtype.names else nodes
 
 
+def majority(hashes: np.ndarray) -> int:
+    """The bits that are set in over half of the hashes."""
+    ones = np.zeros(64, dtype=np.int64)
+    for s in range(0, len(hashes), 1 << 15):
+        part = hashes[s : s + (1 << 15)].astype("<u8")
+        ones += np.unpackbits(part.view(np.uint8), bitorder="little").reshape(-1, 64).sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * ones > len(hashes), bitorder="little").tobytes(), "little")
+
+
 def fingerprint(text: str | None, shingle: int = 3) -> int:
     words = WORD.findall(lower_ascii(text)) if text else []
     if not words:
         return 0
     runs = map(" ".join, zip(*(words[i:] for i in range(shingle)))) if len(words) >= shingle else [" ".join(words)]
     n = max(1, len(words) - shingle + 1)
-    hashes = np.fromiter((xxhash.xxh64_intdigest(r, SEED) for r in runs), np.uint64, n)
-    ones = np.zeros(64, dtype=np.int64)
-    for s in range(0, n, 1 << 15):
-        part = hashes[s : s + (1 << 15)].astype("<u8")
-        ones += np.unpackbits(part.view(np.uint8), bitorder="little").reshape(-1, 64).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * ones > n, bitorder="little").tobytes(), "little")
+    return majority(np.fromiter((xxhash.xxh64_intdigest(r, SEED) for r in runs), np.uint64, n))
 
 
 def fingerprints(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", shingle: int = 3) -> DataFrame:
@@ -284,7 +276,7 @@ def link_shard(forest: Forest, own: np.ndarray, guests: np.ndarray, mask: np.uin
             forest.link(a["id"][near], b["id"][near])
 
 
-def near_edges(nodes: DataFrame, *, radius: int = 3, shard_nodes: int = 4096, max_shards: int = 4096, sample: int = 1 << 16, least: float = 0.0) -> DataFrame:
+def near_edges(nodes: DataFrame, *, radius: int = 3, shard_nodes: int = 4096, max_shards: int = 1 << 16, sample: int = 1 << 20, least: float = 0.0) -> DataFrame:
     """(u, v): in every shard a spanning forest of the pairs within `radius` bits.
 
     nodes: distinct `fp`; or `fp`, `id` and `sketch`, to link ids whose sketches are alike by `least` as well. At most
@@ -379,13 +371,15 @@ def near_duplicates(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "tex
     low = own.groupBy("root").agg(F.min("least").alias("low"))
     group = own.join(low, "root").select("fp", "low")
     all_groups = nodes.join(group, "fp", "left").select("fp", F.when(F.col("low").isNull(), F.col("least")).otherwise(F.col("low")).alias("component_id"))
+    # written, so that the join reads two plain shuffles and AQE may split the rows of a fingerprint that many share
+    all_groups = staged(all_groups, "groups")
     hexed = F.lower(F.lpad(F.hex("fp"), 16, "0"))
     return fps.join(all_groups, "fp").select("doc_id", hexed.alias("fingerprint"), "component_id")
 
 
 def hot_shingles(docs: DataFrame, *, shingle: int, sample: int, most: int = 1 << 16) -> tuple[np.ndarray, np.ndarray]:
-    """The most frequent shingles of a sample of (doc_id, text), sorted, and their ranks. They only order the prefixes:
-    the pairs that are found don't depend on them."""
+    """The `most` most frequent shingles of a sample of (doc_id, text, mark), sorted, and their ranks. They only order the
+    prefixes: the pairs that are found don't depend on them. The sample grows with the table beyond `sample` rows."""
     schema = pa.schema([("token", pa.int64()), ("n", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -395,7 +389,7 @@ def hot_shingles(docs: DataFrame, *, shingle: int, sample: int, most: int = 1 <<
             yield record_batch(schema, [token.view(np.int64), n])
 
     rows = max(1, docs.count())
-    drawn = docs.filter(F.pmod(F.xxhash64(F.lit(8), "doc_id"), F.lit(rows)) < sample).select("text")
+    drawn = docs.filter(F.pmod(F.xxhash64(F.lit(8), "doc_id", "mark"), F.lit(rows)) < max(sample, rows >> 8)).select("text")
     counted = drawn.mapInArrow(run, "token long, n long").groupBy("token").agg(F.sum("n").alias("n")).filter("n > 2")
     found = counted.orderBy(F.desc("n"), "token").limit(most).collect()  # at most `most` longs
     token = np.array([r["token"] for r in found], dtype=np.int64).view(np.uint64)
@@ -404,127 +398,133 @@ def hot_shingles(docs: DataFrame, *, shingle: int, sample: int, most: int = 1 <<
 
 
 def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, *, similarity: float, shingle: int) -> DataFrame:
-    """The pairs (u, v) of node ids whose shingle sets have at least this Jaccard similarity; docs: doc_id, text.
+    """The pairs (u, v) of nodes whose shingle sets have at least this Jaccard similarity; docs: doc_id, text, mark.
 
-    Texts move, not sets, which don't compress; the documents stay in place while Spark broadcasts the ids in question.
+    Texts move, not sets, which don't compress: one text of each node in question. The documents themselves stay in
+    place unless the nodes in question are too many to broadcast.
     """
     edges = pa.schema([("u", pa.int64()), ("v", pa.int64())])
 
     def decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache, recent = WordHash(), {}
 
-        def found(mark: bytes, text: str | None) -> np.ndarray | None:
-            """The text's set; none if it is another text of a repeated id."""
-            if (known := recent.get(mark)) is not None:
-                return known
-            own = shingle_set(text, cache, shingle)
-            if digest(own) != mark:
-                return None
-            if len(recent) >= 256:
-                recent.clear()
-            recent[mark] = own
-            return own
-
-        for us, vs, *given in slices(batches):
-            kept = []
-            for u, v, mark_a, a, mark_b, b in zip(us, vs, *given):
-                a, b = found(mark_a, a), found(mark_b, b)
-                if a is not None and b is not None and alike(a, b, similarity):
-                    kept.append((u, v))
+        def found(node: int, text: str | None) -> np.ndarray:
+            if (known := recent.get(node)) is None:
+                if len(recent) >= 256:
+                    recent.clear()
+                known = recent[node] = shingle_set(text, cache, shingle)
+            return known
+
+        for us, vs, *texts in slices(batches):
+            kept = [(u, v) for u, v, a, b in zip(us, vs, *texts) if alike(found(u, a), found(v, b), similarity)]
             yield record_batch(edges, [[k[0] for k in kept], [k[1] for k in kept]])
 
-    involved = pairs.select(F.col("u").alias("id")).union(pairs.select("v")).distinct()
-    marked = staged(nodes.select("id", "digest").join(involved, "id", "left_semi"), "marked")
-    texts = docs.join(marked, F.col("doc_id") == F.col("id")).select("id", "digest", "text")
-    a = texts.select(F.col("id").alias("u"), F.col("digest").alias("mark_a"), F.col("text").alias("a"))
-    b = texts.select(F.col("id").alias("v"), F.col("digest").alias("mark_b"), F.col("text").alias("b"))
-    met = pairs.join(a, "u").join(b, "v").select("u", "v", "mark_a", "a", "mark_b", "b")
+    involved = pairs.select(F.col("u").alias("nid")).union(pairs.select("v")).distinct()
+    asked = staged(nodes.select("nid", F.col("doc_id").alias("_id"), F.col("mark").alias("_mark")).join(involved, "nid", "left_semi"), "asked")
+    rows = docs.join(bounded(asked), (F.col("mark") == F.col("_mark")) & F.col("doc_id").eqNullSafe(F.col("_id")))
+    texts = rows.select("nid", "text").dropDuplicates(["nid"])
+    a = texts.select(F.col("nid").alias("u"), F.col("text").alias("a"))
+    b = texts.select(F.col("nid").alias("v"), F.col("text").alias("b"))
+    met = pairs.join(a, "u").join(b, "v").select("u", "v", "a", "b")
     return met.mapInArrow(decide, "u long, v long").distinct()
 
 
-def unlinked_pairs(nodes: DataFrame, *, similarity: float, shard_tokens: int = 1 << 20) -> DataFrame:
-    """(u, v): every pair of nodes (id, root, n, prefix) with different roots that could be alike by `similarity`."""
-    tokens = nodes.agg(F.sum(F.length("prefix"))).first()[0] or 0
-    shards = tokens // 8 // shard_tokens + 1
-
-    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for ids, roots, ns, prefixes in slices(batches, 4096):
-            size = np.array([len(p) // 8 for p in prefixes])
-            posted = np.empty(size.sum(), dtype=POSTING)
-            posted["token"] = np.frombuffer(b"".join(prefixes), "<u8")
-            posted["id"], posted["root"], posted["n"] = np.repeat(np.array(ids, np.int64), size), np.repeat(np.array(roots, np.int64), size), np.repeat(np.array(ns), size)
-            posted["place"] = np.arange(len(posted)) - np.repeat(np.cumsum(size) - size, size)
-            shard = ((posted["token"] & np.uint64(0xFFFFFFFF)) % np.uint64(shards)).astype(np.int64)
-            order = np.argsort(shard, kind="stable")
-            used, first = np.unique(shard[order], return_index=True)
-            parts = np.split(posted[order], first[1:]) if len(used) else []
-            yield pa.RecordBatch.from_arrays([pa.array(used, pa.int32()), pa.array([b"".join(x[name].tobytes() for name in POSTING.names) for x in parts], pa.binary())], names=["shard", "posted"])
-
-    def meet(table: pa.Table) -> pa.Table:
-        blocks = table["posted"].to_pylist()
-        ends = np.cumsum([0] + [len(b) // POSTING.itemsize for b in blocks])
-        posted = np.empty(ends[-1], dtype=POSTING)
-        for block, start, end in zip(blocks, ends, ends[1:]):
-            at = 0
-            for name in POSTING.names:  # by column, which compresses better
-                posted[name][start:end] = np.frombuffer(block, POSTING[name], end - start, at)
-                at += (end - start) * POSTING[name].itemsize
-        found = prefix_pairs(posted, similarity)
-        return pa.table({"u": pa.array(found[:, 0]), "v": pa.array(found[:, 1])})
-
-    dealt = nodes.select("id", "root", "n", "prefix").mapInArrow(deal, "shard int, posted binary")
-    return dealt.groupBy("shard").applyInArrow(meet, "u long, v long").distinct()
-
-
-def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8, shingle: int = 5, radius: int = 9, slack: float = 0.02, shard_nodes: int = 4096, sample: int = 1 << 14) -> DataFrame:
-    """doc_id, component_id of every row with an id: texts whose word shingles have at least this Jaccard similarity.
+def unlinked_pairs(nodes: DataFrame, *, similarity: float) -> DataFrame:
+    """(u, v): every pair of nodes (nid, root, n, prefix) with different roots that could be alike by `similarity`.
 
-    Texts of one shingle set are one node. Fingerprints of word pairs within `radius` bits and sketches within `slack`
-    of the similarity propose most links. Every other pair that could be alike shares a shingle of its prefixes and
-    is proposed by it, unless both already belong to one group. The exact similarity decides on all of them, so the
-    groups depend neither on radius and slack nor on the `sample` of documents that orders the prefixes.
+    Tokens of one root alone are dropped first, by an aggregate; then roots meet on tokens, and only nodes of roots
+    that met. What a pair shares within the prefixes, and where it begins to, bounds its overlap.
     """
-    schema = pa.schema([("fp", pa.int64()), ("digest", pa.binary()), ("n", pa.int32()), ("sketch", pa.binary()), ("prefix", pa.binary())])
-    named = docs.filter(F.col(doc_id).isNotNull()).select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    shared = docs.sparkSession.sparkContext.broadcast(hot_shingles(named, shingle=shingle, sample=sample))
-
-    def one(x: str | None, cache: WordHash) -> tuple:
-        found = shingle_set(x, cache, shingle)
-        return fingerprint(x, 2), digest(found), len(found), sketch(found), prefix(found, *shared.value, similarity).astype("<u8").tobytes()
+    posted = nodes.select("nid", "root", "n", F.size("prefix").alias("p"), F.posexplode("prefix").alias("place", "token"))
+    spans = posted.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high"))
+    mixed = staged(spans.filter("low <> high").select("token"), "mixed")
+    kept = staged(posted.join(bounded(mixed), "token", "left_semi"), "postings")
+    seen = kept.select("token", "root").distinct()
+    met = seen.withColumnRenamed("root", "ra").join(seen.withColumnRenamed("root", "rb"), "token").filter("ra < rb")
+    a = kept.select("token", F.col("root").alias("ra"), F.col("nid").alias("u"), F.col("n").alias("na"), F.col("p").alias("pa"), F.col("place").alias("ia"))
+    b = kept.select("token", F.col("root").alias("rb"), F.col("nid").alias("v"), F.col("n").alias("nb"), F.col("p").alias("pb"), F.col("place").alias("ib"))
+    sizes = F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb") - 1e-9
+    both = met.join(a, ["token", "ra"]).join(b, ["token", "rb"]).filter(sizes)
+    shared = both.groupBy("u", "v", "na", "nb", "pa", "pb").agg(F.count(F.lit(1)).alias("c"), F.min("ia").alias("ia"), F.min("ib").alias("ib"))
+    needed = F.lit(similarity / (1 + similarity)) * (F.col("na") + F.col("nb")) - 1e-6
+    beyond = F.greatest(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
+    after = F.least(F.col("na") - F.col("ia"), F.col("nb") - F.col("ib"))
+    return shared.filter((F.col("c") + beyond >= needed) & (after >= needed)).select("u", "v")
+
+
+def marks(docs: DataFrame, *, similarity: float, shingle: int, sample: int) -> DataFrame:
+    """doc_id, mark (a hash of the text), and what its shingles give: digest, nid, fp, n, sketch, prefix; docs: doc_id, text, mark."""
+    schema = pa.schema([("digest", pa.binary()), ("nid", pa.int64()), ("fp", pa.int64()), ("n", pa.int32()), ("sketch", pa.binary()), ("prefix", pa.list_(pa.int64()))])
+    shared = docs.sparkSession.sparkContext.broadcast(hot_shingles(docs, shingle=shingle, sample=sample))
+
+    def one(text: str | None, cache: WordHash) -> tuple:
+        h = word_hashes(text, cache)
+        found = np.unique(run_hashes(h, shingle))
+        own = digest(found)
+        return own, int.from_bytes(own[:8], "little", signed=True), majority(run_hashes(h, 2)), len(found), sketch(found), prefix(found, *shared.value, similarity).view(np.int64)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = WordHash()
         for batch in batches:
-            found = [one(x, cache) for (texts,) in slices(iter([batch.select([1])])) for x in texts]
-            fps, *others = zip(*found) if found else [()] * len(schema)
-            own = record_batch(schema, [np.array(fps, dtype=np.uint64).view(np.int64), *others])
-            yield pa.RecordBatch.from_arrays([batch.column(0), *own.columns], names=["doc_id", *schema.names])
-
-    marks = staged(named.mapInArrow(run, "doc_id long, fp long, digest binary, n int, sketch binary, prefix binary"), "marks")
-    least = F.min_by(F.struct("fp", "n", "sketch", "prefix"), "doc_id").alias("of")
-    nodes = staged(marks.groupBy("digest").agg(F.min("doc_id").alias("id"), least).select("digest", "id", "of.*"), "nodes")
-    full, marks = marks, staged(marks.select("doc_id", "digest"), "marks")
+            for start in range(0, batch.num_rows, 1024):
+                part = batch.slice(start, 1024)
+                found = [one(x, cache) for (texts,) in slices(iter([part.select([1])])) for x in texts]
+                digests, nids, fps, *others = zip(*found)
+                own = record_batch(schema, [digests, nids, np.array(fps, dtype=np.uint64).view(np.int64), *others])
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(2), *own.columns], names=["doc_id", "mark", *schema.names])
+
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    return docs.mapInArrow(run, f"doc_id {kind}, mark long, digest binary, nid long, fp long, n int, sketch binary, prefix array<long>")
+
+
+def copy_groups(docs: DataFrame, *, doc_id: str, text: str, similarity: float, shingle: int, radius: int, slack: float, shard_nodes: int, sample: int) -> DataFrame:
+    """doc_id, mark, root (a number of the group) of every row."""
+    named = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("mark"))
+    full = staged(marks(named, similarity=similarity, shingle=shingle, sample=sample), "marks")
+    of = F.min_by(F.struct("nid", "fp", "n", "sketch", "prefix", "doc_id", "mark"), F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("mark"))).alias("of")
+    nodes = staged(full.groupBy("digest").agg(of).select("of.*"), "nodes")
+    rows = staged(full.select("doc_id", "mark", "nid"), "rows")
     unstaged(full)
     distinct = nodes.groupBy("fp").agg(F.count(F.lit(1)).alias("n"))
     proposed = staged(near_edges(distinct.select("fp"), radius=radius, shard_nodes=shard_nodes), "proposed")
     involved = proposed.select(F.col("u").alias("fp")).union(proposed.select("v")).union(distinct.filter("n > 1").select("fp")).distinct()
-    met = staged(nodes.select("fp", "id", "sketch").join(involved, "fp", "left_semi"), "involved")
+    met = staged(nodes.select("fp", F.col("nid").alias("id"), "sketch").join(bounded(staged(involved, "near")), "fp", "left_semi"), "involved")
     sketched = staged(near_edges(met, radius=radius, shard_nodes=max(256, shard_nodes // 4), least=similarity - slack).distinct(), "sketched")
     early = staged(verified(sketched, named, nodes, similarity=similarity, shingle=shingle), "early")
-    roots = components(early).select(F.col("fp").alias("id"), "root")
-    grouped = nodes.select("id", "n", "prefix").join(roots, "id", "left").withColumn("root", F.coalesce("root", "id"))
+    roots = staged(components(early).select(F.col("fp").alias("nid"), "root"), "roots")
+    grouped = nodes.select("nid", "n", "prefix").join(bounded(roots), "nid", "left").withColumn("root", F.coalesce("root", "nid"))
     rest = staged(unlinked_pairs(grouped, similarity=similarity), "rest")
     late = staged(verified(rest, named, nodes, similarity=similarity, shingle=shingle), "late")
-    roots = components(early.union(late)).select(F.col("fp").alias("id"), "root")
-    group = nodes.select("digest", "id").join(roots, "id", "left").select("digest", F.coalesce("root", "id").alias("component_id"))
-    return marks.join(group, "digest").select("doc_id", "component_id")
-
-
-def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8) -> DataFrame:
-    """One row of each group of near copies, that with the smallest id, all columns as they were; rows without an id stay."""
-    groups = near_copies(docs, doc_id=doc_id, text=text, similarity=similarity)
-    kept = staged(groups.filter(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").agg(F.count(F.lit(1)).alias("_rows")), "kept")
-    out = docs.join(kept.select(F.col("doc_id").alias("_kept")), F.col(doc_id) == F.col("_kept"), "left_semi")
-    if not kept.filter("_rows > 1").isEmpty():
-        out = out.dropDuplicates([doc_id])
-    return out.union(docs.filter(F.col(doc_id).isNull()))
+    unstaged(nodes)
+    roots = staged(components(early.union(late)).select(F.col("fp").alias("nid"), "root"), "roots")
+    return rows.join(bounded(roots), "nid", "left").select("doc_id", "mark", F.coalesce("root", "nid").alias("root"))
+
+
+def near_copies(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8, shingle: int = 5, radius: int = 9, slack: float = 0.02, shard_nodes: int = 4096, sample: int = 1 << 14) -> DataFrame:
+    """doc_id, component_id of every row: texts whose word shingles have at least this Jaccard similarity are linked.
+
+    Texts of one shingle set are one node. Fingerprints of word pairs within `radius` bits and sketches within `slack`
+    of the similarity propose most links. Every other pair that could be alike shares a shingle of its prefixes and
+    is proposed by it, unless both already belong to one group. The exact similarity decides on all of them, so the
+    groups depend neither on radius and slack nor on the `sample` of documents that orders the prefixes.
+    """
+    groups = staged(copy_groups(docs, doc_id=doc_id, text=text, similarity=similarity, shingle=shingle, radius=radius, slack=slack, shard_nodes=shard_nodes, sample=sample), "groups")
+    low = staged(groups.groupBy("root").agg(F.min("doc_id").alias("component_id")), "lowest")
+    return groups.join(low, "root").select("doc_id", "component_id")
+
+
+def keep_one(docs: DataFrame, *, doc_id: str = "doc_id", text: str = "text", similarity: float = 0.8, shingle: int = 5, radius: int = 9, slack: float = 0.02, shard_nodes: int = 4096, sample: int = 1 << 14) -> DataFrame:
+    """One row of each group of near copies, all columns as they were: that with the smallest id (null ids last), then
+    the smallest hash of its text; of rows that are equal in both, that with the smallest hash of all columns."""
+    groups = staged(copy_groups(docs, doc_id=doc_id, text=text, similarity=similarity, shingle=shingle, radius=radius, slack=slack, shard_nodes=shard_nodes, sample=sample), "groups")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "mark")).alias("k")
+    names = docs.columns
+    key, mark, place = (free_name(x, names) for x in ("kept", "mark", "place"))
+    kept = staged(groups.groupBy("root").agg(first).select(F.col("k.doc_id").alias(key), F.col("k.mark").alias(mark)), "kept")
+    same = lambda row, its_mark: row.eqNullSafe(F.col(key)) & (its_mark == F.col(mark))
+    out = docs.join(kept, same(F.col(doc_id), F.xxhash64(text)), "left_semi")
+    repeated = groups.groupBy("doc_id", F.col("mark").alias("its_mark")).agg(F.count(F.lit(1)).alias("rows")).filter("rows > 1")
+    if repeated.join(kept, same(F.col("doc_id"), F.col("its_mark")), "left_semi").isEmpty():
+        return out
+    order = Window.partitionBy(doc_id, F.xxhash64(text)).orderBy(F.xxhash64(*(c for c, kind in docs.dtypes if "map<" not in kind)))
+    return out.withColumn(place, F.row_number().over(order)).filter(F.col(place) == 1).select(*names)

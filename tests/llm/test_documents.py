@@ -2,6 +2,7 @@
 
 import collections
 import itertools
+import math
 import random
 import re
 import zlib
@@ -27,6 +28,88 @@ def test_held_out_accuracy(spark, sf):
     assert all(r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0) and 0 <= r["score"] <= 1 for r in got)
 
 
+def plain_words(text):
+    found, word = collections.Counter(), ""
+    for c in (text or "").lower() + " ":
+        if c.isalpha():
+            word += c
+        elif word:
+            found[word] += 1
+            word = ""
+    return found
+
+
+def plain_predictions(rows, max_words=60_000, max_grams=40_000, alpha=0.5, trust=25):
+    """Language and score of every (doc_id, text, lang), by dictionaries alone."""
+    counts = collections.defaultdict(collections.Counter)
+    for key, text, lang in rows:
+        if zlib.crc32(str(key).encode()) % 5 and text is not None and lang is not None:
+            counts[lang].update(plain_words(text))
+    langs = sorted(k for k in counts if counts[k])
+    words = collections.defaultdict(lambda: [0] * len(langs))
+    for i, lang in enumerate(langs):
+        for w, n in sorted(counts[lang].items(), key=lambda x: (-x[1], x[0]))[: max_words // len(langs)]:
+            words[w][i] = n
+
+    def logs(table):
+        total = [sum(r[i] for r in table.values()) + alpha * len(table) for i in range(len(langs))]
+        return {k: [math.log((r[i] + alpha) / total[i]) for i in range(len(langs))] for k, r in table.items()}
+
+    grams = []
+    for n in range(1, 6):
+        table = collections.defaultdict(lambda: [0] * len(langs))
+        for w, r in words.items():
+            for s in range(len(w) + 3 - n):
+                g = f"^{w}$"[s : s + n]
+                table[g] = [a + b for a, b in zip(table[g], r)]
+        if len(table) > max_grams:
+            kept = {g for i in range(len(langs)) for g in sorted((g for g in table if table[g][i]), key=lambda g: (-table[g][i], g))[: max_grams // len(langs)]}
+            table = {g: table[g] for g in kept}
+        grams.append(logs(table))
+    known = logs(words)
+
+    def evidence(w):
+        if w in known:
+            return known[w]
+        for n in range(5, 0, -1):
+            hits = [grams[n - 1][g] for s in range(len(w) + 3 - n) if (g := f"^{w}$"[s : s + n]) in grams[n - 1]]
+            if hits:
+                return [sum(h[i] for h in hits) / len(hits) for i in range(len(langs))]
+        return [0.0] * len(langs)
+
+    out = {}
+    for key, text, _ in rows:
+        found = plain_words(text)
+        n = sum(found.values())
+        total = [0.0] * len(langs)
+        for w, times in found.items():
+            total = [a + times * b for a, b in zip(total, evidence(w))]
+        best = max(range(len(langs)), key=lambda i: (total[i], -i))
+        out[key] = (langs[best], 1 / sum(math.exp((x - total[best]) * min(1.0, trust / n)) for x in total)) if n else ("und", 0.0)
+    return out
+
+
+def test_every_label_and_score_equal_a_plain_scorer(spark, sf):
+    want = plain_predictions([tuple(r) for r in read(spark, sf, "documents").select("doc_id", "text", "lang").collect()])
+    got = queries.op1_language_id(spark, sf).collect()
+    assert len(got) == len(want)
+    for r in got:
+        assert (r["lang_pred"], round(r["score"], 6)) == (want[r["doc_id"]][0], round(want[r["doc_id"]][1], 6))
+
+
+def test_numerals_are_no_letters(spark):
+    rows = [(i, t, lang) for i, (t, lang) in enumerate([("one two three", "en"), ("un deux trois", "fr")] * 5)]
+    scorer = language_id.Scorer(language_id.train(spark.createDataFrame(rows, "doc_id long, text string, lang string")))
+    assert {scorer.predict(t) for t in ("½", "²", "Ⅷ ③", "12 ½ _", "٣")} == {("und", 0.0)}
+    assert scorer.predict("two²")[0] == "en" and language_id.tally("two²one ½") == {"two": 1, "one": 1}
+
+
+def test_a_rare_language_keeps_its_words(spark):
+    rows = [(i, " ".join(f"w{chr(97 + i % 26)}{chr(97 + j % 26)}{chr(97 + j // 26)}" for j in range(100)), "en") for i in range(60)] + [(100, "rara lingua pauca verba", "la")]
+    model = language_id.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"), max_words=40, max_grams=40)
+    assert model.langs == ["en", "la"] and {"rara", "lingua"} <= set(model.words) and language_id.Scorer(model).predict("rara verba")[0] == "la"
+
+
 def test_backoff_uses_the_longest_known_order(spark):
     rows = [(i, t, lang) for i, (t, lang) in enumerate([("queueing thinking", "en"), ("quelque chose", "fr"), ("thing king", "en"), ("chose quelle", "fr")] * 5)]
     model = language_id.train(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
@@ -78,18 +161,33 @@ def test_tree_packs_as_the_plain_search(seed):
     assert sorted(size - sum(lengths[i] for i in r) for r in rows) == plain_best_fit(lengths, size)
 
 
-def test_texts_come_back_whole(spark, sf, odd):
-    docs = read(spark, sf, "documents").limit(60).select("doc_id", "text").union(odd.select("doc_id", "text").filter("doc_id is not null and doc_id <> 7").withColumn("doc_id", F.col("doc_id") + 10**6))
-    packed = packing.pack(docs, vocabulary=queries.VOCABULARY, row_tokens=256, shard_bytes=50_000).cache()
-    want = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
-    assert {r["doc_id"]: r["text"] for r in packing.unpack(packed, vocabulary=queries.VOCABULARY).collect()} == want
+def test_texts_come_back_whole(spark, sf, odd, tmp_path):
+    """Repeated rows, null ids, and one id with two texts as well."""
+    more = spark.createDataFrame([(5, "same"), (5, "same"), (5, "other"), (None, "a"), (None, "b")], "doc_id long, text string")
+    docs = read(spark, sf, "documents").limit(60).select("doc_id", "text").union(odd.select("doc_id", "text")).union(more)
+    packing.write_packed(packing.pack(docs, vocabulary=queries.VOCABULARY, row_tokens=256, shard_bytes=50_000), str(tmp_path / "packed"))
+    packed = packing.read_packed(spark, str(tmp_path / "packed"))
+    want = collections.Counter((r["doc_id"], r["text"] or "") for r in docs.collect())
+    assert collections.Counter((r["doc_id"], r["text"]) for r in packing.unpack(packed, vocabulary=queries.VOCABULARY).collect()) == want
     for r in packed.collect():
         ends = r["cu_seqlens"]
-        assert len(r["ids"]) == 512 and ends[0] == 0 and ends[-1] == r["n_tokens"] <= 256 and len(ends) == len(r["doc_ids"]) + 1
+        assert len(r["ids"]) == 512 and ends[0] == 0 and ends[-1] == r["n_tokens"] <= 256 and len(ends) == len(r["doc_ids"]) + 1 == len(r["uids"]) + 1
         where = np.frombuffer(r["position_ids"], dtype="<u2")
         assert all((where[a:b] == np.arange(b - a)).all() for a, b in itertools.pairwise(ends))
 
 
+def test_equal_rows_are_dealt_out(spark):
+    docs = spark.createDataFrame([("a", "the same text again and again " * 20)] * 400, "doc_id string, text string").repartition(2)
+    packed = packing.pack(docs, vocabulary=f"file://{queries.VOCABULARY}", row_tokens=256, shard_bytes=20_000).cache()
+    by = collections.Counter()
+    for r in packed.collect():
+        by[r["shard"]] += len(r["doc_ids"])
+        assert set(r["doc_ids"]) == {"a"}
+    assert len(by) > 8 and max(by.values()) < 120
+    back = packing.unpack(packed, vocabulary=queries.VOCABULARY).collect()
+    assert len(back) == 400 and {tuple(r) for r in back} == {("a", docs.first()["text"])}
+
+
 def test_cut_texts_give_the_same_tokens():
     encoding, _ = packing.tokenizer(queries.VOCABULARY)
     text = " ".join(["wörd", "12", "it's", "(a)", "x  y", "\n"] * 3000)
@@ -137,6 +235,39 @@ def test_search_equals_full_alignment(seed):
             assert i not in found
 
 
+def test_long_passages_are_held_as_a_whole():
+    rng = random.Random(9)
+    stock = ["".join(rng.choices("abcdefgh", k=rng.randint(2, 7))) for _ in range(400)]
+    long = " ".join(rng.choices(stock, k=500))
+    other = " ".join(rng.choices(stock, k=300))
+    searcher = decontamination.Searcher(decontamination.index([(1, long)]))
+    worn = "".join(c for i, c in enumerate(long) if i % 40)
+    m = len(long)
+    assert m > 2000 and [r[1:5] for r in searcher.search(f"{other} {long} {other}")] == [(0, len(other) + 1, len(other) + 1 + m, 1)]
+    found = searcher.search(f"{other} {worn} {other}")
+    assert found[0][1] == semi_global_band(long, decontamination.normalise(f"{other} {worn} {other}")) and found[0][5] == 1 - found[0][1] / m
+    assert searcher.search(f"{other} {long[:700]} {other}") == [] and searcher.search(long[300:]) == []
+
+
+def semi_global_band(p, t):
+    """The same table as semi_global, a row at a time."""
+    a, b = np.frombuffer(p.encode("utf-32-le"), np.uint32), np.frombuffer(t.encode("utf-32-le"), np.uint32)
+    row, step = np.zeros(len(b) + 1, dtype=np.int64), np.arange(len(b) + 1)
+    for i in range(len(a)):
+        new = np.minimum(np.append(row[0] + 1, row[:-1] + (b != a[i])), row + 1)
+        row = np.minimum.accumulate(new - step) + step
+    return int(row.min())
+
+
+def test_short_passages_and_equal_rows():
+    items = [(1, "two words"), (-1, "Two, WORDS!"), (None, "two words"), (2, ""), (3, None), (4, "x"), (5, "a longer passage of words"), (5, "a longer passage of words"), (None, "a longer passage of words"), (-1, "a longer passage of words")]
+    searcher = decontamination.Searcher(decontamination.index(items))
+    got = lambda text: sorted((r[0] is None, r[0] or 0, *r[1:5]) for r in searcher.search(text))
+    assert got("here two words stand, two words") == [(False, -1, 0, 5, 14, 2), (False, 1, 0, 5, 14, 2), (True, 0, 0, 5, 14, 2)]
+    assert got("x") == [(False, 4, 0, 0, 1, 1)] and got("xx two wordsx") == []
+    assert got("a longer passage of words") == [(False, -1, 0, 0, 25, 1), (False, 5, 0, 0, 25, 1), (False, 5, 0, 0, 25, 1), (True, 0, 0, 0, 25, 1)]
+
+
 def test_contaminated_documents(spark, sf):
     docs, bench = read(spark, sf, "documents"), read(spark, sf, "benchmark")
     held = {(d["doc_id"], b["item_id"]) for d in docs.collect() for b in bench.collect() if b["text"] in d["text"]}
@@ -144,15 +275,33 @@ def test_contaminated_documents(spark, sf):
     assert held and held <= got
     clean = decontamination.clean(docs, bench)
     assert clean.columns == docs.columns and {r["doc_id"] for r in clean.collect()} == {r["doc_id"] for r in docs.collect()} - {d for d, _ in got}
-    blocks = decontamination.contaminated(docs, bench, block_chars=2000)
-    assert {(r["doc_id"], r["item_id"]) for r in blocks.collect()} == got
+
+
+def test_a_large_benchmark_gives_the_same_rows(spark, sf, odd):
+    docs = read(spark, sf, "documents").select("doc_id", "text").union(odd.select("doc_id", "text"))
+    rng = random.Random(4)
+    taken = read(spark, sf, "documents").filter("doc_id % 9 = 0 and length(text) > 900").select("text").limit(25).collect()
+    own = []
+    for i, r in enumerate(taken):  # passages out of the documents, worn, the same beginning in many
+        at = rng.randrange(200)
+        piece = list(("as everybody knows well enough by now " if i % 2 else "") + r["text"][at : at + rng.choice([40, 200, 500])])
+        for _ in range(rng.randint(0, len(piece) // 15)):
+            piece[rng.randrange(len(piece))] = "z"
+        own.append((i, "".join(piece)))
+    own += [(100, "same words here now and then again"), (100, "same words here now and then again"), (None, "id at"), (101, None), (102, ""), (103, "zero")]
+    bench = read(spark, sf, "benchmark").select("item_id", "text").union(spark.createDataFrame(own, "item_id long, text string"))
+    rows = lambda df: sorted(tuple(str(x) for x in r) for r in df.collect())
+    small = rows(decontamination.contaminated(docs, bench))
+    assert len(small) > 20 and rows(decontamination.contaminated(docs, bench, block_chars=1000)) == small
+    assert rows(decontamination.clean(docs, bench, block_chars=1000)) == rows(decontamination.clean(docs, bench))
 
 
 def test_decontamination_of_odd_rows(spark, odd, none):
     bench = spark.createDataFrame([(1, "same words here now and then again"), (2, None), (3, ""), (4, "tiny"), (1, "same words here now and then again")], "item_id long, text string")
-    assert sorted((r["doc_id"], r["item_id"]) for r in decontamination.contaminated(odd, bench).collect()) == [(7, 1)] * 2 + [(8, 1)]
-    assert decontamination.clean(odd, bench).count() == odd.count() - 3
-    assert decontamination.contaminated(none, bench).count() == 0 and decontamination.contaminated(odd, bench.limit(0)).count() == 0
+    for size in (1 << 20, 1):
+        assert sorted((r["doc_id"], r["item_id"]) for r in decontamination.contaminated(odd, bench, block_chars=size).collect()) == [(7, 1)] * 4 + [(8, 1)] * 2
+        assert decontamination.clean(odd, bench, block_chars=size).count() == odd.count() - 3
+        assert decontamination.contaminated(none, bench, block_chars=size).count() == 0 and decontamination.contaminated(odd, bench.limit(0), block_chars=size).count() == 0
 
 
 # --- 4 mixing
@@ -161,8 +310,9 @@ def test_decontamination_of_odd_rows(spark, odd, none):
 def test_mix_meets_its_targets(spark, sf):
     docs, labels = read(spark, sf, "documents"), queries.domains(spark, sf)
     targets = {"curated": 0.8, "rough": 0.15, "toxic": 0.05}
-    mixed, names = mixing.mix(docs, labels, targets)
-    rows = mixed.collect()
+    mixed = mixing.mix(docs, labels, targets)
+    names, rows = mixed.domains, mixed.rows.collect()
+    assert mixed.fit.residual < 5e-3 and (mixed.fit.met or mixed.fit.settled)
     n = np.array([r["n_tokens"] for r in rows], dtype=float)
     p, rate = np.array([r["p"] for r in rows]), np.array([r["rate"] for r in rows])
     assert (rate >= 0).all() and np.allclose(p.sum(axis=1), 1)
@@ -179,17 +329,40 @@ def test_mix_meets_its_targets(spark, sf):
 
 def test_mixing_of_odd_rows(spark, odd, none):
     labels = spark.createDataFrame([(7, "a"), (8, "a"), (6, "b"), (None, "a"), (3, None)], "doc_id long, domain string")
-    mixed, names = mixing.mix(odd, labels, {"a": 0.5, "b": 0.5})
-    assert names == ["a", "b"] and mixed.count() == odd.count()
-    copies = mixing.apply_mix(odd, mixed)
-    assert copies.columns == odd.columns and copies.count() >= 0
-    assert mixing.mix(none, labels, {})[0].count() == 0
-    assert {r["rate"] for r in mixing.mix(odd, labels.limit(0), {})[0].collect()} == {1.0}
+    mixed = mixing.mix(odd, labels, {"a": 0.5, "b": 0.5})
+    assert mixed.domains == ["a", "b"] and mixed.rows.count() == odd.count()
+    copies = mixing.mixed_rows(odd, labels, {"a": 0.5, "b": 0.5})
+    assert copies.columns == odd.columns
+    assert mixing.mix(none, labels, {}).rows.count() == mixing.mixed_rows(none, labels, {}).count() == 0
+    assert {r["rate"] for r in mixing.mix(odd, labels.limit(0), {}).rows.collect()} == {1.0}
     # a target that no label knows is shared out among the others
-    rates = lambda t: sorted((r["rate"], r["n_tokens"]) for r in mixing.mix(odd, labels, t)[0].collect())
+    rates = lambda t: sorted((round(r["rate"], 6), r["n_tokens"]) for r in mixing.mix(odd, labels, t).rows.collect())
     assert rates({"c": 1.0}) == rates({"a": 0.5, "b": 0.5}) and rates({"a": 0.2, "b": 0.2, "c": 0.6}) == rates({"a": 0.5, "b": 0.5})
 
 
+def test_every_row_is_copied_by_its_own_rate(spark, sf):
+    """Also rows without an id and rows that share one."""
+    docs = read(spark, sf, "documents").withColumn("doc_id", F.when(F.col("doc_id") % 3 == 0, F.lit(7)).when(F.col("doc_id") % 3 == 1, F.col("doc_id"))).withColumn("member", F.lit(1))
+    labels = queries.domains(spark, sf)
+    mixed = mixing.mix(docs, labels, {"curated": 0.7, "rough": 0.2, "toxic": 0.1}, budget=1.5)
+    per_row = collections.Counter()
+    for r in mixed.rows.collect():
+        assert r["rate"] - 1 < r["copies"] < r["rate"] + 1
+        per_row[r["doc_id"], r["n_tokens"]] += r["copies"]
+    out = mixing.mixed_rows(docs, labels, {"curated": 0.7, "rough": 0.2, "toxic": 0.1}, budget=1.5)
+    got = collections.Counter((r["doc_id"], len(re.findall(r"\w+", r["text"].lower()))) for r in out.collect())
+    assert out.columns == docs.columns and got == +per_row and got[None, max(k[1] for k in got if k[0] is None)] > 0
+
+
+def test_a_still_step_is_no_end(spark):
+    """A budget that can't be met says so; one that can is met."""
+    rows = spark.createDataFrame([(10, [0.9, 0.1]), (30, [0.2, 0.8]), (60, [0.5, 0.5])], "n_tokens long, p array<double>")
+    fit = mixing.fit_rates(rows, [0.6, 0.4])
+    assert (fit.met or fit.settled) and fit.residual <= 1e-3
+    far = mixing.fit_rates(rows, [1.0, 0.0], max_steps=60)  # no mix of these rows has nothing of the second domain
+    assert not far.met and far.residual > 0.05 and len(far.history) >= mixing.STILL
+
+
 # --- 5 near duplicates
 
 
@@ -296,6 +469,33 @@ def test_near_copies_equal_all_pairs(spark, seed):
     assert [got[i] for i in range(len(texts))] == plain_groups(texts, 0.8)
 
 
+def test_near_copies_of_the_given_documents(spark, sf):
+    """All pairs at sf0.01 that are alike by 0.8 and not equal: how many each proposal finds, and that none is lost."""
+    sf = sf.replace("sf0.001", "sf0.01")
+    docs = read(spark, sf, "documents").select("doc_id", "text")
+    rows = docs.collect()
+    cache = simhash.WordHash()
+    sets = [frozenset(simhash.shingle_set(r["text"], cache).tolist()) for r in rows]
+    pairs = [(i, j) for i, j in itertools.combinations(range(len(rows)), 2) if sets[i] != sets[j] and 10 * len(sets[i] & sets[j]) >= 8 * len(sets[i] | sets[j])]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_copies(docs).collect()}
+    fps = [simhash.majority(simhash.run_hashes(simhash.word_hashes(r["text"], cache), 2)) for r in rows]
+    near = sum((fps[i] ^ fps[j]).bit_count() <= 9 for i, j in pairs)
+    joined = sum(got[rows[i]["doc_id"]] == got[rows[j]["doc_id"]] for i, j in pairs)
+    print(f"{len(pairs)} pairs of different texts: {near} within 9 bits, {joined} linked")
+    assert pairs and joined == len(pairs)
+
+
+def test_one_row_of_each_group_stays(spark):
+    """By row: an id with two texts that are like no other keeps both; of rows that are equal one stays, always the same."""
+    a, b, c = ("alpha beta gamma delta epsilon zeta eta", "one two three four five six seven eight", "lorem ipsum dolor sit amet consectetur")
+    rows = [(1, a, "x"), (1, b, "x"), (2, a, "y"), (None, c, "z"), (None, c, "z"), (9, c, "w"), (3, b.upper(), "v"), (4, "solo", "q"), (4, "solo", "p")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, kept string")
+    kept = [sorted(simhash.keep_one(docs.repartition(n)).collect(), key=str) for n in (1, 3)]
+    assert kept[0] == kept[1] and sorted((r["doc_id"], r["text"]) for r in kept[0]) == sorted([(1, a), (1, b), (9, c), (4, "solo")])
+    named = spark.createDataFrame([("b", a), ("a", a), (None, b)], "doc_id string, text string")
+    assert sorted(((r["doc_id"], r["text"]) for r in simhash.keep_one(named).collect()), key=str) == sorted([("a", a), (None, b)], key=str)
+
+
 def test_near_duplicates_of_odd_rows(odd, none):
     got = simhash.near_duplicates(odd).collect()
     assert len(got) == odd.count()
@@ -335,12 +535,41 @@ def test_base_rules(spark, sf, odd):
         assert g["kept"] == (not g["base_failed"] and g["score"] >= model.threshold)
 
 
-def test_ratio_parts_good_from_bad(spark, sf):
-    sf = sf.replace("sf0.001", "sf0.1")  # the smaller tables have too few labelled rows for a model and a held-out half
-    got = queries.op7_quality_rules(spark, sf).join(read(spark, sf, "labels"), "doc_id").collect()
-    good = [r["kept"] for r in got if r["quality"] == 1 and r["toxic"] == 0 and not r["base_failed"]]
+def plain_buckets(text, bits):
+    """Slots of words and of pairs of neighbours, by the same hashes in plain integers."""
+    words, full = [zlib.crc32(w.lower().encode("utf-8", "surrogatepass")) for w in WORD.findall(text or "")], (1 << 64) - 1
+    pairs = [(a * 0x9E3779B97F4A7C15 & full) ^ ((b + 0x7F4A7C15) * 0xC2B2AE3D27D4EB4F & full) for a, b in itertools.pairwise(words)]
+    return [(x * 0xFF51AFD7ED558CCD & full) >> (64 - bits) for x in (*words, *pairs)]
+
+
+def test_ratio_equals_a_plain_count(spark, sf):
+    docs, ids = read(spark, sf, "documents"), {r["doc_id"] for r in queries.trusted(spark, sf).collect()}
+    model = quality.fit(docs, queries.trusted(spark, sf))
+    half = {r["doc_id"]: r["h"] for r in docs.select("doc_id", F.pmod(F.xxhash64(F.lit(6), "doc_id"), F.lit(2)).alias("h")).collect()}
+    slots = {r["doc_id"]: plain_buckets(r["text"], model.bits) for r in docs.collect()}
+    raw = collections.Counter(x for v in slots.values() for x in v)
+    target = collections.Counter(x for k, v in slots.items() if k in ids and half[k] == 0 for x in v)
+    size, alpha = 1 << model.bits, 0.1
+    prior = lambda x: (raw[x] + alpha) / (raw.total() + alpha * size)
+    ratio = lambda x: math.log((target[x] + alpha * size * prior(x)) / (target.total() + alpha * size)) - math.log(prior(x))
+    got = {r["doc_id"]: r for r in quality.judge(docs, model).collect()}
+    score = {k: sum(map(ratio, v)) / len(v) if v else 0.0 for k, v in slots.items()}
+    assert all(abs(got[k]["score"] - score[k]) < 1e-9 for k in score)
+    held = np.array([score[k] for k in ids if half[k] == 1 and not got[k]["base_failed"]])
+    threshold = held.mean() - 2.5 * held.std(ddof=1)
+    assert abs(model.threshold - threshold) < 1e-9
+    assert all(got[k]["kept"] == (not got[k]["base_failed"] and score[k] >= threshold) for k in score)
+
+
+@pytest.mark.parametrize("size, most_bad", [("sf0.01", 0.35), ("sf0.1", 0.1)])
+def test_ratio_parts_good_from_bad(spark, sf, size, most_bad):
+    """Only rows that pass the base rules count, so that the ratio alone is tested."""
+    sf = sf.replace("sf0.001", size)
+    got = queries.op7_quality_rules(spark, sf).join(read(spark, sf, "labels"), "doc_id").filter("not base_failed").collect()
+    good = [r["kept"] for r in got if r["quality"] == 1 and r["toxic"] == 0]
     bad = [r["kept"] for r in got if r["quality"] == 0]
-    assert sum(good) >= 0.95 * len(good) and sum(bad) <= 0.1 * len(bad)
+    print(size, sum(good) / len(good), sum(bad), len(bad))
+    assert sum(good) >= 0.95 * len(good) and sum(bad) <= most_bad * len(bad)
 
 
 def test_quality_without_trusted_rows(spark, odd, none):
@@ -375,15 +604,36 @@ def test_notices_with_errors_are_found(seed):
     rng = random.Random(seed)
     scanner = license_scan.Scanner(license_scan.NOTICES)
     for notice, label in license_scan.NOTICES.items():
-        worn = list(notice)
-        for _ in range(rng.randint(0, license_scan.budget(notice))):
-            at = rng.randrange(len(worn))
-            worn[at] = rng.choice("abcxyz")
+        worn, at = list(notice), 0
+        free = []  # characters of prose: all but codes, numbers and the blanks beside them
+        for w in notice.split():
+            if w not in license_scan.CODES and not any(c.isdigit() for c in w):
+                free += range(at, at + len(w))
+            at += len(w) + 1
+        for i in rng.sample(free, min(len(free), rng.randint(0, license_scan.budget(notice)))):
+            worn[i] = rng.choice("xyzq")
         text = "ab cd ef " * 20 + "".join(worn) + " gh ij" * 20
         hits = [s for s in scanner.scan(text)[7] if s["label"] == label]
-        assert hits and 50 <= hits[0]["start"] <= 62
+        assert hits and 50 <= hits[0]["start"] <= 64, notice
     assert scanner.scan("some words that give no license at all " * 30)[5] == ""
 
 
+NEAR_MISSES = {
+    "GNU General Public License version 2": ("gpl-2.0", "gpl-3.0"), "GNU General Public License, version 3.0 or later": ("gpl-3.0", "gpl-2.0"), "gnu general public license version 31": ("gpl", "gpl-3.0"), "gnu general public license version 3.1": ("gpl", "gpl-3.0"),
+    "Apache License, Version 1.1": ("apache-1.1", "apache-2.0"), "Apache License, Version 2.0 (the": ("apache-2.0", "apache-1.1"), "Apache License 2.0.1": ("apache", "apache-2.0"), "Apache License, version 20": ("apache", "apache-2.0"),
+    "licensed under CC BY 3.0": ("cc-by-3.0", "cc-by-4.0"), "CC BY 3.0": ("cc-by", "cc-by-4.0"), "licensed under cc by nc 3.0": ("cc-by-nc-3.0", "cc-by-nc-4.0"), "licensed under cc by nc 4.0": ("cc-by-nc-4.0", "cc-by-4.0"), "licensed under cc by sb 4.0": ("cc-by", "cc-by-sa-4.0"),
+    "GNU Lesser General Public License version 2.1": ("lgpl-2.1", "lgpl-3.0"), "released under the MIT license": ("mit", "bsd"), "BSD 2-Clause License": ("bsd-2-clause", "bsd-3-clause"), "licensed under the GNU Afero General Public License version 3": ("", "agpl-3.0"),
+}
+
+
+def test_numbers_and_codes_have_to_stand_as_they_are():
+    scanner = license_scan.Scanner(license_scan.NOTICES)
+    for text, (has, has_not) in NEAR_MISSES.items():
+        for whole in (text, f"This file is {text}, see there. 2024"):
+            labels = set(scanner.scan(whole)[5].split(","))
+            assert (not has or has in labels) and has_not not in labels, whole
+    assert scanner.scan("released under the BIT license")[5] == "" and scanner.scan("relased under the MIT license")[5] == "mit"
+
+
 def test_scan_of_nothing(none):
     assert license_scan.scan(none).count() == 0

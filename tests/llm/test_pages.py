@@ -6,14 +6,18 @@ import hashlib
 import html
 import random
 import re
+import time
 
+import duckdb
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from lakecatalog.llm import html_extract, queries, url_filter, warc
+from lakecatalog.llm import decontamination, html_extract, mixing, packing, queries, url_filter, warc
 from lakecatalog.llm.common import read, shared_path
 from tests.compare import connect, same
+from tests.llm.test_documents import plain_groups, semi_global
 
 
 @pytest.fixture(scope="module")
@@ -21,6 +25,17 @@ def con(sf):
     return connect(sf)
 
 
+def test_sql_knows_long_hosts_and_paths(spark, tmp_path):
+    """The query over pages of 12 labels and 12 segments against the same SQL."""
+    rows = [(i, f"http://{'.'.join('abcdefghij'[: i % 11])}.h{i % 5}.example/{'/'.join('klmnopqrstuv'[: i % 13])}", "") for i in range(300)]
+    spark.createDataFrame(rows, "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW pages AS SELECT * FROM '{tmp_path}/pages.parquet/*.parquet'")
+    df = queries.op6_url_filter(spark, str(tmp_path))
+    assert df.filter("length(rule_pattern) > 28").count() > 0
+    same(df, con, queries.OP6_SQL)
+
+
 @pytest.mark.parametrize("name", list(queries.oracle_sql()))
 def test_same_rows_as_sql(name, spark, sf, con):
     same(queries.queries()[name](spark, sf), con, queries.oracle_sql()[name])
@@ -45,8 +60,8 @@ def test_lists_in_force_at_the_time(spark):
 
 def test_long_hosts_and_paths_are_listed(spark):
     day = datetime.date(2024, 1, 1)
-    deep = ".".join("abcdefgh") + ".bad.example"  # 10 labels
-    prefix = "ok.example/" + "/".join("0123456789")  # 10 segments
+    deep = ".".join("abcdefghij") + ".bad.example"  # 12 labels
+    prefix = "ok.example/" + "/".join("0123456789xy")  # 12 segments
     lists = spark.createDataFrame([("domain", deep, "spam", "add", day), ("prefix", prefix, "adult", "add", day)], "kind string, pattern string, category string, action string, changed date")
     seen = [(1, f"http://{deep}/", True), (2, f"http://x.{deep}/p", True), (3, f"http://{deep[2:]}/", False), (4, f"http://{prefix}", True), (5, f"http://{prefix}/more?z", True), (6, f"http://{prefix[:-2]}", False)]
     captures = spark.createDataFrame([(i, u, day) for i, u, _ in seen], "page_id long, url string, fetched date")
@@ -72,6 +87,14 @@ def test_archives_come_back(spark):
     assert warc.round_trip(pages.limit(0)).count() == 0
 
 
+def _archives(spark, out):
+    found = {}
+    for r in spark.read.format("binaryFile").load(f"{out}/kind=archive").select("content").collect():
+        body = bytes(r[0])
+        found[next(warc.records(warc.inflate(body)))[0]["warc-filename"]] = body
+    return found
+
+
 def test_members_stand_alone(spark, sf):
     raw, out = shared_path(spark, "t-raw"), shared_path(spark, "t-out")
     pages = read(spark, sf, "pages")
@@ -79,11 +102,30 @@ def test_members_stand_alone(spark, sf):
     warc.write_normalised(warc.normalise(spark, raw), out)
     index = warc.flat_index(warc.read_index(spark, out)).collect()
     assert len(index) == pages.count()
-    bodies = [bytes(r[0]) for r in spark.read.format("binaryFile").load(f"{out}/kind=archive").select("content").collect()]
-    whole = b"".join(gzip.decompress(b) for b in bodies)
+    bodies = _archives(spark, out)
+    whole = b"".join(gzip.decompress(b) for b in bodies.values())
     assert whole.count(b"WARC/1.1\r\nWARC-Type: ") == len(index) + len(bodies)
-    e = index[0]
-    assert any(b[e["offset"] : e["offset"] + 2] == b"\x1f\x8b" and e["record_id"].encode() in gzip.decompress(b[e["offset"] : e["offset"] + e["length"]]) for b in bodies if len(b) >= e["offset"] + e["length"])
+    html_of = {r["page_id"]: (r["html"] or "").encode() for r in pages.collect()}
+    for e in index:  # each record by itself, through its index entry alone
+        fields, block = warc.fetch(bodies[e["archive"]], e.asDict())
+        assert fields["warc-record-id"] == f"<{e['record_id']}>" and (fields["warc-type"] == "revisit" or block.endswith(html_of[int(e["record_id"].rsplit(":")[-1])]))
+
+
+def test_archives_are_bounded(spark):
+    pages = spark.createDataFrame([(i, "http://a/", chr(97 + i % 26) * (50_000 if i % 50 == 0 else 300)) for i in range(400)], "page_id long, url string, html string").coalesce(1)
+    raw = shared_path(spark, "t-raw")
+    warc.write_monolithic(pages, raw, archive_bytes=20_000)
+    sizes = [sum(map(len, warc.inflate(bytes(r[0])))) for r in spark.read.format("binaryFile").load(raw).select("content").collect()]
+    assert len(sizes) > 8 and sum(x > 20_000 for x in sizes) <= 8 and max(sizes) < 52_000
+
+
+def test_an_index_that_is_wrong_is_noticed(spark):
+    raw, out = shared_path(spark, "t-raw"), shared_path(spark, "t-out")
+    warc.write_monolithic(spark.createDataFrame([(1, "http://a/", "x"), (2, "http://b/", "y")], "page_id long, url string, html string").coalesce(1), raw)
+    made = warc.normalise(spark, raw)
+    wrong = made.withColumn("value", F.when(F.col("kind") == "index", F.regexp_replace(F.col("value").cast("string"), "urn:page:2", "urn:page:3").cast("binary")).otherwise(F.col("value")))
+    warc.write_normalised(wrong, out)
+    assert {(r["record_id"], r["whole"]) for r in warc.read_archives(spark, out).collect()} == {("urn:page:1", True), ("urn:page:3", False)}
 
 
 def test_cut_streams_are_errors():
@@ -140,12 +182,66 @@ def test_viterbi_finds_the_best_labels():
         assert abs(value(f.decode(scores)) - best) < 1e-9
 
 
+BROKEN = ["<a ", "<p", "<p title='", "<!-- ", "<script>x</script ", "<div>", "<div><p>x", "< ", "<ul><li>x", "</div>", "<a b='>' c=\">\" ", "<p>x</p title=\"", "<table><tr><td>", "<p x= = = ", "<li><ul><div>", "&", "</", "<?x ", "<svg>", "<p a=\"b\" 'c' d>"]
+
+
+@pytest.mark.parametrize("piece", BROKEN)
+def test_broken_pages_take_linear_time(piece, field):
+    """5 MB of each; nothing of a tag may come out as text."""
+    began = time.time()
+    blocks = html_extract.leaf_blocks("<p>first</p>" + piece * (5_000_000 // len(piece)))
+    assert time.time() - began < 60
+    assert blocks[0].text == "first" and not any(re.search(r"<[a-zA-Z/!?]|title=|x=", b.text) for b in blocks[1:50])
+
+
+def test_walls_cost_no_time(field):
+    began = time.time()
+    html_extract.leaf_blocks("<li><ul>" + "<div>" * 50_000 + "<li></li>" * 100_000)
+    assert time.time() - began < 30
+
+
+def test_markup_never_comes_out():
+    texts = lambda page: [b.text for b in html_extract.leaf_blocks(page)]
+    assert texts('<p title="x>hello') == [] and texts('one<p title="x>hello</p><p>more') == ["one"]
+    assert texts("<p>a < b and c<d> e</p>") == ["a < b and c e"] and texts("<p>x</p><!--> y <!-- z --> w") == ["x", "y w"]
+    assert texts('<p title="a>b" class=c>t</p>') == ["t"] and texts("<p a='>'>t</p>u") == ["t", "u"] and texts("<p a=b'c>t") == ["t"]
+    assert texts("</>a</ b>c<?php echo 1 > 2 ?>") == ["ac 2 ?>"] and texts("<textarea><p>x</textarea >y") == ["y"] and texts("<SCRIPT>a</script b='>'>c") == ["c"]
+
+
+def test_gradients_climb_the_likelihood():
+    """One adaptive step from nothing moves every weight the way that the likelihood rises, by all labellings."""
+    page = [(html_extract.Block("One. Two.", ("article", "p"), 0), 0), (html_extract.Block("menu", ("nav",), 4), 1), (html_extract.Block("Three four.", ("article",), 0), 0)]
+    names = sorted({f for b, _ in page for f in (*html_extract.path_features(b.path), *html_extract.text_features(b))})
+    feats = [set(html_extract.path_features(b.path)) | set(html_extract.text_features(b)) for b, _ in page]
+
+    def likelihood(w, turn, start):
+        def value(labels):
+            return start[labels[0]] + sum(w[f] for fs, y in zip(feats, labels) if y == 0 for f in fs) + sum(turn[a][b] for a, b in zip(labels, labels[1:]))
+
+        every = [value([i >> k & 1 for k in range(len(page))]) for i in range(1 << len(page))]
+        return value([y for _, y in page]) - np.log(np.exp(every).sum())
+
+    field = html_extract.train([page], epochs=1, rate=0.01, decay=0.0)
+    zero = dict.fromkeys(names, 0.0)
+    base = likelihood(zero, [[0, 0], [0, 0]], [0, 0])
+    for f in names:
+        slope = (likelihood(zero | {f: 1e-5}, [[0, 0], [0, 0]], [0, 0]) - base) / 1e-5
+        assert abs(slope) < 1e-4 or np.sign(field.weights.get(f, 0.0)) == np.sign(slope)
+    for a in (0, 1):
+        for b in (0, 1):
+            turn = [[0, 0], [0, 0]]
+            turn[a][b] = 1e-5
+            slope = (likelihood(zero, turn, [0, 0]) - base) / 1e-5
+            assert abs(slope) < 1e-4 or np.sign(field.turn[a][b]) == np.sign(slope)
+    assert likelihood({f: field.weights.get(f, 0.0) for f in names}, field.turn, field.start) > base
+
+
 def test_odd_pages(spark, field):
     rows = [(1, "u", None), (2, "u", ""), (3, None, "plain &amp; simple text. More of it."), (4, "u", "<article><p>One&nbsp;&lt;two&gt;   three.<p>Four <b>five</b><script>if (a<b) x('</p>')</script><!-- <p>no</p> --> six."), (5, "u", "<p"), (6, "u", "<script>never closed"), (4, "u", "<article><p>Again.</article>")]
     pages = spark.createDataFrame([r + (9,) for r in rows], "page_id long, url string, html string, text int")
     got = sorted((r["page_id"], r["text"]) for r in html_extract.extract(pages, field).collect())
-    assert len(got) == len(rows) and (1, "") in got and (2, "") in got and (6, "") in got
-    assert (4, "One <two> three.\nFour five six.") in got
+    assert len(got) == len(rows) and {(1, ""), (2, ""), (5, ""), (6, "")} <= set(got)
+    assert (4, "One <two> three.\nFour five six.") in got and (4, "Again.") in got
     assert html_extract.extract(pages.limit(0), field).count() == 0
 
 
@@ -165,6 +261,46 @@ def test_stages_keep_what_they_should(spark, sf, odd):
     assert not any(b in r["text"] for r in docs.collect() for b in bench)
 
 
+def test_each_stage_equals_a_plain_version(spark, tmp_path):
+    """On documents with copies that have a block more, edited passages of the benchmark, and texts without a letter."""
+    rng = random.Random(11)
+    stock = ["".join(rng.choices("abcdefgh", k=rng.randint(2, 7))) for _ in range(500)]
+    say = lambda n: " ".join(rng.choices(stock, k=n))
+    items = [(i, say(20)) for i in range(4)]
+    texts = [None, "", "12 ½ 34", "??"] + [say(rng.choice([30, 60, 120])) for _ in range(30)]
+    for i in range(4, 24):
+        n = len(texts[i].split())
+        texts.append(texts[i] + " " + say(round(n * rng.choice([0.1, 0.2, 0.24, 0.27, 0.4]))))
+    for key, passage in items:
+        for edits in (0, 2, len(passage) * 8 // 100, len(passage) * 8 // 100 + 6):
+            worn = list(passage)
+            for at in rng.sample(range(len(worn)), edits):
+                worn[at] = "Z"
+            texts.append(f"{say(15)} {''.join(worn)} {say(15)}")
+    docs = spark.createDataFrame([(i, t, "xy"[i % 2], "s", len(t or "")) for i, t in enumerate(texts)], "doc_id long, text string, lang string, source string, n_chars long")
+    spark.createDataFrame(items, "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    spark.createDataFrame([(i, i % 2, int(i % 7 == 0)) for i in range(0, len(texts), 2)], "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    stages = dict(corpus_pipeline.STAGES)
+    run = lambda name, df: stages[name](spark, df, str(tmp_path)).cache()
+    ids = lambda df: sorted(r["doc_id"] for r in df.collect())
+
+    one = run("language_id", docs)
+    assert ids(one) == [i for i, t in enumerate(texts) if any(c.isalpha() for c in t or "")]
+    two = run("simhash_near_dedup", one)
+    kept = ids(one)
+    groups = plain_groups([texts[i] for i in kept], 0.8)
+    assert ids(two) == sorted({kept[g] for g in groups}) and len(ids(two)) < len(kept)
+    three = run("decontamination", two)
+    holds = lambda t: any(semi_global(p, decontamination.normalise(t)) <= decontamination.budget(len(p)) for _, p in items)
+    assert ids(three) == [i for i in ids(two) if not holds(texts[i])] and len(ids(three)) < len(ids(two))
+    four = run("source_mixing", three)
+    mixed = mixing.mix(three, queries.domains(spark, str(tmp_path)), mixing.TARGETS, budget=corpus_pipeline.MIX_BUDGET)
+    assert ids(four) == sorted(r["doc_id"] for r in mixed.rows.collect() for _ in range(r["copies"]))
+    five = run("token_packing", four)
+    back = packing.unpack(five, vocabulary=queries.VOCABULARY)
+    assert sorted((r["doc_id"], r["text"]) for r in back.collect()) == sorted((r["doc_id"], r["text"]) for r in four.collect())
+
+
 def test_stages_take_odd_rows(spark, sf, odd):
     for name, stage in corpus_pipeline.STAGES:
         assert stage(spark, odd, sf).count() >= 0, name
