@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from lakecatalog.llm import decontamination, language_id, mixing, packing, simhash
-from lakecatalog.llm.common import read, ship, staged
+from lakecatalog.llm.common import MADE, drop_staged, read, ship, staged
 from lakecatalog.llm.queries import VOCABULARY, domains, language_model
 
 #: The mix is as large as this many times its input, so that documents of the domain that is asked for most stay.
@@ -31,8 +31,7 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document appears as often as its rate asks for."""
-    mixed, _ = mixing.mix(docs, domains(spark, sf_dir), mixing.TARGETS, budget=MIX_BUDGET)
-    return mixing.apply_mix(docs, staged(mixed, "mixed"))
+    return mixing.mixed_rows(docs, domains(spark, sf_dir), mixing.TARGETS, budget=MIX_BUDGET)
 
 
 def pack_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -54,7 +53,10 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every stage's output is written and read again; what a stage staged for itself goes when its output is there."""
     docs = read(spark, sf_dir, "documents")
     for name, stage in STAGES:
+        before = len(MADE)
         docs = staged(stage(spark, docs, sf_dir), name)
+        drop_staged(spark, since=before, keep=docs)
     return docs
