@@ -31,6 +31,7 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document appears as often as its rate asks for."""
+    ship(spark)
     return mixing.mixed_rows(docs, domains(spark, sf_dir), mixing.TARGETS, budget=MIX_BUDGET)
 
 

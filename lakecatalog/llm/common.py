@@ -92,9 +92,16 @@ def record_batch(schema: pa.Schema, columns: list) -> pa.RecordBatch:
 _SHIPPED: set[str] = set()
 
 
+#: Rows that go to a Python worker at once, at most: texts are long, and a batch is held by Spark and by the worker.
+BATCH_ROWS = 1000
+
+
 def ship(spark: SparkSession) -> None:
-    """Sends this package to the executors' Python workers, once for each application: they need not have it."""
-    context = spark.sparkContext
+    """Sends this package to the executors' Python workers, once for each application: they need not have it. Also lowers
+    the rows of an Arrow batch, if the session has more, since whole texts go through them."""
+    context, size = spark.sparkContext, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(size)) <= BATCH_ROWS:
+        spark.conf.set(size, str(BATCH_ROWS))
     if context.applicationId in _SHIPPED:
         return
     _SHIPPED.add(context.applicationId)

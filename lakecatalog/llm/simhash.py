@@ -13,7 +13,7 @@ folder in every round.
 shingles. A wide radius and sketches propose most links cheaply; then an exact join of set prefixes proposes every
 other pair that could be similar enough, whatever its fingerprints: of two sets that are alike, the first shingles in
 one order of all shingles overlap. Shingles that stand in one group alone go before that join, so a large group makes
-no pairs of its own. All that is proposed is decided by the exact similarity of the shingle sets.
+no pairs of its own, and so do common ones where enough others are left. All that is proposed is decided by the exact similarity of the shingle sets.
 
 Defined results: a null or empty text, or one of separators only, has fingerprint zero, linked like any other;
 null ids take part and get their group's smallest id (null if it has none); repeated rows are one node and keep
@@ -101,9 +101,14 @@ def sketch(found: np.ndarray) -> bytes:
     return out.tobytes()
 
 
+def must_share(n: int, extra: float = 0.1) -> int:
+    """How many shingles of their prefixes two sets share at least, if the smaller one has n."""
+    return max(1, int(np.ceil(extra * n - 1e-9)))
+
+
 def prefix(found: np.ndarray, hot: np.ndarray, rank: np.ndarray, similarity: float) -> np.ndarray:
     """The first shingles in one order of all shingles (known hot ones last): two sets that are alike by `similarity`
-    share at least one of them."""
+    share at least `must_share` of them, by the size of the smaller set."""
     if not len(found):
         return found
     late = np.zeros(len(found), dtype=np.int64)
@@ -111,7 +116,7 @@ def prefix(found: np.ndarray, hot: np.ndarray, rank: np.ndarray, similarity: flo
         at = np.minimum(np.searchsorted(hot, found), len(hot) - 1)
         late = np.where(hot[at] == found, rank[at], 0)
     ordered = found[np.lexsort((found, late))]
-    return ordered[: len(found) - int(np.ceil(similarity * len(found) - 1e-9)) + 1]
+    return ordered[: len(found) - int(np.ceil(similarity * len(found) - 1e-9)) + must_share(len(found))]
 
 
 def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
@@ -429,27 +434,34 @@ def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, *, similarity:
     return met.mapInArrow(decide, "u long, v long").distinct()
 
 
-def unlinked_pairs(nodes: DataFrame, *, similarity: float) -> DataFrame:
+def unlinked_pairs(nodes: DataFrame, *, similarity: float, many: int = 12) -> DataFrame:
     """(u, v): every pair of nodes (nid, root, n, prefix) with different roots that could be alike by `similarity`.
 
-    Tokens of one root alone are dropped first, by an aggregate; then roots meet on tokens, and only nodes of roots
-    that met. What a pair shares within the prefixes, and where it begins to, bounds its overlap.
+    Tokens of one root alone are dropped first, by an aggregate. Then a node drops its hot tokens, those of more than
+    `many` nodes, if it has fewer of them than it has to share with any partner: one that it shares is then not hot.
+    So texts that have a common passage and little else in common never meet, and what is left of a hot token are nodes
+    that consist of hot tokens to a good part. Roots meet on tokens, and only nodes of roots that met. What a pair
+    shares within the prefixes, and where it begins to, bounds its overlap; what was dropped counts as shared there.
     """
     posted = nodes.select("nid", "root", "n", F.size("prefix").alias("p"), F.posexplode("prefix").alias("place", "token"))
-    spans = posted.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high"))
-    mixed = staged(spans.filter("low <> high").select("token"), "mixed")
-    kept = staged(posted.join(bounded(mixed), "token", "left_semi"), "postings")
+    spans = posted.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.count(F.lit(1)).alias("k"))
+    mixed = staged(spans.filter("low <> high").select("token", (F.col("k") > many).alias("hot")), "mixed")
+    found = staged(posted.join(bounded(mixed), "token"), "postings")
+    fewest = F.greatest(F.lit(1), F.ceil(F.lit(0.1 * similarity) * F.col("n") - 1e-9))
+    spared = found.filter("hot").groupBy("nid", "n").agg(F.count(F.lit(1)).alias("gone")).filter(F.col("gone") < fewest).select("nid", "gone")
+    marked = found.join(bounded(staged(spared, "spared")), "nid", "left").filter("not hot or gone is null")
+    kept = staged(marked.select("token", "root", "nid", "n", "p", "place", F.coalesce("gone", F.lit(0)).alias("gone")), "kept-postings")
     seen = kept.select("token", "root").distinct()
     met = seen.withColumnRenamed("root", "ra").join(seen.withColumnRenamed("root", "rb"), "token").filter("ra < rb")
-    a = kept.select("token", F.col("root").alias("ra"), F.col("nid").alias("u"), F.col("n").alias("na"), F.col("p").alias("pa"), F.col("place").alias("ia"))
-    b = kept.select("token", F.col("root").alias("rb"), F.col("nid").alias("v"), F.col("n").alias("nb"), F.col("p").alias("pb"), F.col("place").alias("ib"))
+    side = lambda x, node: kept.select("token", F.col("root").alias(f"r{x}"), F.col("nid").alias(node), *(F.col(c).alias(f"{c}{x}") for c in ("n", "p", "place", "gone")))
     sizes = F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb") - 1e-9
-    both = met.join(a, ["token", "ra"]).join(b, ["token", "rb"]).filter(sizes)
-    shared = both.groupBy("u", "v", "na", "nb", "pa", "pb").agg(F.count(F.lit(1)).alias("c"), F.min("ia").alias("ia"), F.min("ib").alias("ib"))
+    both = met.join(side("a", "u"), ["token", "ra"]).join(side("b", "v"), ["token", "rb"]).filter(sizes)
+    shared = both.groupBy("u", "v", "na", "nb", "pa", "pb", "gonea", "goneb").agg(F.count(F.lit(1)).alias("c"), F.min("placea").alias("ia"), F.min("placeb").alias("ib"))
     needed = F.lit(similarity / (1 + similarity)) * (F.col("na") + F.col("nb")) - 1e-6
+    hidden = F.greatest("gonea", "goneb")
     beyond = F.greatest(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
     after = F.least(F.col("na") - F.col("ia"), F.col("nb") - F.col("ib"))
-    return shared.filter((F.col("c") + beyond >= needed) & (after >= needed)).select("u", "v")
+    return shared.filter((F.col("c") + hidden + beyond >= needed) & (after + hidden >= needed)).select("u", "v")
 
 
 def marks(docs: DataFrame, *, similarity: float, shingle: int, sample: int) -> DataFrame:
