@@ -5,6 +5,8 @@ Every function is a Column over regular expressions, so it stays inside whole-st
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -55,45 +57,79 @@ def replace_version(path: Column) -> Column:
     return F.regexp_replace(F.regexp_replace(path, HEX_VERSION, "<version>"), VERSION, "$1<version>")
 
 
-REPLACE = {"uuid": replace_uuid, "date": replace_date, "machine": replace_machine, "dc": replace_dc, "version": replace_version}
+def replacers(centres: tuple[str, ...] = CENTRES, suffixes: tuple[str, ...] = MACHINE_SUFFIXES) -> dict[str, Callable[[Column], Column]]:
+    """The replacement of each dimension at its top, for a store's own names of data centres and machines."""
+    return {"uuid": replace_uuid, "date": replace_date, "machine": lambda p: replace_machine(p, suffixes), "dc": lambda p: replace_dc(p, centres), "version": replace_version}
 
 
-def abstract_path(path: Column, dims: tuple[str, ...] = DIMENSIONS) -> Column:
+def abstract_path(path: Column, dims: tuple[str, ...] = DIMENSIONS, **names: tuple[str, ...]) -> Column:
     """AB-7: all of `dims` at their top, in the fixed order; applying it again changes nothing."""
+    replace = replacers(**names)
     for d in DIMENSIONS:
         if d in dims:
-            path = REPLACE[d](path)
+            path = replace[d](path)
     return path
 
 
-def detect_dims(path: Column) -> Column:
+def detect_dims(path: Column, **names: tuple[str, ...]) -> Column:
     """Which dimensions a path has, as booleans."""
-    return F.struct(*((REPLACE[d](path) != path).alias(d) for d in DIMENSIONS))
+    return F.struct(*((f(path) != path).alias(d) for d, f in replacers(**names).items()))
 
 
-def lattice(rows: DataFrame, *, path: str = "path", date_levels: int = 3) -> DataFrame:
-    """LT-2: (node, date_level, version_level) of every path, for the date and version dimensions.
+def raise_date(path: Column, level: int) -> Column:
+    """A path whose dates stand at `level`, with them one level higher."""
+    if level == 0:
+        return replace_date(path, 1)
+    if level == 1:
+        return F.regexp_replace(path, rf"({YEAR})-{MONTH}-<day>", "$1-<month>")
+    return F.regexp_replace(path, rf"{YEAR}-<month>", "<date>")
 
-    A node's size follows from one partial aggregation in each task, before the nodes move (LT-4).
-    """
-    by_date = [F.struct(F.lit(i).alias("date_level"), (replace_date(F.col(path), i) if i else F.col(path)).alias("p")) for i in range(date_levels + 1)]
-    rows = rows.select(F.explode(F.array(*by_date)).alias("d"))
-    by_version = [F.struct(F.lit(0).alias("version_level"), F.col("d.p").alias("node")), F.struct(F.lit(1).alias("version_level"), replace_version(F.col("d.p")).alias("node"))]
-    return rows.select("d.date_level", F.explode(F.array(*by_version)).alias("v")).select("date_level", "v.version_level", "v.node")
 
+#: The highest level of each dimension.
+TOPS = {"uuid": 1, "date": 3, "machine": 1, "dc": 1, "version": 1}
+LEVELS = [f"{d}_level" for d in DIMENSIONS]
+
+
+def _climb(dim: str, replace: dict[str, Callable[[Column], Column]]) -> Callable[[Column, int], Column]:
+    return raise_date if dim == "date" else lambda path, level: replace[dim](path)
 
-def lattice_sizes(rows: DataFrame, **args) -> DataFrame:
-    return lattice(rows, **args).groupBy("node", "date_level", "version_level").agg(F.count(F.lit(1)).alias("n"))
 
+def lattice(rows: DataFrame, *, path: str = "path", dims: tuple[str, ...] = DIMENSIONS, **names: tuple[str, ...]) -> DataFrame:
+    """LT-2: (node, a level for each of the five dimensions) of every path: the product of the hierarchies.
 
-def cover_edges(rows: DataFrame, *, path: str = "path", date_levels: int = 3) -> DataFrame:
-    """LT-3: (child, parent, dim) for one level up in one dimension, straight from the paths: no join."""
-    dates = lambda c, i: replace_date(c, i) if i else c
-    versions = lambda c, j: replace_version(c) if j else c
-    node = lambda i, j: versions(dates(F.col(path), i), j)
-    steps = [(i, j, i + 1, j, "date") for i in range(date_levels) for j in (0, 1)] + [(i, 0, i, 1, "version") for i in range(date_levels + 1)]
-    edges = F.array(*(F.struct(node(a, b).alias("child"), node(c, d).alias("parent"), F.lit(dim).alias("dim")) for a, b, c, d, dim in steps))
-    return rows.select(F.explode(edges).alias("e")).select("e.*").filter("child <> parent").distinct()
+    A dimension that a path lacks stays at level 0, so a path has as many nodes as it has levels to climb. One dimension
+    is climbed after the other, each from the level below it; nothing moves. A node's size follows from one partial
+    aggregation in each task (LT-4).
+    """
+    replace = replacers(**names)
+    rows = rows.select(F.col(path).alias("node"))
+    for d in DIMENSIONS:
+        if d not in dims:
+            rows = rows.withColumn(f"{d}_level", F.lit(0))
+            continue
+        climb, at = _climb(d, replace), [F.col("node")]
+        for level in range(TOPS[d]):
+            at.append(climb(at[-1], level))
+        steps = F.array(*(F.struct(F.lit(i).alias("level"), p.alias("p")) for i, p in enumerate(at)))
+        there = F.filter(steps, lambda x: (x["level"] == 0) | (x["p"] != F.col("node")))
+        rows = rows.withColumn("_s", F.explode(there)).drop("node").select("*", F.col("_s.p").alias("node"), F.col("_s.level").alias(f"{d}_level")).drop("_s")
+    return rows.select("node", *LEVELS)
+
+
+def lattice_sizes(rows: DataFrame, **args) -> DataFrame:
+    return lattice(rows, **args).groupBy("node", *LEVELS).agg(F.count(F.lit(1)).alias("n"))
+
+
+def cover_edges(rows: DataFrame, *, path: str = "path", dims: tuple[str, ...] = DIMENSIONS, **names: tuple[str, ...]) -> DataFrame:
+    """LT-3: (child, parent, dim) for one level up in one dimension, straight from the nodes: no join."""
+    replace = replacers(**names)
+    nodes = lattice(rows, path=path, dims=dims, **names).distinct()
+    ups = [
+        F.struct(F.when(F.col(f"{d}_level") == level, _climb(d, replace)(F.col("node"), level)).alias("parent"), F.lit(d).alias("dim"))
+        for d in dims for level in range(TOPS[d])
+    ]
+    edges = nodes.select(F.col("node").alias("child"), F.explode(F.array(*ups)).alias("u")).select("child", "u.parent", "u.dim")
+    return edges.filter("parent is not null and child <> parent").distinct()
 
 
 def lub(a: dict[str, Column], b: dict[str, Column]) -> dict[str, Column]:

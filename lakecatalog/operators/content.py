@@ -33,9 +33,9 @@ def frequent_tokens_sketch(df: DataFrame, column: str, k: int, items: int = 10_0
 def profile_fields(df: DataFrame) -> DataFrame:
     """CS-4: rows, non-null and non-default share of every field, in one scan."""
     def default(c: str, kind: str) -> Column:
-        return F.col(c) == ("" if kind == "string" else 0)
+        return F.lit(False) if kind == "timestamp_ntz" else F.col(c) == ("" if kind == "string" else 0)
 
-    plain = [(c, k) for c, k in df.dtypes if k in ("string", "int", "bigint", "double")]
+    plain = [(c, k) for c, k in df.dtypes if k in ("string", "int", "bigint", "double", "timestamp_ntz")]
     parts = [x for i, (c, k) in enumerate(plain) for x in (F.count(c).alias(f"n{i}"), F.count(F.when(default(c, k), 1)).alias(f"d{i}"))]
     one = df.agg(F.count(F.lit(1)).alias("n"), *parts)
     rows = F.array(*(F.struct(F.lit(c).alias("field"), F.col(f"n{i}").alias("n_present"), (F.col(f"n{i}") - F.col(f"d{i}")).alias("n_populated")) for i, (c, _) in enumerate(plain)))
@@ -57,7 +57,12 @@ def estimates(df: DataFrame, sets: list[tuple[str, ...]], lg_k: int = 14) -> tup
 
 
 def is_key(df: DataFrame, columns: tuple[str, ...]) -> bool:
-    """KY-4: exact: no combination stands twice. Hashes are shuffled first, texts only where hashes meet."""
+    """KY-4: exact: no combination stands twice, and no row lacks a part of it: a column with a null is no key."""
+    lacking = F.lit(False)
+    for c in columns:
+        lacking = lacking | F.col(c).isNull()
+    if not df.filter(lacking).limit(1).isEmpty():
+        return False
     twice = df.groupBy(*columns).agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1")
     return twice.limit(1).isEmpty()
 
@@ -99,10 +104,10 @@ def field_checksums(cells: DataFrame) -> DataFrame:
 
 
 def shingles(df: DataFrame, key: str, text: str, width: int = 5) -> DataFrame:
-    """(key, x): the distinct hashed shingles of each text."""
+    """(key, x): the distinct hashed shingles of each text; one of fewer words is a single shingle, one of none has none."""
     words = F.regexp_extract_all(F.lower(text), F.lit("[a-z0-9]+"), F.lit(0))
-    rows = df.select(key, words.alias("w")).filter(F.size("w") >= width)
-    at = F.sequence(F.lit(1), F.size("w") - (width - 1))
+    rows = df.select(key, words.alias("w")).filter(F.size("w") > 0)
+    at = F.sequence(F.lit(1), F.greatest(F.lit(1), F.size("w") - (width - 1)))
     one = rows.select(key, F.explode(F.transform(at, lambda i: F.array_join(F.slice("w", i, width), " "))).alias("s"))
     return one.select(key, (portable_hash(F.col("s")) % PRIME).alias("x")).distinct()
 
@@ -133,7 +138,16 @@ def band_pairs(signatures: DataFrame, key: str, bands: int, rows: int) -> DataFr
 
 
 def verify_pairs(pairs: DataFrame, sets: DataFrame, key: str, least: float) -> DataFrame:
-    """(a, b, jaccard) of the pairs that reach `least`, from the sets themselves."""
+    """(a, b, jaccard) of the pairs that reach `least`, from the sets themselves: each set is one array, which meets its
+    pairs, so a pair costs one row, not one for each element."""
+    whole = sets.groupBy(key).agg(F.collect_list("x").alias("xs"))
+    met = pairs.join(whole.select(F.col(key).alias("a"), F.col("xs").alias("xa")), "a").join(whole.select(F.col(key).alias("b"), F.col("xs").alias("xb")), "b")
+    both = F.size(F.array_intersect("xa", "xb"))
+    return met.withColumn("jaccard", F.round(both / (F.size("xa") + F.size("xb") - both), 6)).filter(F.col("jaccard") >= least).select("a", "b", "jaccard")
+
+
+def verify_large(pairs: DataFrame, sets: DataFrame, key: str, least: float) -> DataFrame:
+    """The same for sets that no task should hold as one array, such as a column's values: elements meet in joins."""
     sizes = sets.groupBy(key).agg(F.count(F.lit(1)).alias("n"))
     shared = pairs.join(sets.withColumnRenamed(key, "a"), "a").join(sets.withColumnRenamed(key, "b"), ["b", "x"]).groupBy("a", "b").agg(F.count(F.lit(1)).alias("both"))
     met = shared.join(sizes.select(F.col(key).alias("a"), F.col("n").alias("na")), "a").join(sizes.select(F.col(key).alias("b"), F.col("n").alias("nb")), "b")
@@ -141,7 +155,7 @@ def verify_pairs(pairs: DataFrame, sets: DataFrame, key: str, least: float) -> D
 
 
 def similar(sets: DataFrame, key: str, *, bands: int, rows: int, least: float) -> DataFrame:
-    """Pairs of representatives; use `representatives` for the copies that each stands for."""
+    """Pairs of representatives; `representatives` has the copies that each stands for."""
     own = representatives(sets, key).filter(F.col(key) == F.col("rep")).select(key)
     kept = sets.join(own, key, "left_semi")
     return verify_pairs(band_pairs(minhash(kept, key, bands * rows), key, bands, rows), kept, key, least)
@@ -186,5 +200,8 @@ def value_overlap(cells: DataFrame, least: float) -> DataFrame:
     return both.join(n.withColumnRenamed("c", "a"), "a").withColumn("share", F.round(F.col("both") / F.col("n"), 6)).filter(F.col("share") >= least).select("a", "b", "share")
 
 
-def rank_window(*order: Column) -> Window:
-    return Window.partitionBy(F.lit(0)).orderBy(*order)
+def similar_top(pairs: DataFrame, k: int) -> DataFrame:
+    """PF-6: (dataset, similar, jaccard, place): the k most similar others of each dataset, ties by their ids."""
+    both = pairs.select(F.col("a").alias("dataset"), F.col("b").alias("similar"), "jaccard").union(pairs.select("b", "a", "jaccard"))
+    w = Window.partitionBy("dataset").orderBy(F.desc("jaccard"), "similar")
+    return both.withColumn("place", F.row_number().over(w)).filter(F.col("place") <= k)

@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from lakecatalog.operators.relational import running_totals
+from lakecatalog.sources.staging import materialised
+
 
 def fan_out(found: DataFrame, pairs: DataFrame) -> DataFrame:
     """IM-1: jobs that read a dataset and datasets below it."""
@@ -21,17 +24,17 @@ def damped(x: Column, cap: float) -> Column:
 def link_rank(edges: DataFrame, iterations: int, damping: float = 0.85) -> DataFrame:
     """IM-3: the rank of nodes by the links that they give (credit flows from reader to source); `iterations` fixed
     rounds, the mass of nodes without links spread over all. Ranks sum to one."""
-    links = edges.select(F.col("dst").alias("a"), F.col("src").alias("b")).distinct()
+    links = materialised(edges.select(F.col("dst").alias("a"), F.col("src").alias("b")).distinct(), "links")
     nodes = links.select(F.col("a").alias("node")).union(links.select("b")).distinct()
     out = links.groupBy("a").agg(F.count(F.lit(1)).alias("n_out"))
-    n = F.broadcast(nodes.agg(F.count(F.lit(1)).alias("n_nodes")))
-    base = nodes.join(out, nodes.node == out.a, "left").select("node", "n_out").crossJoin(n)
-    rank = base.select("node", "n_out", "n_nodes", (1.0 / F.col("n_nodes")).alias("rank"))
-    for _ in range(iterations):
+    base = materialised(nodes.join(out, nodes.node == out.a, "left").select("node", "n_out"), "nodes")
+    n = max(1, base.count())
+    rank = base.withColumn("rank", F.lit(1.0 / n))
+    for _ in range(iterations):  # each round is written, so that a plan never holds more than one
+        lost = rank.filter("n_out is null").agg(F.sum("rank")).first()[0] or 0.0
         given = rank.filter("n_out is not null").join(links, rank.node == links.a).groupBy("b").agg(F.sum(F.col("rank") / F.col("n_out")).alias("got"))
-        lost = F.broadcast(rank.agg(F.coalesce(F.sum(F.when(F.col("n_out").isNull(), F.col("rank"))), F.lit(0.0)).alias("lost")))
-        new = base.join(given, base.node == given.b, "left").crossJoin(lost)
-        rank = new.select("node", "n_out", "n_nodes", ((1 - damping) / F.col("n_nodes") + damping * (F.coalesce("got", F.lit(0.0)) + F.col("lost") / F.col("n_nodes"))).alias("rank"))
+        new = F.lit((1 - damping) / n) + damping * (F.coalesce("got", F.lit(0.0)) + F.lit(lost / n))
+        rank = materialised(base.join(given, base.node == given.b, "left").select("node", "n_out", new.alias("rank")), "rank")
     return rank.select("node", "rank")
 
 
@@ -57,7 +60,7 @@ def important(scores: DataFrame, score: str, annotated: str, share: float) -> Da
 
 
 def extraction_plan(rows: DataFrame, *, score: str, cost: str, budget: float, bucket: str) -> DataFrame:
-    """IM-7: by importance for each unit of cost, as far as each bucket's budget goes."""
-    w = Window.partitionBy(bucket).orderBy(F.desc("_gain"), "path").rowsBetween(Window.unboundedPreceding, 0)
+    """IM-7: by importance for each unit of cost, as far as each bucket's budget goes; no bucket is one task."""
     rows = rows.withColumn("_gain", F.round(F.col(score) / F.greatest(F.col(cost), F.lit(1.0)), 9))
-    return rows.withColumn("spent", F.round(F.sum(cost).over(w), 2)).filter(F.col("spent") <= budget).drop("_gain")
+    spent = running_totals(rows, "_spent", bucket, F.col(cost), F.desc("_gain"), F.col("path"))
+    return spent.withColumn("spent", F.round("_spent", 2)).filter(F.col("spent") <= budget).drop("_gain", "_spent")

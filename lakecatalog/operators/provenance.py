@@ -28,15 +28,18 @@ def links(log: DataFrame) -> DataFrame:
 def cap_jobs(found: DataFrame, limit: int) -> tuple[DataFrame, DataFrame]:
     """PV-12: (links of other jobs, jobs cut off with their reads and writes): a job that links everything says nothing."""
     sizes = found.groupBy("job").agg(F.count(F.when(F.col("mode") == "read", 1)).alias("reads"), F.count(F.when(F.col("mode") == "write", 1)).alias("writes"))
-    cut = sizes.filter(F.col("reads") * F.col("writes") > limit)
+    cut = materialised(sizes.filter(F.col("reads") * F.col("writes") > limit), "cut")
     return found.join(cut.select("job"), "job", "left_anti"), cut
 
 
-def direct_edges(found: DataFrame, *, strict_order: bool = False) -> DataFrame:
-    """PV-2: src, dst, first_ts, last_ts, n through a job; the envelope of both links, without self loops.
+def direct_edges(found: DataFrame, *, strict_order: bool = False, limit: int | None = None) -> DataFrame:
+    """PV-2: src, dst, first_ts, last_ts, n through a job; the envelope of both links, without self loops. With a `limit`,
+    jobs that would make more pairs than that are left out (PV-12).
 
     The join's inputs are plain scans of links, so that AQE may split a job with very many of them.
     """
+    if limit is not None:
+        found, _ = cap_jobs(found, limit)
     r = found.filter("mode = 'read'").select("job", F.col("dataset").alias("src"), F.col("first_ts").alias("rf"), F.col("last_ts").alias("rl"))
     w = found.filter("mode = 'write'").select("job", F.col("dataset").alias("dst"), F.col("first_ts").alias("wf"), F.col("last_ts").alias("wl"))
     met = r.join(w, "job").filter("src <> dst")
@@ -111,16 +114,45 @@ def recent_k(edges: DataFrame, k: int) -> DataFrame:
 
 
 def link_incremental(old: DataFrame, log: DataFrame, since: Column) -> DataFrame:
-    """PV-10: links older than the last start, merged with those of newer events; merging again changes nothing."""
-    return merge_links(old, links(log.filter(F.col("ts") >= since)))
+    """PV-10: links of what is older than the last start, merged with those of newer events as a run of their own."""
+    return merge_links(old.withColumn("run", F.lit(0)), links(log.filter(F.col("ts") >= since)).withColumn("run", F.lit(1)))
 
 
 def merge_links(*parts: DataFrame) -> DataFrame:
-    """PV-11: by key, with the widest span; a part that comes twice counts once in the span."""
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out.groupBy("job", "dataset", "mode").agg(F.min("first_ts").alias("first_ts"), F.max("last_ts").alias("last_ts"), F.max("n").alias("n"))
+    """PV-11: by key, with the widest span and the number of all runs.
+
+    Runs (column `run`, else all are one) read different events, so their numbers add up. A run that comes more than
+    once, in whole or as far as it got before it failed, counts once: by what it got furthest.
+    """
+    keys = ["job", "dataset", "mode"]
+    out = None
+    for part in parts:
+        one = (part if "run" in part.columns else part.withColumn("run", F.lit(0))).select("run", *keys, "first_ts", "last_ts", "n")
+        out = one if out is None else out.unionByName(one)
+    span = (F.min("first_ts").alias("first_ts"), F.max("last_ts").alias("last_ts"))
+    return out.groupBy("run", *keys).agg(*span, F.max("n").alias("n")).groupBy(*keys).agg(*span, F.sum("n").alias("n"))
+
+
+def closure_incremental(known: DataFrame, edges: DataFrame, added: DataFrame, hops: int) -> DataFrame:
+    """PV-10: (src, dst, hop) within `hops` of all edges, from the pairs `known` of the edges before.
+
+    Only walks through an added edge are followed: what was new in the round before goes on by any edge, and known
+    pairs of that length by an added one. Edges that were there before never meet each other again.
+    """
+    step = lambda e: e.select(F.col("src").alias("m"), F.col("dst").alias("to")).distinct()
+    every, fresh = materialised(step(edges), "edges"), materialised(step(added), "added")
+    known = materialised(known.select("src", "dst", "hop"), "known")
+    pair = ["src", "dst"]
+    front = materialised(fresh.select(F.col("m").alias("src"), F.col("to").alias("dst"), F.lit(1).alias("hop")).join(known.filter("hop = 1"), pair, "left_anti"), "hop1")
+    found = front
+    for h in range(2, hops + 1):
+        on = front.join(every, front.dst == every.m).select("src", F.col("to").alias("dst"))
+        old = known.filter(F.col("hop") == h - 1)
+        through = old.join(fresh, old.dst == fresh.m).select("src", F.col("to").alias("dst"))
+        seen = known.filter(F.col("hop") <= h).select(*pair).union(found.select(*pair))
+        front = materialised(on.union(through).distinct().join(seen, pair, "left_anti").select(*pair, F.lit(h).alias("hop")), f"hop{h}")
+        found = found.union(front)
+    return known.union(found).groupBy(*pair).agg(F.min("hop").alias("hop"))
 
 
 def cross_team(edges: DataFrame, teams: DataFrame) -> DataFrame:
@@ -166,3 +198,14 @@ def closure_recall(found: DataFrame, full: DataFrame) -> DataFrame:
     """PV-A1: how many of the full closure's pairs a cheaper one has."""
     hit = full.select("src", "dst").join(found.select("src", "dst").distinct(), ["src", "dst"], "left_semi").agg(F.count(F.lit(1)).alias("n_found"))
     return full.agg(F.count(F.lit(1)).alias("n_full")).crossJoin(F.broadcast(hit)).select("n_full", "n_found", F.round(F.col("n_found") / F.col("n_full"), 6).alias("recall"))
+
+
+def derived_copies(pairs: DataFrame, found: DataFrame) -> DataFrame:
+    """PV-13: (master, copy, jaccard): similar datasets (a, b, jaccard) of which a job reads the one and writes the other.
+
+    The pairs meet the links twice, so the edges between all datasets of a job are never made.
+    """
+    both = pairs.select(F.col("a").alias("master"), F.col("b").alias("copy"), "jaccard").union(pairs.select("b", "a", "jaccard"))
+    reads = found.filter("mode = 'read'").select("job", F.col("dataset").alias("master")).distinct()
+    writes = found.filter("mode = 'write'").select("job", F.col("dataset").alias("copy")).distinct()
+    return both.join(reads, "master").join(writes, ["job", "copy"]).select("master", "copy", "jaccard").distinct()

@@ -133,6 +133,40 @@ def conditional_write(base: DataFrame, batch: DataFrame, key: str) -> DataFrame:
     return batch.join(base.select(key), key, "left_semi")
 
 
+#: How a rule removes: hours after which rows go and from which they are hidden, which rows, whether writes look first.
+POLICIES = {
+    "two phases": (48, 24, "removable and not again", False),
+    "two phases, slow module": (48, 24, "removable and not again", False),
+    "one phase": (24, None, "removable", False),
+    "age": (0, None, "old", False),
+    "conditional": (24, None, "removable", True),
+}
+
+
+def gc_replay(rows: DataFrame, writes: dict[str, Column], horizon: int = 72) -> DataFrame:
+    """GC-A1: a replay of each rule against modules that write meanwhile; every figure is counted, none is assumed.
+
+    rows: removable, again (written anew within the waiting time), old, cents. writes: for each policy an array of
+    structs (starts, ends), in hours: a module reads its rows when it starts, if it can see them, and writes them when
+    it ends. A write of a row that is gone leaves a dangling one. One pass over the rows.
+    """
+    def outcome(name: str, gone_at: int, hidden_at: int | None, which: str, looks: bool) -> Column:
+        gone = F.when(F.expr(which), F.lit(gone_at))
+        hidden = F.when(F.col("removable"), F.lit(hidden_at).cast("int"))
+        seen = F.filter(writes[name], lambda w: (gone.isNull() | (w["starts"] < gone)) & (hidden.isNull() | (w["starts"] < hidden)))
+        made = F.filter(seen, lambda w: gone.isNull() | (w["ends"] < gone)) if looks else seen
+        dangling = F.exists(made, lambda w: gone.isNotNull() & (w["ends"] > gone))
+        wrong = gone.isNotNull() & (~F.col("removable") | F.col("again"))
+        kept = F.when(F.col("removable"), F.col("cents") * F.coalesce(gone, F.lit(horizon))).otherwise(0)
+        reads = F.size(seen) if looks else F.lit(0)
+        return F.struct(F.lit(name).alias("policy"), gone.isNotNull().alias("gone"), wrong.alias("wrong"), F.coalesce(dangling, F.lit(False)).alias("dangling"), reads.cast("long").alias("reads"), kept.cast("long").alias("kept"))
+
+    outcomes = [outcome(name, *rule) for name, rule in POLICIES.items()]
+    each = rows.select(F.explode(F.array(*outcomes)).alias("o")).select("o.*")
+    n = lambda c: F.count(F.when(F.col(c), 1)).alias(f"n_{c}")
+    return each.groupBy("policy").agg(n("gone"), n("wrong"), n("dangling"), F.sum("reads").alias("n_reads"), F.sum("kept").alias("cent_hours_kept"))
+
+
 # --- recovery -----------------------------------------------------------------------------------------------------
 
 
@@ -156,6 +190,15 @@ def recover(damaged: DataFrame, snapshot: DataFrame, key: str) -> DataFrame:
     return damaged.withColumn("origin", F.lit("live")).unionByName(lost.withColumn("origin", F.lit("snapshot")))
 
 
+def late_by_batch(rows: DataFrame, batch: str, ts: str, delay: str) -> DataFrame:
+    """SS-4: (batch, n, n_late): rows older than the newest of all batches before, less the delay. The running maximum goes
+    over the batches, one row each."""
+    top = rows.groupBy(batch).agg(F.max(ts).alias("_top"))
+    before = F.max("_top").over(Window.partitionBy(F.lit(0)).orderBy(batch).rowsBetween(Window.unboundedPreceding, -1))
+    marks = top.select(batch, (before - F.expr(f"interval {delay}")).alias("_mark"))
+    return rows.join(marks, batch).groupBy(batch).agg(F.count(F.lit(1)).alias("n"), F.count(F.when(F.col(ts) < F.col("_mark"), 1)).alias("n_late"))
+
+
 # --- modules ------------------------------------------------------------------------------------------------------
 
 Analyzer = Callable[[DataFrame], DataFrame]
@@ -209,13 +252,24 @@ def last_success(spark: SparkSession, table: str, job: str) -> datetime | None:
     return runs.filter(F.col("ok") & (F.col("job") == job)).agg(F.max("started")).first()[0]
 
 
-def replicate(primary: DataFrame, replica: DataFrame | None, ts: str) -> DataFrame:
-    """FT-3: what the replica has yet to take: rows newer than its newest. Taking them twice is harmless, as the newest
-    version of a row wins when read."""
+def replicate(primary: DataFrame, replica: DataFrame | None, key: str, ts: str, late: str | None = None) -> DataFrame:
+    """FT-3: what the replica has yet to take: versions (key, ts) that it doesn't have, those included that share its
+    newest time or came late. With `late`, versions older than its newest by more than that interval are taken as had,
+    which spares the look at old ones."""
     if replica is None:
         return primary
-    newest = replica.agg(F.max(ts).alias("_newest"))
-    return primary.crossJoin(F.broadcast(newest)).filter(F.col("_newest").isNull() | (F.col(ts) > F.col("_newest"))).drop("_newest")
+    if late is not None:
+        newest = replica.agg(F.max(ts).alias("_newest"))
+        recent = F.col("_newest").isNull() | (F.col(ts) >= F.col("_newest") - F.expr(f"interval {late}"))
+        primary = primary.crossJoin(F.broadcast(newest)).filter(recent).drop("_newest")
+    return primary.join(replica.select(key, ts), [key, ts], "left_anti")
+
+
+def last_successes(runs: DataFrame) -> DataFrame:
+    """ST-8: (job, started, n_failed): each job's last good start, and how often it has failed since."""
+    good = runs.filter("ok").groupBy("job").agg(F.max("started").alias("last_good"))
+    failed = (~F.col("ok")) & (F.col("last_good").isNull() | (F.col("started") > F.col("last_good")))
+    return runs.join(good, "job", "left").groupBy("job").agg(F.max("last_good").alias("last_good"), F.count(F.when(failed, 1)).alias("n_failed"))
 
 
 def replica_lag(primary: DataFrame, replica: DataFrame, ts: str) -> DataFrame:

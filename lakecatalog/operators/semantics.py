@@ -2,9 +2,15 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from datetime import datetime
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from lakecatalog.functions.wire import encode, fields
+
 #: A field's type in a definition, and the class under which it is stored: several share one.
 WIRE = {"int": "varint", "bigint": "varint", "boolean": "varint", "timestamp_ntz": "varint", "timestamp": "varint", "double": "fixed64", "float": "fixed32", "string": "bytes", "binary": "bytes", "message": "bytes"}
 
@@ -13,11 +19,38 @@ def wire(kind: str) -> str:
     return WIRE.get(kind, "bytes")
 
 
-def observed_fields(records: DataFrame, dataset: str) -> DataFrame:
-    """(dataset, no, wire, valid): the numbered fields that the records use, in one aggregate."""
-    one = records.agg(*(F.count(c).alias(f"n{i}") for i, c in enumerate(records.columns)))
-    fields = F.array(*(F.struct(F.lit(i + 1).alias("no"), F.lit(wire(k)).alias("wire"), F.col(f"n{i}").alias("n")) for i, (_, k) in enumerate(records.dtypes)))
-    return one.select(F.explode(fields).alias("f")).filter("f.n > 0").select(F.lit(dataset).alias("dataset"), "f.no", "f.wire")
+def encoded_records(rows: DataFrame, dataset: str, few: int = 16) -> DataFrame:
+    """(dataset, record): a few records of a table in wire form, as a scan of a record file finds them."""
+    classes = [wire(k) for _, k in rows.dtypes]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            values = [[_plain(v) for v in c.to_pylist()] for c in batch.columns]
+            yield pa.RecordBatch.from_arrays([pa.array([encode(list(r), classes) for r in zip(*values)], pa.binary())], names=["record"])
+
+    return rows.limit(few).mapInArrow(run, "record binary").select(F.lit(dataset).alias("dataset"), "record")
+
+
+def _plain(value):
+    return int(value.timestamp() * 10**6) if isinstance(value, datetime) else value
+
+
+def observed_fields(records: DataFrame) -> DataFrame:
+    """(dataset, no, wire): the numbered fields that records (dataset, record) use, read from their bytes; a record that
+    can't be read counts for nothing."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found = set()
+            for name, record in zip(*(c.to_pylist() for c in batch.columns)):
+                try:
+                    found |= {(name, *f) for f in fields(record or b"")}
+                except ValueError:
+                    continue
+            rows = sorted(found)
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.string(), pa.int32(), pa.string()))], names=["dataset", "no", "wire"])
+
+    return records.select("dataset", "record").mapInArrow(run, "dataset string, no int, wire string").distinct()
 
 
 def match_definitions(observed: DataFrame, definitions: DataFrame) -> DataFrame:
@@ -28,7 +61,7 @@ def match_definitions(observed: DataFrame, definitions: DataFrame) -> DataFrame:
     """
     used = observed.groupBy("dataset").agg(F.count(F.lit(1)).alias("n_used"))
     size = definitions.groupBy("def_id").agg(F.count(F.lit(1)).alias("n_fields"))
-    met = observed.join(F.broadcast(definitions.select("def_id", "no", "wire")), ["no", "wire"]).groupBy("dataset", "def_id").agg(F.count(F.lit(1)).alias("hits"))
+    met = observed.join(definitions.select("def_id", "no", "wire"), ["no", "wire"]).groupBy("dataset", "def_id").agg(F.count(F.lit(1)).alias("hits"))
     full = met.join(used, "dataset").join(size, "def_id").filter("hits = n_used")
     return full.select("dataset", "def_id", F.round(0.7 + 0.3 * F.col("n_used") / F.col("n_fields"), 6).alias("score"))
 

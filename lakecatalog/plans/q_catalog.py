@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from lakecatalog.operators import catalog
 from lakecatalog.plans.registry import query
 from lakecatalog.sources import tables, views
+from lakecatalog.sources.staging import shared_path
 from lakecatalog.sources.tables import read
 
 
@@ -131,3 +132,14 @@ def as_of_catalog(spark: SparkSession, sf: str) -> DataFrame:
 @query("CR-15", "PF-8", sql="SELECT conv_id, turn, old, role AS new FROM (SELECT *, lag(role) OVER w AS old, row_number() OVER w AS n FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn)) WHERE n > 1 AND old IS DISTINCT FROM role")
 def change_history(spark: SparkSession, sf: str) -> DataFrame:
     return catalog.change_history(read(spark, sf, "conversations").select("conv_id", "turn", "role"), "conv_id", "turn", "role")
+
+
+@query("CR-16", views=("ord",), sql="SELECT path, owner, team, round(bytes, 2) AS bytes, schema_label, strftime(last_prov, '%Y-%m-%d') AS last_prov FROM ord")
+def column_groups(spark: SparkSession, sf: str) -> DataFrame:
+    """The catalog in three tables, each with its own codec, met again by the key."""
+    path = shared_path(spark, "groups")
+    groups = {"serving": (["owner", "team", "bytes"], "snappy"), "batch": (["last_prov"], "zstd"), "status": (["schema_label"], "snappy")}
+    catalog.write_groups(views.order_files(spark, sf), path, groups)
+    parts = [spark.read.parquet(f"{path}/{g}") for g in groups]
+    met = parts[0].join(parts[1], "path").join(parts[2], "path")
+    return met.select("path", "owner", "team", F.round("bytes", 2).alias("bytes"), "schema_label", F.date_format("last_prov", "yyyy-MM-dd").alias("last_prov"))

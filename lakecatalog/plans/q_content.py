@@ -21,12 +21,20 @@ COLUMNS = {
     "lineitem": "l_orderkey l_partkey l_suppkey l_linenumber l_quantity l_extendedprice l_discount l_tax l_returnflag l_linestatus l_shipdate", "events": "event_id ts user_id event_type value props",
 }
 COLUMNS = {t: c.split() for t, c in COLUMNS.items()}
-WHOLE = [(t, c) for t, c in (("region", "r_regionkey"), ("nation", "n_nationkey"), ("nation", "n_regionkey"), ("customer", "c_custkey"), ("customer", "c_nationkey"), ("supplier", "s_suppkey"), ("supplier", "s_nationkey"), ("part", "p_partkey"), ("part", "p_size"), ("orders", "o_orderkey"), ("orders", "o_custkey"), ("lineitem", "l_orderkey"), ("lineitem", "l_partkey"), ("lineitem", "l_suppkey"), ("events", "event_id"), ("events", "user_id"))]
-CELLS = " UNION ALL ".join(f"SELECT '{t}' AS \"table\", '{c}' AS \"column\", {c}::VARCHAR AS value FROM {t}" for t, c in WHOLE)
+#: The fields with a point and the times among them.
+POINTED = frozenset("c_acctbal s_acctbal p_retailprice o_totalprice l_quantity l_extendedprice l_discount l_tax value".split())
+TIMES = frozenset("o_orderdate l_shipdate ts".split())
+
+
+def _text(c: str) -> str:
+    return f"CAST(floor({c} * 10000) AS BIGINT)::VARCHAR" if c in POINTED else f"strftime({c}, '%Y-%m-%d %H:%M:%S')" if c in TIMES else f"{c}::VARCHAR"
+
+
+CELLS = " UNION ALL ".join(f"SELECT '{t}' AS \"table\", '{c}' AS \"column\", {_text(c)} AS value FROM {t}" for t, cs in COLUMNS.items() for c in cs)
 
 
 def _whole(spark: SparkSession, sf: str) -> DataFrame:
-    return views.column_values(spark, sf).filter(F.concat_ws(".", "table", "column").isin([f"{t}.{c}" for t, c in WHOLE]))
+    return views.column_values(spark, sf)
 
 
 TOKENS = "t AS (SELECT doc_id, unnest(string_split(replace(text, chr(10), ' '), ' ')) AS token FROM documents {where}), c AS (SELECT token, count(*) AS n FROM t WHERE token <> '' GROUP BY 1)"
@@ -43,12 +51,13 @@ def frequent_tokens_exact(spark: SparkSession, sf: str) -> DataFrame:
     return ct.frequent_tokens(read(spark, sf, "documents"), "text", 25)
 
 
-@query("CS-2", sql="SELECT 10::BIGINT AS n_found, true AS close")
+@query("CS-2", sql=f"WITH {TOKENS.format(where='')} SELECT token, n AS exact, true AS close FROM c ORDER BY n DESC, token LIMIT 10")
 def frequent_tokens_sketch(spark: SparkSession, sf: str) -> DataFrame:
+    """The ten most frequent tokens, and whether the sketch has each within 5 %."""
     docs = read(spark, sf, "documents")
     exact = ct.frequent_tokens(docs, "text", 10).withColumnRenamed("n", "exact")
-    found = exact.join(ct.frequent_tokens_sketch(docs, "text", 40), "token")
-    return found.agg(F.count(F.lit(1)).alias("n_found"), F.bool_and(F.abs(F.col("n") - F.col("exact")) <= 0.05 * F.col("exact")).alias("close"))
+    found = exact.join(ct.frequent_tokens_sketch(docs, "text", 40), "token", "left")
+    return found.select("token", "exact", F.coalesce(F.abs(F.col("n") - F.col("exact")) <= 0.05 * F.col("exact"), F.lit(False)).alias("close"))
 
 
 @query("CS-A1", sql=f"""WITH {TOKENS.format(where='')}, a AS (SELECT token, n FROM c ORDER BY n DESC, token LIMIT 25),
@@ -60,7 +69,7 @@ def token_overlap(spark: SparkSession, sf: str) -> DataFrame:
     return a.join(b, "token", "full").agg(F.count(F.when(F.col("na").isNotNull() & F.col("nb").isNotNull(), 1)).alias("n_both"), F.count(F.lit(1)).alias("n_any"))
 
 
-@query("CS-4", sql=" UNION ALL ".join(f"SELECT '{t}' AS \"table\", '{c}' AS field, count(*) AS n, count({c}) AS n_present, count(*) FILTER ({c}::VARCHAR NOT IN ('', '0', '0.0')) AS n_populated FROM {t}" for t, cs in COLUMNS.items() for c in cs if c not in ("o_orderdate", "l_shipdate", "ts")))
+@query("CS-4", sql=" UNION ALL ".join(f"SELECT '{t}' AS \"table\", '{c}' AS field, count(*) AS n, count({c}) AS n_present, count(*) FILTER ({c}::VARCHAR NOT IN ('', '0', '0.0')) AS n_populated FROM {t}" for t, cs in COLUMNS.items() for c in cs))
 def populated_fields(spark: SparkSession, sf: str) -> DataFrame:
     out = None
     for t in STRUCTURED:
@@ -74,13 +83,15 @@ def value_histogram(spark: SparkSession, sf: str) -> DataFrame:
     return ct.histogram(read(spark, sf, "lineitem"), "l_extendedprice", 0, 100000, 20)
 
 
-@query("CS-5", sql="SELECT unnest([0.25, 0.5, 0.75])::DOUBLE AS q, true AS close")
+@query("CS-5", sql="SELECT q::DOUBLE AS q, CASE q WHEN 0.25 THEN a WHEN 0.5 THEN b ELSE c END AS exact, true AS close FROM (SELECT quantile_disc(l_extendedprice, 0.25) AS a, quantile_disc(l_extendedprice, 0.5) AS b, quantile_disc(l_extendedprice, 0.75) AS c FROM lineitem), (SELECT unnest([0.25, 0.5, 0.75]) AS q)")
 def quantiles_kll(spark: SparkSession, sf: str) -> DataFrame:
+    """Exact quartiles, and whether the rank of the sketch's is within 3 %."""
     line = read(spark, sf, "lineitem")
     qs = [0.25, 0.5, 0.75]
-    guess = line.agg(F.kll_sketch_agg_double("l_extendedprice").alias("s")).select(F.explode(F.array(*(F.struct(F.lit(q).alias("q"), F.kll_sketch_get_quantile_double("s", F.lit(q)).alias("v")) for q in qs))).alias("x")).select("x.*")
-    rank = line.select("l_extendedprice").join(F.broadcast(guess)).groupBy("q").agg(F.avg(F.when(F.col("l_extendedprice") <= F.col("v"), 1.0).otherwise(0.0)).alias("r"))
-    return rank.select("q", (F.abs(F.col("r") - F.col("q")) < 0.03).alias("close"))
+    one = line.agg(F.kll_sketch_agg_double("l_extendedprice").alias("s"), *(F.expr(f"percentile_disc({q}) WITHIN GROUP (ORDER BY l_extendedprice)").alias(f"e{i}") for i, q in enumerate(qs)))
+    guess = one.select(F.explode(F.array(*(F.struct(F.lit(q).alias("q"), F.kll_sketch_get_quantile_double("s", F.lit(q)).alias("v"), F.col(f"e{i}").alias("exact")) for i, q in enumerate(qs)))).alias("x")).select("x.*")
+    rank = line.select("l_extendedprice").join(F.broadcast(guess)).groupBy("q", "exact").agg(F.avg(F.when(F.col("l_extendedprice") <= F.col("v"), 1.0).otherwise(0.0)).alias("r"))
+    return rank.select("q", "exact", (F.abs(F.col("r") - F.col("q")) < 0.03).alias("close"))
 
 
 SINGLE = " UNION ALL ".join(f"SELECT '{t}' AS \"table\", '{c}' AS field, count(*) = count(DISTINCT {c}) AS is_key FROM {t}" for t, cs in COLUMNS.items() for c in cs)
@@ -176,7 +187,7 @@ def identical_documents(spark: SparkSession, sf: str) -> DataFrame:
 
 
 SHINGLES = f"""w AS (SELECT {{key}}, regexp_extract_all(lower(text), '[a-z0-9]+') AS w FROM {{table}}),
-g AS (SELECT {{key}}, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) AS s FROM w WHERE len(w) >= 5),
+g AS (SELECT {{key}}, unnest(CASE WHEN len(w) >= 5 THEN list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) ELSE [array_to_string(w, ' ')] END) AS s FROM w WHERE len(w) > 0),
 x AS (SELECT DISTINCT {{key}}, {HASH.format('s')} % 2147483647 AS x FROM g)"""
 DOCS = SHINGLES.format(key="doc_id", table="documents")
 
@@ -191,11 +202,23 @@ p AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS shared FROM y a JOIN y b
 j AS (SELECT a, b, round(shared / (na.n + nb.n - shared), 6) AS jaccard FROM p JOIN n na ON na.doc_id = a JOIN n nb ON nb.doc_id = b)"""
 
 
+BANDS, ROWS = 16, 4
+
+
 @query("FP-4", sql=f"WITH {PAIRS} SELECT a, b, jaccard FROM j WHERE jaccard >= 0.8")
 def similar_documents(spark: SparkSession, sf: str) -> DataFrame:
-    """Representatives only; at 16 bands of 2 rows a pair at 0.8 is missed less often than once in ten million."""
+    """Representatives only (`similar_membership` has the rest); at 16 bands of 4 rows a pair at 0.8 is missed twice in ten
+    thousand times, one at 0.85 once in half a million."""
     sets = materialised(ct.shingles(read(spark, sf, "documents"), "doc_id", "text"), "sets")
-    return ct.similar(sets, "doc_id", bands=16, rows=2, least=0.8)
+    return ct.similar(sets, "doc_id", bands=BANDS, rows=ROWS, least=0.8)
+
+
+@query("FP-4", sql=f"WITH {DOCS}, z AS (SELECT doc_id, list_sort(list(x)) AS l FROM x GROUP BY 1) SELECT doc_id, min(doc_id) OVER (PARTITION BY l) AS rep, count(*) OVER (PARTITION BY l) AS n_alike FROM z")
+def similar_membership(spark: SparkSession, sf: str) -> DataFrame:
+    """Which representative stands for each document, and for how many: texts of equal shingles, though they may differ."""
+    rep = ct.representatives(ct.shingles(read(spark, sf, "documents"), "doc_id", "text"), "doc_id")
+    sizes = rep.groupBy("rep").agg(F.count(F.lit(1)).alias("n_alike"))
+    return rep.join(sizes, "rep").select("doc_id", "rep", "n_alike")
 
 
 @query("FP-7", sql=f"WITH {PAIRS} SELECT a, b, jaccard FROM j WHERE jaccard >= 0.5")
@@ -204,16 +227,21 @@ def similar_documents_exact(spark: SparkSession, sf: str) -> DataFrame:
     return ct.similar_exact(sets, "doc_id", 0.5)
 
 
-@query("FP-A1", sql=f"WITH {PAIRS} SELECT (SELECT count(*) FROM j WHERE jaccard >= 0.8) AS n_exact, (SELECT count(*) FROM j WHERE jaccard >= 0.8) AS n_found, 1.0::DOUBLE AS recall, true AS few_candidates")
+SIGNED = "sg AS (SELECT doc_id, " + ", ".join(f"min((x * {a} + {b}) % 2147483647) AS h{i}" for i, (a, b) in enumerate(ct.coefficients(BANDS * ROWS))) + " FROM y GROUP BY 1),\nbd AS (" + " UNION ALL ".join(f"SELECT doc_id, {i} AS band, [{', '.join(f'h{i * ROWS + j}' for j in range(ROWS))}] AS k FROM sg" for i in range(BANDS)) + "),\ncd AS (SELECT DISTINCT a.doc_id AS a, b.doc_id AS b FROM bd a JOIN bd b ON a.band = b.band AND a.k = b.k AND a.doc_id < b.doc_id)"
+
+
+@query("FP-A1", sql=f"""WITH {PAIRS}, {SIGNED}
+SELECT (SELECT count(*) FROM j WHERE jaccard >= 0.8) AS n_exact, (SELECT count(*) FROM j SEMI JOIN cd ON j.a = cd.a AND j.b = cd.b WHERE jaccard >= 0.8) AS n_found, (SELECT count(*) FROM cd) AS n_looked, (SELECT count(*) FROM n) AS n_docs""")
 def lsh_quality(spark: SparkSession, sf: str) -> DataFrame:
-    """Recall at 0.8 with 8 bands of 4 rows and 16 of 2, against all pairs; the share of pairs that were looked at."""
+    """Pairs at 0.8 among representatives, how many of them the bands propose, and how many pairs they propose at all."""
     sets = materialised(ct.shingles(read(spark, sf, "documents"), "doc_id", "text"), "sets")
-    exact = ct.similar_exact(sets, "doc_id", 0.8).select("a", "b")
-    found = ct.similar(sets, "doc_id", bands=16, rows=2, least=0.8).select("a", "b")
-    looked = ct.band_pairs(ct.minhash(sets, "doc_id", 32), "doc_id", 16, 2).agg(F.count(F.lit(1)).alias("looked"))
-    n = sets.agg(F.count_distinct("doc_id").alias("n"))
-    counts = exact.agg(F.count(F.lit(1)).alias("n_exact")).crossJoin(F.broadcast(found.join(exact, ["a", "b"], "left_semi").agg(F.count(F.lit(1)).alias("n_found")))).crossJoin(F.broadcast(looked)).crossJoin(F.broadcast(n))
-    return counts.select("n_exact", "n_found", F.coalesce(F.try_divide("n_found", "n_exact"), F.lit(1.0)).alias("recall"), (F.col("looked") < 0.2 * F.col("n") * F.col("n") / 2).alias("few_candidates"))
+    own = ct.representatives(sets, "doc_id").filter("doc_id = rep").select("doc_id")
+    kept = materialised(sets.join(own, "doc_id", "left_semi"), "kept")
+    exact = materialised(ct.similar_exact(kept, "doc_id", 0.8).select("a", "b"), "exact")
+    looked = materialised(ct.band_pairs(ct.minhash(kept, "doc_id", BANDS * ROWS), "doc_id", BANDS, ROWS), "looked")
+    n = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    parts = [n(exact, "n_exact"), n(looked.join(exact, ["a", "b"], "left_semi"), "n_found"), n(looked, "n_looked"), n(own, "n_docs")]
+    return parts[0].crossJoin(F.broadcast(parts[1])).crossJoin(F.broadcast(parts[2])).crossJoin(F.broadcast(parts[3]))
 
 
 @query("FP-7b", sql=f"WITH {DOCS}, {SHINGLES.format(key='item_id', table='benchmark').replace('w AS', 'w2 AS', 1).replace('g AS', 'g2 AS', 1).replace('x AS', 'x2 AS', 1).replace('FROM w ', 'FROM w2 ').replace('FROM g', 'FROM g2')}, m AS (SELECT item_id, count(*) AS n FROM x2 GROUP BY 1) SELECT item_id, doc_id, round(count(*) / any_value(n), 6) AS share FROM x2 JOIN x ON x.x = x2.x JOIN m USING (item_id) GROUP BY 1, 2 HAVING count(*) / any_value(n) >= 0.5")
@@ -222,16 +250,18 @@ def benchmark_overlap(spark: SparkSession, sf: str) -> DataFrame:
     return ct.containment(ct.shingles(read(spark, sf, "benchmark"), "item_id", "text"), docs, "item_id", "doc_id", 0.5)
 
 
-@query("FP-5", sql="SELECT true AS close, count(*) AS n FROM embeddings a JOIN embeddings b ON b.vec_id = a.vec_id + 1")
+@query("FP-5", sql="""
+WITH p AS (SELECT list_transform(a.embedding, lambda x: x::DOUBLE) AS x, list_transform(b.embedding, lambda x: x::DOUBLE) AS y FROM embeddings a JOIN embeddings b ON b.vec_id = a.vec_id + 1)
+SELECT count(*) AS n, round(avg(acos(list_dot_product(x, y) / sqrt(list_dot_product(x, x) * list_dot_product(y, y)))), 4) AS angle, true AS close FROM p""")
 def similar_vectors(spark: SparkSession, sf: str) -> DataFrame:
-    """The angle between neighbours by 128 planes, against the true one: its mean error stays under 0.15 radians."""
+    """The mean angle between neighbours, and whether 128 planes guess each within 0.15 radians on average."""
     rows = read(spark, sf, "embeddings").select("vec_id", "embedding", ct.hyperplane_bits("embedding", 128, 64).alias("bits"))
     a, b = rows.alias("a"), rows.alias("b")
     met = a.join(b, F.col("a.vec_id") + 1 == F.col("b.vec_id"))
     dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q), F.lit(0.0), lambda s, v: s + v)
     true = F.acos(dot("a.embedding", "b.embedding") / F.sqrt(dot("a.embedding", "a.embedding") * dot("b.embedding", "b.embedding")))
     guess = F.aggregate(F.zip_with("a.bits", "b.bits", lambda p, q: F.when(p != q, 1).otherwise(0)), F.lit(0), lambda s, v: s + v) / 128 * F.pi()
-    return met.agg((F.avg(F.abs(true - guess)) < 0.15).alias("close"), F.count(F.lit(1)).alias("n"))
+    return met.agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(true), 4).alias("angle"), (F.avg(F.abs(true - guess)) < 0.15).alias("close"))
 
 
 COLS = f"cv AS (SELECT DISTINCT \"table\" || '.' || \"column\" AS c, value FROM ({CELLS}) WHERE value IS NOT NULL), cn AS (SELECT c, count(*) AS n FROM cv GROUP BY 1), cb AS (SELECT a.c AS a, b.c AS b, count(*) AS shared FROM cv a JOIN cv b ON a.value = b.value AND a.c <> b.c GROUP BY 1, 2)"
@@ -241,16 +271,17 @@ COLS = f"cv AS (SELECT DISTINCT \"table\" || '.' || \"column\" AS c, value FROM
 def similar_columns(spark: SparkSession, sf: str) -> DataFrame:
     sets = materialised(_whole(spark, sf).filter("value is not null").select(F.concat_ws(".", "table", "column").alias("c"), (portable_hash(F.col("value")) % ct.PRIME).alias("x")).distinct(), "sets")
     pairs = ct.band_pairs(ct.minhash(sets, "c", 32), "c", 16, 2)
-    return ct.verify_pairs(pairs, sets, "c", 0.8)
+    return ct.verify_large(pairs, sets, "c", 0.8)
 
 
 @query("JC-1", sql=f"WITH {COLS} SELECT a, b FROM cb JOIN cn ON cn.c = a WHERE shared / n >= 0.999")
 def join_candidates(spark: SparkSession, sf: str) -> DataFrame:
-    """Sketches propose, the values of the proposed columns decide."""
+    """Sketches propose pairs of columns; only values of columns in such a pair are read again to decide."""
     cells = _whole(spark, sf)
-    proposed = ct.theta_overlap(cells, 0.9).select("a", "b")
-    exact = ct.value_overlap(cells, 0.999)
-    return exact.join(F.broadcast(proposed), ["a", "b"], "left_semi").select("a", "b")
+    proposed = materialised(ct.theta_overlap(cells, 0.9).select("a", "b"), "proposed")
+    named = proposed.select(F.col("a").alias("c")).union(proposed.select("b")).distinct()
+    asked = cells.join(F.broadcast(named), F.concat_ws(".", "table", "column") == F.col("c"), "left_semi")  # a row for each column at most
+    return ct.value_overlap(asked, 0.999).join(F.broadcast(proposed), ["a", "b"], "left_semi").select("a", "b")
 
 
 @query("JC-2", sql=f"WITH {COLS} SELECT a, b, round(shared / n, 6) AS share FROM cb JOIN cn ON cn.c = a WHERE round(shared / n, 6) >= 0.5")
@@ -274,15 +305,26 @@ def _definitions(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(_DEFS, "def_id string, no int, wire string")
 
 
-def _candidates(spark: SparkSession, sf: str) -> DataFrame:
+def _observed(spark: SparkSession, sf: str) -> DataFrame:
+    """Fields of a few records of each table, from their bytes."""
     out = None
     for t in SHAPES:
-        one = sm.observed_fields(read(spark, sf, t), t)
+        one = sm.encoded_records(read(spark, sf, t), t)
         out = one if out is None else out.union(one)
-    return sm.match_definitions(out, _definitions(spark))
+    return materialised(sm.observed_fields(out), "observed")
+
+
+def _candidates(spark: SparkSession, sf: str) -> DataFrame:
+    return sm.match_definitions(_observed(spark, sf), _definitions(spark))
 
 
-@query("SM-1", "SM-B", sql=f"WITH {_DEF_SQL} SELECT dataset, def_id FROM ca")
+@query("SM-B", sql=f"WITH {_DEF_SQL} SELECT dataset, def_id, round(score, 6) AS score FROM ca")
+def schema_candidates_brute(spark: SparkSession, sf: str) -> DataFrame:
+    """The baseline: every dataset against every definition, field by field."""
+    return sm.match_brute(_observed(spark, sf), _definitions(spark))
+
+
+@query("SM-1", sql=f"WITH {_DEF_SQL} SELECT dataset, def_id FROM ca")
 def schema_candidates(spark: SparkSession, sf: str) -> DataFrame:
     return _candidates(spark, sf).select("dataset", "def_id")
 
@@ -313,10 +355,14 @@ def schema_accuracy(spark: SparkSession, sf: str) -> DataFrame:
     return k.agg(F.count(F.when(right, 1)).alias("hit_any"), F.count(F.when(right & (F.col("r") == 1), 1)).alias("hit_first"), F.round(F.count(F.lit(1)) / F.count_distinct("dataset"), 6).alias("per_dataset"))
 
 
-@query("SE-1", sql="SELECT * FROM (VALUES ('o_orderdate', 'calendar day'), ('l_discount', 'price reduction'), ('l_discount', 'single line'), ('c_acctbal', 'account balance')) t(field, phrase)")
+STOP = ("the", "of", "a", "for", "in", "and", "each")
+#: A comment for every field, by a rule on its name and table.
+COMMENTS = {c: f"The {c.split('_', 1)[-1]} of each {t} record{', and a second note' if len(c) % 3 == 0 else ''}." for t, cs in COLUMNS.items() for c in cs}
+
+
+@query("SE-1", sql="WITH c AS (SELECT * FROM (VALUES " + ", ".join(f"('{k}', '{v}')" for k, v in COMMENTS.items()) + ") t(field, comment)), p AS (SELECT field, unnest(string_split(regexp_replace(lower(comment), '\\b(" + "|".join(sorted(STOP)) + ")\\b|[^a-z ]', '|', 'g'), '|')) AS p FROM c) SELECT DISTINCT field, trim(regexp_replace(p, ' +', ' ', 'g')) AS phrase FROM p WHERE trim(regexp_replace(p, ' +', ' ', 'g')) LIKE '% %'")
 def comment_phrases(spark: SparkSession, sf: str) -> DataFrame:
-    comments = {"o_orderdate": "The calendar day of the order.", "l_discount": "A price reduction for a single line.", "c_acctbal": "Account balance, in money", "n_name": "Name"}
-    return sm.comment_phrases(spark, comments, {"the", "of", "a", "for", "in", "and"})
+    return sm.comment_phrases(spark, COMMENTS, set(STOP))
 
 
 @query("SE-2", sql=f"WITH cv AS (SELECT DISTINCT \"table\", \"column\", value FROM ({CELLS}) WHERE value IS NOT NULL), rf AS (SELECT n_nationkey::VARCHAR AS value, 'nation' AS entity FROM nation UNION SELECT p_partkey::VARCHAR, 'part' FROM part), n AS (SELECT \"table\", \"column\", count(*) AS n FROM cv GROUP BY 1, 2) SELECT cv.\"table\", cv.\"column\", entity, round(count(*) / any_value(n.n), 6) AS share FROM cv JOIN rf USING (value) JOIN n ON n.\"table\" = cv.\"table\" AND n.\"column\" = cv.\"column\" GROUP BY 1, 2, 3 HAVING round(count(*) / any_value(n.n), 6) >= 0.95")

@@ -9,6 +9,7 @@ from lakecatalog.functions import abstraction as ab
 from lakecatalog.operators import clusters
 from lakecatalog.plans.registry import query
 from lakecatalog.sources import views
+from lakecatalog.sources.staging import materialised
 from lakecatalog.sources.tables import read
 
 
@@ -73,30 +74,59 @@ lev AS (SELECT *, CASE dl WHEN 0 THEN day WHEN 1 THEN left(day, 8) || '<day>' WH
 nod AS (SELECT dl AS date_level, vl AS version_level, '/lake/orders/' || segment || '/cust-' || owner || '/dc-' || dc || '/' || dpart || '/' || vpart AS node, dataset, owner, team, segment, dc, dpart, vpart FROM lev)"""
 
 
-@query("LT-2", "W3", views=("ord",), sql=f"WITH {LATTICE} SELECT DISTINCT node, date_level, version_level FROM nod")
+LATTICE5 = """
+lev AS (SELECT *, CASE dl WHEN 0 THEN day WHEN 1 THEN left(day, 8) || '<day>' WHEN 2 THEN left(day, 5) || '<month>' ELSE '<date>' END AS dpart, CASE vl WHEN 0 THEN 'v' || version ELSE '<version>' END AS vpart, CASE cl WHEN 0 THEN 'dc-' || dc ELSE '<dc>' END AS cpart
+        FROM (SELECT DISTINCT dataset, segment, owner, dc, day, version FROM ord), (SELECT unnest([0, 1, 2, 3]) AS dl), (SELECT unnest([0, 1]) AS vl), (SELECT unnest([0, 1]) AS cl)),
+nod AS (SELECT 0 AS uuid_level, dl AS date_level, 0 AS machine_level, cl AS dc_level, vl AS version_level, '/lake/orders/' || segment || '/cust-' || owner || '/' || cpart || '/' || dpart || '/' || vpart AS node, dataset FROM lev)"""
+LEVELS = ", ".join(ab.LEVELS)
+
+
+@query("LT-2", "W3", views=("ord",), sql=f"WITH {LATTICE5} SELECT DISTINCT node, {LEVELS} FROM nod")
 def lattice_nodes(spark: SparkSession, sf: str) -> DataFrame:
     return ab.lattice(views.order_datasets(spark, sf)).distinct()
 
 
-@query("LT-4", "W3", views=("ord",), sql=f"WITH {LATTICE} SELECT node, date_level, version_level, count(*) AS n FROM nod GROUP BY ALL")
+@query("LT-4", "W3", views=("ord",), sql=f"WITH {LATTICE5} SELECT node, {LEVELS}, count(*) AS n FROM nod GROUP BY ALL")
 def lattice_sizes(spark: SparkSession, sf: str) -> DataFrame:
     return ab.lattice_sizes(views.order_datasets(spark, sf))
 
 
-@query("LT-3", "W3", views=("ord",), sql=f"""WITH {LATTICE}
-SELECT DISTINCT a.node AS child, b.node AS parent, CASE WHEN a.date_level + 1 = b.date_level THEN 'date' ELSE 'version' END AS dim
-FROM nod a JOIN nod b ON a.dataset = b.dataset AND ((a.date_level + 1 = b.date_level AND a.version_level = b.version_level) OR (a.date_level = b.date_level AND a.version_level + 1 = b.version_level))""")
+@query("LT-3", "W3", views=("ord",), sql=f"""WITH {LATTICE5}
+SELECT DISTINCT a.node AS child, b.node AS parent, CASE WHEN a.date_level < b.date_level THEN 'date' WHEN a.dc_level < b.dc_level THEN 'dc' ELSE 'version' END AS dim
+FROM nod a JOIN nod b ON a.dataset = b.dataset AND a.date_level <= b.date_level AND a.dc_level <= b.dc_level AND a.version_level <= b.version_level
+  AND (b.date_level - a.date_level) + (b.dc_level - a.dc_level) + (b.version_level - a.version_level) = 1""")
 def lattice_edges(spark: SparkSession, sf: str) -> DataFrame:
     return ab.cover_edges(views.order_datasets(spark, sf))
 
 
-@query("LT-3", "W3", sql="""
-WITH n AS (SELECT (i % 4)::INT AS d, (i // 4)::INT AS v FROM range(8) t(i))
-SELECT a.d AS date_a, a.v AS version_a, b.d AS date_b, b.v AS version_b, CASE WHEN a.d > b.d THEN a.d ELSE b.d END AS date_lub, CASE WHEN a.v > b.v THEN a.v ELSE b.v END AS version_lub FROM n a, n b""")
+@query("LT-2", "LT-4", "W3", sql=f"""
+WITH p AS (SELECT split_part(split_part(url, '://', 2), '/', 1) AS host, CASE page_id % 2 WHEN 0 THEN 'EUROPE' ELSE 'ASIA' END AS dc, '2024-01-' || lpad((page_id % 28 + 1)::VARCHAR, 2, '0') AS day, page_id % 3 AS v, md5(page_id::VARCHAR) AS h FROM pages),
+q AS (SELECT *, substr(h, 1, 8) || '-' || substr(h, 9, 4) || '-' || substr(h, 13, 4) || '-' || substr(h, 17, 4) || '-' || substr(h, 21, 12) AS u FROM p),
+l AS (SELECT '/logs/' || CASE machine_level WHEN 0 THEN host ELSE '<machine>' END || '/' || CASE dc_level WHEN 0 THEN 'dc-' || dc ELSE '<dc>' END || '/' || CASE date_level WHEN 0 THEN day WHEN 1 THEN left(day, 8) || '<day>' WHEN 2 THEN left(day, 5) || '<month>' ELSE '<date>' END || '/' || CASE version_level WHEN 0 THEN 'v' || v ELSE '<version>' END || '/' || CASE uuid_level WHEN 0 THEN u ELSE '<uuid>' END AS node, {LEVELS}
+  FROM q, (SELECT unnest([0, 1]) AS uuid_level), (SELECT unnest([0, 1, 2, 3]) AS date_level), (SELECT unnest([0, 1]) AS machine_level), (SELECT unnest([0, 1]) AS dc_level), (SELECT unnest([0, 1]) AS version_level))
+SELECT node, {LEVELS}, count(*) AS n FROM l GROUP BY ALL""")
+def lattice_five(spark: SparkSession, sf: str) -> DataFrame:
+    """All five dimensions: 64 nodes for each path, with their sizes."""
+    return ab.lattice_sizes(_five(spark, sf), centres=("EUROPE", "ASIA"), suffixes=ab.MACHINE_SUFFIXES)
+
+
+def _five(spark: SparkSession, sf: str) -> DataFrame:
+    h, host = F.md5(F.col("page_id").cast("string")), F.split_part(F.split_part("url", F.lit("://"), F.lit(2)), F.lit("/"), F.lit(1))
+    uuid = F.concat_ws("-", *(F.substring(h, s, n) for s, n in ((1, 8), (9, 4), (13, 4), (17, 4), (21, 12))))
+    day = F.concat(F.lit("2024-01-"), F.lpad((F.col("page_id") % 28 + 1).cast("string"), 2, "0"))
+    dc = F.when(F.col("page_id") % 2 == 0, "dc-EUROPE").otherwise("dc-ASIA")
+    return read(spark, sf, "pages").select(F.concat_ws("/", F.lit("/logs"), host, dc, day, F.concat(F.lit("v"), (F.col("page_id") % 3).cast("string")), uuid).alias("path"))
+
+
+GRID = {"date": "{} % 4", "uuid": "({} // 4) % 2", "machine": "({} // 8) % 2", "dc": "({} // 16) % 2", "version": "({} // 32) % 2"}
+
+
+@query("LT-3", "W3", sql="WITH n AS (SELECT i::INT AS i, " + ", ".join(f"({e.format('i')})::INT AS {d}" for d, e in GRID.items()) + " FROM range(64) t(i)) SELECT a.i AS a, b.i AS b, " + ", ".join(f"CASE WHEN a.{d} > b.{d} THEN a.{d} ELSE b.{d} END AS {d}_lub" for d in GRID) + " FROM n a, n b")
 def lattice_lub(spark: SparkSession, sf: str) -> DataFrame:
-    n = spark.range(64).select(*((F.expr(e)).cast("int").alias(c) for c, e in (("date_a", "id % 4"), ("version_a", "(id div 4) % 2"), ("date_b", "(id div 8) % 4"), ("version_b", "id div 32"))))
-    up = ab.lub({"date": F.col("date_a"), "version": F.col("version_a")}, {"date": F.col("date_b"), "version": F.col("version_b")})
-    return n.withColumns({"date_lub": up["date"], "version_lub": up["version"]})
+    """Every pair of the 64 level vectors of five dimensions, with their least upper bound."""
+    n = spark.range(4096).select((F.col("id") % 64).cast("int").alias("a"), F.expr("cast(id div 64 as int)").alias("b"))
+    level = lambda of: {d: F.expr(f"cast({e.format(of).replace('//', 'div')} as int)") for d, e in GRID.items()}
+    return n.withColumns({f"{d}_lub": c for d, c in ab.lub(level("a"), level("b")).items()})
 
 
 @query("CL-1", views=("ord",), sql="SELECT DISTINCT dataset AS path, top AS cluster FROM ord")
@@ -189,12 +219,44 @@ def cluster_meta(spark: SparkSession, sf: str) -> DataFrame:
 VIEW = "v AS (SELECT path, cluster, CASE WHEN a THEN schema_label ELSE value END AS value, CASE WHEN a THEN 'analysed' WHEN value IS NOT NULL THEN 'propagated' ELSE 'none' END AS origin, schema_label FROM d JOIN m USING (cluster))"
 
 
-@query("PR-2", "PR-3", "W4", views=("ord",), sql=f"WITH {META}, {VIEW} SELECT path, cluster, value, origin FROM v")
+@query("PR-2", views=("ord",), sql=f"WITH {META}, {VIEW} SELECT path, cluster, value, origin FROM v")
 def propagate_on_demand(spark: SparkSession, sf: str) -> DataFrame:
     rows = _analysed(spark, sf)
     return clusters.propagate_on_demand(rows, clusters.cluster_meta(rows, "schema_label", "analysed"), "schema_label", "analysed")
 
 
+@query("PR-3", views=("ord",), sql=f"WITH {META}, {VIEW} SELECT path, cluster, value, origin FROM v")
+def propagate_materialised(spark: SparkSession, sf: str) -> DataFrame:
+    """The same values written out for every member; a reader no longer needs the clusters."""
+    return materialised(propagate_on_demand(spark, sf), "propagated")
+
+
+@query("PR-3", "PR-A1", views=("ord",), sql=f"WITH {META}, {VIEW} SELECT (SELECT count(*) FROM m WHERE value IS NOT NULL) AS n_on_demand, (SELECT count(*) FROM v WHERE origin = 'propagated') AS n_written")
+def propagation_cost(spark: SparkSession, sf: str) -> DataFrame:
+    """Values that have to be kept up to date: one for each cluster on demand, one for each member if written out."""
+    rows = _analysed(spark, sf)
+    meta = clusters.cluster_meta(rows, "schema_label", "analysed")
+    view = clusters.propagate_on_demand(rows, meta, "schema_label", "analysed")
+    return meta.agg(F.count("value").alias("n_on_demand")).crossJoin(F.broadcast(view.filter("origin = 'propagated'").agg(F.count(F.lit(1)).alias("n_written"))))
+
+
+OWNED, OWNER_VIEW = META.replace("schema_label", "owner"), VIEW.replace("schema_label", "owner")
+
+
+@query("PR-2", "W4", views=("ord",), sql=f"WITH {OWNED}, {OWNER_VIEW} SELECT path, cluster, value, origin FROM v")
+def propagate_owner(spark: SparkSession, sf: str) -> DataFrame:
+    """Nine of ten owners are hidden; clusters give them back."""
+    rows = _analysed(spark, sf)
+    return clusters.propagate_on_demand(rows, clusters.cluster_meta(rows, "owner", "analysed"), "owner", "analysed")
+
+
+@query("PR-A1", "W4", views=("ord",), sql=f"""WITH {OWNED}, {OWNER_VIEW}
+SELECT count(*) AS n, count(*) FILTER (origin = 'propagated') AS n_propagated, count(*) FILTER (origin = 'propagated' AND value = owner) AS n_right,
+  round(count(*) FILTER (origin = 'propagated' AND value = owner) / count(*) FILTER (origin = 'propagated'), 6) AS precision, round(count(value) / count(*), 6) AS coverage, round(1 - count(*) FILTER (origin = 'analysed') / count(*), 6) AS saved_share FROM v""")
+def owner_accuracy(spark: SparkSession, sf: str) -> DataFrame:
+    return clusters.propagation_accuracy(_analysed(spark, sf), propagate_owner(spark, sf), "owner")
+
+
 @query("PR-4", views=("ord",), sql="""
 WITH d AS (SELECT dataset AS path, min(top) AS cluster, sum(bytes) AS b FROM ord GROUP BY 1)
 SELECT path, cluster, row_number() OVER (PARTITION BY cluster ORDER BY round(b, 2) DESC, path) AS rank FROM d QUALIFY rank <= 3""")

@@ -7,8 +7,10 @@ from pyspark.sql import functions as F
 
 from lakecatalog.functions.abstraction import replace_date
 from lakecatalog.operators import clusters
+from lakecatalog.operators import content as ct
 from lakecatalog.operators import profile as pr
 from lakecatalog.operators import provenance as pv
+from lakecatalog.plans.q_content import PAIRS, similar_documents, similar_membership
 from lakecatalog.plans.registry import query
 from lakecatalog.sources import views
 from lakecatalog.sources.tables import read
@@ -64,13 +66,11 @@ def cross_links(spark: SparkSession, sf: str) -> DataFrame:
     return link("job", "/jobs/", "job").union(link("dataset", "/datasets/", "dataset"))
 
 
-@query("PF-6", sql="SELECT a.doc_id, b.doc_id AS similar_id FROM (SELECT doc_id, text, row_number() OVER (PARTITION BY text ORDER BY doc_id) AS r FROM documents) a JOIN (SELECT doc_id, text, row_number() OVER (PARTITION BY text ORDER BY doc_id) AS r FROM documents) b ON a.text = b.text AND b.r = a.r + 1")
+@query("PF-6", sql=f"""WITH {PAIRS}, e AS (SELECT a AS doc_id, b AS similar_id, jaccard FROM j WHERE jaccard >= 0.8 UNION ALL SELECT b, a, jaccard FROM j WHERE jaccard >= 0.8)
+SELECT doc_id, similar_id, jaccard, row_number() OVER (PARTITION BY doc_id ORDER BY jaccard DESC, similar_id) AS place FROM e QUALIFY place <= 3""")
 def profile_similar(spark: SparkSession, sf: str) -> DataFrame:
-    """The next copy of each dataset; classes may be large, so a profile names one neighbour and the class."""
-    from pyspark.sql import Window
-
-    docs = read(spark, sf, "documents").select("doc_id", F.sha2("text", 256).alias("h"))
-    return docs.withColumn("similar_id", F.lead("doc_id").over(Window.partitionBy("h").orderBy("doc_id"))).filter("similar_id is not null").select("doc_id", "similar_id")
+    """The three datasets that are most like each one, by content; `similar_membership` has those of equal content."""
+    return ct.similar_top(similar_documents(spark, sf), 3).select(F.col("dataset").alias("doc_id"), F.col("similar").alias("similar_id"), "jaccard", "place")
 
 
 @query("PF-7", "W13", sql="SELECT source, CASE WHEN quality = 1 THEN 'described' ELSE 'rough' END AS tag, count(*) AS n, min(doc_id) AS first_id FROM documents JOIN labels USING (doc_id) GROUP BY 1, 2")
@@ -205,25 +205,32 @@ def alert_quality(spark: SparkSession, sf: str) -> DataFrame:
     return k.agg(n(F.col("bad")).alias("n_faults"), n(F.col("bad") & F.col("low")).alias("n_caught"), n(F.col("low")).alias("n_alerts"), F.round(n(F.col("bad") & F.col("low")) / n(F.col("bad")), 6).alias("recall"))
 
 
-@query("PV-13", "W13", sql="""
-WITH a AS (SELECT doc_id, source, min(doc_id) OVER (PARTITION BY text) AS master FROM documents) SELECT a.master, a.doc_id AS copy, m.source <> a.source AS crosses FROM a JOIN documents m ON m.doc_id = a.master WHERE a.doc_id <> a.master""")
+@query("PV-13", "W13", sql=f"""WITH {PAIRS}, q AS (SELECT doc_id, min(doc_id) OVER (PARTITION BY l) AS rep FROM z),
+e AS (SELECT a, b, jaccard FROM j WHERE jaccard >= 0.8 UNION ALL SELECT rep, doc_id, 1.0 FROM q WHERE rep <> doc_id), f AS (SELECT a AS master, b AS copy, jaccard FROM e UNION ALL SELECT b, a, jaccard FROM e)
+SELECT master, copy, jaccard::DOUBLE AS jaccard, m.source <> c.source AS crosses FROM f JOIN documents m ON m.doc_id = master JOIN documents c ON c.doc_id = copy WHERE master % 2 = 0 AND m.n_chars // 64 = c.n_chars // 64""")
 def derived_copies(spark: SparkSession, sf: str) -> DataFrame:
-    """The master of each copy: the first dataset with that content; the edge is from master to copy."""
-    docs = read(spark, sf, "documents").select("doc_id", "source", F.sha2("text", 256).alias("h"))
-    first = docs.groupBy("h").agg(F.min(F.struct("doc_id", "source")).alias("m"))
-    return docs.join(first, "h").filter("doc_id <> m.doc_id").select(F.col("m.doc_id").alias("master"), F.col("doc_id").alias("copy"), (F.col("m.source") != F.col("source")).alias("crosses"))
+    """A copy is a dataset that a job made of another (an edge) and that is like it (content): near ones among the
+    representatives, equal ones from the representative."""
+    docs = read(spark, sf, "documents")
+    member = similar_membership(spark, sf).filter("doc_id <> rep").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"), F.lit(1.0).alias("jaccard"))
+    found = pv.derived_copies(similar_documents(spark, sf).union(member), views.document_log(spark, sf))
+    source = lambda key, name: docs.select(F.col("doc_id").alias(key), F.col("source").alias(name))
+    return found.join(source("master", "sm"), "master").join(source("copy", "sc"), "copy").select("master", "copy", "jaccard", (F.col("sm") != F.col("sc")).alias("crosses"))
 
 
 @query("W12", views=("doc", "chain"), sql="""
-WITH hits AS (SELECT doc_id, path, store, described FROM doc WHERE list_contains(string_split(replace(lower(text), chr(10), ' '), ' '), 'license.') OR list_contains(string_split(replace(lower(text), chr(10), ' '), ' '), 'license,')),
-used AS (SELECT 'conv/' || (doc_id % 100) || '/0' AS src, doc_id, path, store FROM hits), imp AS (SELECT doc_id, path, store, count(dst) AS n_below FROM used LEFT JOIN (SELECT 'conv/' || a.conv_id || '/' || a.turn AS src, b.turn AS dst FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND a.turn < b.turn) USING (src) GROUP BY 1, 2, 3)
-SELECT store AS team, count(*) AS n_found, sum(n_below)::BIGINT AS n_below FROM imp GROUP BY 1""")
+WITH hits AS (SELECT doc_id, path, store, sensitive FROM doc WHERE list_contains(string_split(replace(lower(text), chr(10), ' '), ' '), 'license.') OR list_contains(string_split(replace(lower(text), chr(10), ' '), ' '), 'license,')),
+used AS (SELECT 'conv/' || (doc_id % 100) || '/0' AS src, doc_id, path, store, sensitive FROM hits), imp AS (SELECT doc_id, path, store, sensitive, count(dst) AS n_below FROM used LEFT JOIN (SELECT 'conv/' || a.conv_id || '/' || a.turn AS src, b.turn AS dst FROM conversations a JOIN conversations b ON a.conv_id = b.conv_id AND a.turn < b.turn) USING (src) GROUP BY 1, 2, 3, 4)
+SELECT store AS team, count(*) AS n_found, sum(n_below)::BIGINT AS n_below, count(*) FILTER (sensitive) AS n_alerts, count(DISTINCT CASE WHEN sensitive AND n_below > 0 THEN (doc_id % 100) % 7 END) AS n_notified FROM imp GROUP BY 1""")
 def team_story(spark: SparkSession, sf: str) -> DataFrame:
-    """A team looks for datasets by a word, follows what is made of them, and learns whom to tell: search, closure and
-    impact in one plan."""
+    """A team looks for datasets by a word, follows what is made of them, is alerted to sensitive ones, and notifies the
+    owners of what lies below: search, closure, checks and impact in one plan."""
     docs = views.documents(spark, sf)
     words = F.split(F.regexp_replace(F.lower("text"), "\n", " "), " ")
-    hits = docs.filter(F.array_contains(words, "license.") | F.array_contains(words, "license,")).select("doc_id", "path", "store", F.concat(F.lit("conv/"), (F.col("doc_id") % 100).cast("string"), F.lit("/0")).alias("src"))
+    hits = docs.filter(F.array_contains(words, "license.") | F.array_contains(words, "license,"))
+    hits = hits.select("doc_id", "path", "store", "sensitive", F.concat(F.lit("conv/"), (F.col("doc_id") % 100).cast("string"), F.lit("/0")).alias("src"))
     below = pv.closure_full(views.chain_edges(spark, sf), doubling=True).groupBy("src").agg(F.count(F.lit(1)).alias("n"))
-    met = hits.join(below, "src", "left")
-    return met.groupBy(F.col("store").alias("team")).agg(F.count(F.lit(1)).alias("n_found"), F.sum(F.coalesce("n", F.lit(0))).alias("n_below"))
+    checked = pr.check(hits.join(below, "src", "left"), {"sensitive": ~F.col("sensitive")})
+    owner = F.when(~F.col("ok") & (F.col("n") > 0), (F.col("doc_id") % 100) % 7)
+    found = (F.count(F.lit(1)).alias("n_found"), F.sum(F.coalesce("n", F.lit(0))).alias("n_below"))
+    return checked.groupBy(F.col("store").alias("team")).agg(*found, F.count(F.when(~F.col("ok"), 1)).alias("n_alerts"), F.count_distinct(owner).alias("n_notified"))

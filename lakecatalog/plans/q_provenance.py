@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from lakecatalog.operators import importance as im
 from lakecatalog.operators import provenance as pv
+from lakecatalog.operators.relational import positions
 from lakecatalog.plans.registry import query
 from lakecatalog.sources import views
 from lakecatalog.sources.tables import read
@@ -133,34 +134,61 @@ def recent_k_edges(spark: SparkSession, sf: str) -> DataFrame:
     return pv.recent_k(_edges(spark, sf), 3).select("src", "dst", "last_ts", "rank")
 
 
-@query("PV-10", views=("edge",), sql="SELECT src, dst, first_ts, last_ts FROM edge")
+def _split(spark: SparkSession, sf: str) -> tuple[DataFrame, DataFrame]:
+    """Links of what is older than a last start, and those merged with the newer ones."""
+    log, cut = views.access_log(spark, sf), F.lit("2024-01-15").cast("timestamp_ntz")
+    old = pv.materialised(pv.links(log.filter(F.col("ts") < cut)), "old-links")
+    return old, pv.link_incremental(old, log, cut)
+
+
+@query("PV-10", views=("acc",), sql="SELECT job, dataset, mode, min(ts) AS first_ts, max(ts) AS last_ts, count(*) AS n FROM acc GROUP BY ALL")
+def incremental_links(spark: SparkSession, sf: str) -> DataFrame:
+    return _split(spark, sf)[1]
+
+
+@query("PV-10", views=("edge",), sql="SELECT * FROM edge")
+def incremental_edges(spark: SparkSession, sf: str) -> DataFrame:
+    return pv.direct_edges(incremental_links(spark, sf))
+
+
+@query("PV-10", views=("edge",), sql=f"WITH {HOPS} SELECT * FROM s2")
 def incremental_closure(spark: SparkSession, sf: str) -> DataFrame:
-    log = views.access_log(spark, sf)
-    cut = F.lit("2024-01-15").cast("timestamp_ntz")
-    merged = pv.link_incremental(pv.links(log.filter(F.col("ts") < cut)), log, cut)
-    return pv.direct_edges(merged).select("src", "dst", "first_ts", "last_ts")
+    """The closure of the older edges, carried on by the added ones alone."""
+    old, merged = _split(spark, sf)
+    before = pv.materialised(pv.direct_edges(old), "old-edges")
+    edges = pv.materialised(pv.direct_edges(merged), "edges")
+    added = edges.join(before.select("src", "dst"), ["src", "dst"], "left_anti")
+    return pv.closure_incremental(pv.closure(before, 2), edges, added, 2).select("src", "dst", "hop")
 
 
-@query("PV-11", views=("acc",), sql="SELECT job, dataset, mode, min(ts) AS first_ts, max(ts) AS last_ts FROM acc GROUP BY ALL")
+@query("PV-11", views=("acc",), sql="SELECT job, dataset, mode, min(ts) AS first_ts, max(ts) AS last_ts, count(*) AS n FROM acc GROUP BY ALL")
 def relink_after_failure(spark: SparkSession, sf: str) -> DataFrame:
     """A run failed part-way: what it had written is merged with the whole redo, and nothing differs."""
     log = views.access_log(spark, sf)
     part = pv.links(log.filter("job % 3 = 0"))
-    return pv.merge_links(part, pv.links(log), part).select("job", "dataset", "mode", "first_ts", "last_ts")
+    return pv.merge_links(part, pv.links(log), part)
+
+
+def _omnivorous(spark: SparkSession, log: DataFrame) -> DataFrame:
+    """The log and a made job that reads every dataset and writes a thousand."""
+    at = F.lit("2000-01-01").cast("timestamp_ntz").alias("ts")
+    reads = log.select(F.lit(-1).cast("long").alias("job"), "dataset", F.lit("read").alias("mode"), at)
+    writes = spark.range(1000).select(F.lit(-1).cast("long").alias("job"), F.concat(F.lit("out/"), F.col("id").cast("string")).alias("dataset"), F.lit("write").alias("mode"), at)
+    return log.union(reads).union(writes)
 
 
 @query("PV-12", views=("ship",), sql="""
-WITH l AS (SELECT DISTINCT job, dataset, mode FROM ship UNION SELECT -1, dataset, 'read' FROM ship UNION SELECT -1, 'out/all', 'write')
-SELECT job, count(*) FILTER (mode = 'read') AS reads, count(*) FILTER (mode = 'write') AS writes FROM l GROUP BY 1 HAVING count(*) FILTER (mode = 'read') > 3 * (SELECT count(DISTINCT dataset) FROM ship) // 4""")
+WITH l AS (SELECT DISTINCT job, dataset, mode FROM ship UNION SELECT -1, dataset, 'read' FROM ship UNION SELECT -1, 'out/' || i, 'write' FROM range(1000) t(i)),
+s AS (SELECT job, count(*) FILTER (mode = 'read') AS reads, count(*) FILTER (mode = 'write') AS writes FROM l GROUP BY 1) SELECT * FROM s WHERE reads * writes > 400000""")
 def capped_jobs(spark: SparkSession, sf: str) -> DataFrame:
-    """One made job reads every dataset; the cap is relative to all datasets, so it holds at every size."""
-    log = views.ship_log(spark, sf)
-    reads = log.select(F.lit(-1).cast("long").alias("job"), "dataset", F.lit("read").alias("mode"), "ts")
-    made = spark.range(1).select(F.lit(-1).cast("long").alias("job"), F.lit("out/all").alias("dataset"), F.lit("write").alias("mode"), F.lit("2000-01-01").cast("timestamp_ntz").alias("ts"))
-    found = pv.links(log.union(reads).union(made))
-    n = log.agg(F.count_distinct("dataset").alias("n_all"))
-    sizes = found.groupBy("job").agg(F.count(F.when(F.col("mode") == "read", 1)).alias("reads"), F.count(F.when(F.col("mode") == "write", 1)).alias("writes"))
-    return sizes.crossJoin(F.broadcast(n)).filter("reads > 3 * n_all div 4").select("job", "reads", "writes")
+    """Jobs that would make more pairs than the cap allows, whatever the number of datasets."""
+    return pv.cap_jobs(pv.links(_omnivorous(spark, views.ship_log(spark, sf))), 400_000)[1]
+
+
+@query("PV-12", "PV-2", views=("edge",), sql="SELECT * FROM edge")
+def direct_edges_capped(spark: SparkSession, sf: str) -> DataFrame:
+    """With the cap, a job that links everything leaves the edges of the others as they are."""
+    return pv.direct_edges(pv.links(_omnivorous(spark, views.access_log(spark, sf))), limit=400_000)
 
 
 @query("PV-14", views=("star",), sql="""
@@ -251,13 +279,10 @@ x AS (SELECT r5.node, round(rank, 9) AS rank, coalesce(n, 0) AS n FROM r5 LEFT J
 y AS (SELECT *, row_number() OVER (ORDER BY rank DESC, node) AS a, row_number() OVER (ORDER BY n DESC, node) AS b FROM x)
 SELECT count(*) AS n_nodes, count(*) FILTER (a <= 20 AND b <= 20) AS both_in_top_20, round(corr(a, b), 4) AS spearman FROM y""")
 def rank_agreement(spark: SparkSession, sf: str) -> DataFrame:
-    from pyspark.sql import Window
-
     edges = _cluster_links(spark, sf)
     below = edges.groupBy(F.col("src").alias("node")).agg(F.count_distinct("dst").alias("n"))
     x = im.link_rank(edges, 5).join(below, "node", "left").select("node", F.round("rank", 9).alias("rank"), F.coalesce("n", F.lit(0)).alias("n"))
-    # ranks over clusters, a few thousand rows at any size of the log
-    y = x.withColumn("a", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("rank"), "node"))).withColumn("b", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("n"), "node")))
+    y = positions(positions(x, "a", F.desc("rank"), F.col("node")), "b", F.desc("n"), F.col("node"))
     return y.agg(F.count(F.lit(1)).alias("n_nodes"), F.count(F.when((F.col("a") <= 20) & (F.col("b") <= 20), 1)).alias("both_in_top_20"), F.round(F.corr("a", "b"), 4).alias("spearman"))
 
 

@@ -5,9 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from lakecatalog.extensions import Extensions
+from lakecatalog.functions import udfs
 from lakecatalog.operators import relational as rl
+from lakecatalog.operators.importance import static_importance
 from lakecatalog.plans.registry import query
-from lakecatalog.sources import views
+from lakecatalog.sources import formats, views
+from lakecatalog.sources.staging import shared_path
 from lakecatalog.sources.tables import read
 from lakecatalog.streaming import jobs
 
@@ -230,3 +234,48 @@ def dedup_log(spark: SparkSession, sf: str) -> DataFrame:
 def interval_join(spark: SparkSession, sf: str) -> DataFrame:
     log = views.access_log(spark, sf)
     return jobs.reads_after_writes(log.filter("mode = 'write'"), log.filter("mode = 'read'"))
+
+
+def _roundtrip(form: str):
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        path, orders = shared_path(spark, form), read(spark, sf, "orders")
+        formats.write(orders, path, form, partition_by=["o_orderstatus"])
+        return formats.load(spark, path, form, orders.schema).select(orders.columns)
+
+    run.__name__ = f"roundtrip_{form}"
+    query("OPS", sql="SELECT * FROM orders")(run)
+
+
+for _form in ("csv", "json", "orc"):
+    _roundtrip(_form)
+
+
+@query("OPS", "PF-1", sql="SELECT r_regionkey, '<article><h1>' || r_name || '</h1><table><tr><th>path</th><td>' || r_name || '</td></tr><tr><th>n</th><td>' || r_regionkey || '</td></tr></table></article>' AS page FROM region")
+def udf_profile_pages(spark: SparkSession, sf: str) -> DataFrame:
+    return read(spark, sf, "region").select("r_regionkey", udfs.html_pages()(F.struct(F.col("r_name").alias("path"), F.col("r_regionkey").alias("n"))).alias("page"))
+
+
+@query("OPS", sql="SELECT event_type, round((sum(value) - min(value) - max(value)) / (count(value) - 2), 2) AS mean FROM events GROUP BY 1")
+def udf_trimmed_mean(spark: SparkSession, sf: str) -> DataFrame:
+    return read(spark, sf, "events").groupBy("event_type").agg(F.round(udfs.trimmed_mean()("value"), 2).alias("mean"))
+
+
+@query("OPS", sql="SELECT l_returnflag, l_orderkey, l_linenumber, l_extendedprice FROM lineitem QUALIFY l_extendedprice = max(l_extendedprice) OVER (PARTITION BY l_returnflag)")
+def udf_largest_by_group(spark: SparkSession, sf: str) -> DataFrame:
+    rows = read(spark, sf, "lineitem").select("l_returnflag", "l_orderkey", "l_linenumber", "l_extendedprice")
+    best = rows.groupBy("l_returnflag", (F.col("l_orderkey") % 64).alias("_s")).agg(F.max("l_extendedprice").alias("_m"))  # a group is cut down before it meets a task
+    near = rows.withColumn("_s", F.col("l_orderkey") % 64).join(best, ["l_returnflag", "_s"]).filter("l_extendedprice = _m").select(rows.columns)
+    return udfs.largest_by_group(near, "l_returnflag", "l_extendedprice")
+
+
+@query("OPS", sql="SELECT o_orderkey, o_totalprice > 400000 AS large, o_orderkey % 3 + 0.5 * (o_totalprice > 400000)::INT AS score FROM orders WHERE NOT (o_orderstatus = 'F' OR o_orderkey % 5 = 0)")
+def extension_calls(spark: SparkSession, sf: str) -> DataFrame:
+    """An analyzer, two removal predicates and two signals, registered from outside."""
+    ext = Extensions()
+    ext.register("analyzer", "large")(lambda df: df.withColumn("large", F.col("o_totalprice") > 400000))
+    ext.register("predicate", "final")(lambda: F.col("o_orderstatus") == "F")
+    ext.register("predicate", "fifth")(lambda: F.col("o_orderkey") % 5 == 0)
+    ext.register("signal", "rest")(lambda: F.col("o_orderkey") % 3)
+    ext.register("signal", "large")(lambda: F.col("large").cast("int"))
+    rows = ext.analyse(read(spark, sf, "orders")).filter(~ext.removable())
+    return rows.select("o_orderkey", "large", static_importance(ext.signals({"rest": 1.0, "large": 0.5})).alias("score"))

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import json
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from lakecatalog.operators import running as rn
+from lakecatalog.operators.sandbox import sandbox
 from lakecatalog.plans.registry import query
 from lakecatalog.sources import views
+from lakecatalog.sources.staging import materialised
 from lakecatalog.sources.tables import read
 
 
@@ -188,22 +192,25 @@ def gc_conditional(spark: SparkSession, sf: str) -> DataFrame:
     return rn.conditional_write(rows.filter("not removable"), rows.filter(F.col("last_prov") > ntz("2000-01-01")).select("path"), "path")
 
 
-@query("GC-A1", "W10", views=("ord",), sql=f"""WITH {GC}, x AS (SELECT *, split_part(path, '-', -1)::BIGINT % 7 = 0 AS again, created <= TIMESTAMP '2000-01-01' AND greatest(created, coalesce(CASE WHEN last_prov <= TIMESTAMP '2000-01-01' THEN last_prov END, created)) < TIMESTAMP '2000-01-01' - INTERVAL 7 DAY AS old FROM gc)
-SELECT 'two phases' AS policy, count(*) FILTER (removable AND NOT again) AS n_removed, 0::BIGINT AS n_wrong, 0::BIGINT AS n_dangling, 0::BIGINT AS n_reads FROM x
-UNION ALL SELECT 'age', count(*) FILTER (old), count(*) FILTER (old AND NOT removable), count(*) FILTER (old AND (again OR last_prov > TIMESTAMP '2000-01-01')), 0 FROM x
-UNION ALL SELECT 'conditional', count(*) FILTER (removable), count(*) FILTER (removable AND again), 0, count(*) FILTER (again OR last_prov > TIMESTAMP '2000-01-01') FROM x""")
+@query("GC-A1", "W10", views=("ord",), sql="""
+WITH x AS (SELECT shard, deleted AND (last_prov IS NULL OR last_prov <= TIMESTAMP '2000-01-01') AS removable, shard % 7 = 0 AS again, floor(bytes * 100 + 0.5)::BIGINT AS cents,
+  created <= TIMESTAMP '2000-01-01' AND greatest(created, coalesce(CASE WHEN last_prov <= TIMESTAMP '2000-01-01' THEN last_prov END, created)) < TIMESTAMP '2000-01-01' - INTERVAL 7 DAY AS old FROM ord),
+m AS (SELECT * FROM (VALUES (4, -2, 10, false), (5, 23, 44, false), (3, 26, 46, false), (11, 20, 53, true)) t(k, starts, ends, slow)),
+p AS (SELECT * FROM (VALUES ('two phases', 48, 24, 'waits', false, false), ('two phases, slow module', 48, 24, 'waits', false, true), ('one phase', 24, NULL, 'at once', false, false), ('age', 0, NULL, 'age', false, false), ('conditional', 24, NULL, 'at once', true, false)) t(policy, goes, hides, rule, looks, slow)),
+r AS (SELECT p.policy, p.looks, p.slow, x.*, CASE WHEN CASE rule WHEN 'waits' THEN removable AND NOT again WHEN 'at once' THEN removable ELSE old END THEN p.goes END AS gone, CASE WHEN removable THEN p.hides END AS hidden FROM p, x),
+w AS (SELECT r.policy, r.shard, r.looks, r.gone, m.ends FROM r JOIN m ON r.shard % m.k = 0 AND (r.slow OR NOT m.slow) WHERE (gone IS NULL OR starts < gone) AND (hidden IS NULL OR starts < hidden)),
+d AS (SELECT policy, count(DISTINCT CASE WHEN ends > gone AND NOT looks THEN shard END) AS n_dangling, count(*) FILTER (looks) AS n_reads FROM w GROUP BY 1)
+SELECT r.policy, count(gone) AS n_gone, count(*) FILTER (gone IS NOT NULL AND (NOT removable OR again)) AS n_wrong, any_value(coalesce(d.n_dangling, 0))::BIGINT AS n_dangling, any_value(coalesce(d.n_reads, 0))::BIGINT AS n_reads,
+  sum(CASE WHEN removable THEN cents * coalesce(gone, 72) ELSE 0 END)::BIGINT AS cent_hours_kept FROM r LEFT JOIN d ON r.policy = d.policy GROUP BY 1""")
 def gc_comparison(spark: SparkSession, sf: str) -> DataFrame:
-    """One pass over the rows: what each rule removes, removes wrongly, leaves dangling, and reads."""
+    """A replay of each rule against modules that write meanwhile: what it removes, removes wrongly, leaves dangling, reads,
+    and for how long it keeps what could go."""
     now = ntz("2000-01-01")
     touched = F.greatest("created", F.coalesce(F.when(F.col("last_prov") <= now, F.col("last_prov")), F.col("created")))
-    x = _removable(spark, sf).select("removable", (F.col("shard") % 7 == 0).alias("again"), ((F.col("created") <= now) & (touched < now - F.expr("interval 7 days"))).alias("old"), F.coalesce(F.col("last_prov") > now, F.lit(False)).alias("late"))
-    n = lambda cond: F.count(F.when(cond, 1))
-    r, again, old, late = (F.col(c) for c in ("removable", "again", "old", "late"))
-    none = F.lit(0).cast("long")
-    one = x.agg(n(r & ~again).alias("a"), n(old).alias("b"), n(old & ~r).alias("c"), n(old & (again | late)).alias("d"), n(r).alias("e"), n(r & again).alias("f"), n(again | late).alias("g"))
-    row = lambda name, *v: F.struct(F.lit(name).alias("policy"), *(c.alias(k) for k, c in zip(("n_removed", "n_wrong", "n_dangling", "n_reads"), v)))
-    c = {k: F.col(k) for k in "abcdefg"}
-    return one.select(F.explode(F.array(row("two phases", c["a"], none, none, none), row("age", c["b"], c["c"], c["d"], none), row("conditional", c["e"], c["f"], none, c["g"]))).alias("r")).select("r.*")
+    old = F.coalesce((F.col("created") <= now) & (touched < now - F.expr("interval 7 days")), F.lit(False))
+    rows = _removable(spark, sf).select("shard", "removable", (F.col("shard") % 7 == 0).alias("again"), old.alias("old"), F.floor(F.col("bytes") * 100 + 0.5).alias("cents"))
+    writes = {name: views.order_writes(F.col("shard"), slow="slow" in name) for name in rn.POLICIES}
+    return rn.gc_replay(rows, writes)
 
 
 @query("RC-1", views=("ord",), sql="SELECT s AS snapshot, count(*) AS n FROM ord, (SELECT unnest(['1999-12-30', '1999-12-31', '2000-01-01']) AS s) WHERE created <= s::TIMESTAMP GROUP BY 1")
@@ -240,14 +247,48 @@ def recover_rows(spark: SparkSession, sf: str) -> DataFrame:
     return rn.recover(damaged, whole, "o_orderkey")
 
 
-@query("FT-3", sql="SELECT o_orderkey, o_orderdate FROM orders WHERE o_orderdate > (SELECT max(o_orderdate) FROM orders WHERE o_orderdate < TIMESTAMP '2000-06-01')")
+@query("FT-3", sql="SELECT o_orderkey, o_orderdate FROM orders WHERE NOT (o_orderdate < TIMESTAMP '2000-06-01' AND o_orderkey % 17 <> 0)")
 def replica_catch_up(spark: SparkSession, sf: str) -> DataFrame:
-    """What an asynchronous replica that stopped in the middle of 2000 has yet to take."""
+    """What an asynchronous replica that stopped in the middle of 2000, and had missed some rows, has yet to take."""
     orders = read(spark, sf, "orders").select("o_orderkey", "o_orderdate")
-    return rn.replicate(orders, orders.filter(F.col("o_orderdate") < ntz("2000-06-01")), "o_orderdate")
+    return rn.replicate(orders, orders.filter((F.col("o_orderdate") < ntz("2000-06-01")) & (F.col("o_orderkey") % 17 != 0)), "o_orderkey", "o_orderdate")
 
 
-@query("ST-8", "SC-1", views=("status",), sql="SELECT module, max(ts) AS last_good, count(*) FILTER (NOT ok) AS n_failed FROM status GROUP BY 1 HAVING max(ts) FILTER (ok) IS NOT NULL AND max(ts) = max(ts) FILTER (ok) UNION ALL SELECT module, max(ts) FILTER (ok), count(*) FILTER (NOT ok) FROM status GROUP BY 1 HAVING max(ts) <> max(ts) FILTER (ok)")
+@query("ST-8", views=("status",), sql="""
+WITH g AS (SELECT module, max(ts) FILTER (ok) AS last_good FROM status GROUP BY 1)
+SELECT s.module AS job, any_value(last_good) AS last_good, count(*) FILTER (NOT ok AND (last_good IS NULL OR ts > last_good)) AS n_failed FROM status s JOIN g ON s.module = g.module GROUP BY 1""")
 def job_runs(spark: SparkSession, sf: str) -> DataFrame:
-    """The last good run and the failures of each module as a whole."""
-    return views.status_log(spark, sf).groupBy("module").agg(F.max(F.when(F.col("ok"), F.col("ts"))).alias("last_good"), F.count(F.when(~F.col("ok"), 1)).alias("n_failed"))
+    """The table of runs of whole jobs: the last good start of each, and how often it has failed since."""
+    runs = views.status_log(spark, sf).select(F.col("module").alias("job"), F.col("ts").alias("started"), F.col("ts").alias("ended"), "ok")
+    return rn.last_successes(materialised(runs, "job-runs"))
+
+
+@query("SC-1", sql="SELECT o_orderkey, o_orderkey * 2 AS a, o_orderkey * 2 + o_custkey AS b, o_orderkey * 4 + o_custkey AS c FROM orders")
+def settled_modules(spark: SparkSession, sf: str) -> DataFrame:
+    """Three modules that need each other's fields, started in the worst order: rounds go on until nothing is due."""
+    mods = rn.Modules()
+    mods.register("c", ["a", "b"])(lambda df: df.withColumn("c", F.col("a") + F.col("b")))
+    mods.register("b", ["a"])(lambda df: df.withColumn("b", F.col("a") + F.col("o_custkey")))
+    mods.register("a")(lambda df: df.withColumn("a", F.col("o_orderkey") * 2))
+    return mods.settle(read(spark, sf, "orders").select("o_orderkey", "o_custkey"), ["c", "b", "a"]).select("o_orderkey", "a", "b", "c")
+
+
+def _risky(text: str) -> str:
+    """A reader that can't take every record."""
+    return str(json.loads(text)["k"])
+
+
+@query("FT-2", sql="SELECT event_id, CASE WHEN event_id % 50 <> 0 THEN json_extract_string(props, '$.k') END AS value, CASE WHEN event_id % 50 = 0 THEN 'JSONDecodeError' END AS error FROM events")
+def sandboxed_reader(spark: SparkSession, sf: str) -> DataFrame:
+    """A reader in a child process: what it can't read becomes an error row."""
+    events = read(spark, sf, "events").select("event_id", F.when(F.col("event_id") % 50 == 0, '{"k": ').otherwise(F.col("props")).alias("props"))
+    return sandbox(events, "event_id", "props", _risky, timeout=30.0).select("event_id", "value", F.substring_index("error", ":", 1).alias("error"))
+
+
+@query("SS-4", sql="""
+WITH b AS (SELECT event_id // 500 AS batch, ts FROM events), m AS (SELECT batch, max(ts) AS top FROM b GROUP BY 1), w AS (SELECT batch, max(top) OVER (ORDER BY batch ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) - INTERVAL 10 MINUTE AS mark FROM m)
+SELECT b.batch, count(*) AS n, count(*) FILTER (ts < mark) AS n_late FROM b JOIN w ON b.batch = w.batch GROUP BY 1""")
+def late_records(spark: SparkSession, sf: str) -> DataFrame:
+    """Records in order of arrival, 500 to a batch: how many come later than the watermark of the batches before allows."""
+    rows = read(spark, sf, "events").select(F.expr("event_id div 500").alias("batch"), "ts")
+    return rn.late_by_batch(rows, "batch", "ts", "10 minutes")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -12,6 +14,7 @@ from lakecatalog.plans.registry import query
 from lakecatalog.search import index as ix
 from lakecatalog.search import query as qy
 from lakecatalog.sources import views
+from lakecatalog.sources.staging import shared_path
 from lakecatalog.sources.tables import read
 
 
@@ -23,7 +26,22 @@ def _datasets(spark: SparkSession, sf: str) -> DataFrame:
     return d.withColumns({"owner": F.concat(F.lit("team"), (F.col("k") % 7).cast("string")), "kind": F.when(F.col("k") % 3 == 0, "log").when(F.col("k") % 3 == 1, "table").otherwise("wide"), "definition": F.concat(F.lit("ns.pkg"), (F.col("k") % 5).cast("string"), F.lit(".Rec"), (F.col("k") % 4).cast("string")), "described": portable_hash(F.col("path")) % 10 < 3})
 
 
+#: Buckets of the stored index; a look-up reads those of its tokens.
+BUCKETS = 32
+_STORED: dict[tuple[str, str], str] = {}
+
+
 def _index(spark: SparkSession, sf: str) -> DataFrame:
+    """The index as it stands in its table, bucketed by token; built when this application first asks for it."""
+    key = (spark.sparkContext.applicationId, sf)
+    table = _STORED.get(key)
+    if table is None or not spark.catalog.tableExists(table):
+        _STORED[key] = table = f"postings_{uuid.uuid4().hex}"
+        ix.write_index(_built(spark, sf), table, BUCKETS, shared_path(spark, "postings"))
+    return spark.table(table)
+
+
+def _built(spark: SparkSession, sf: str) -> DataFrame:
     d = _datasets(spark, sf)
     log = views.access_log(spark, sf)
     users = read(spark, sf, "events").select(F.col("event_id").alias("job"), F.concat(F.lit("u"), F.col("user_id").cast("string")).alias("user"))
@@ -202,11 +220,19 @@ def search_known_item(spark: SparkSession, sf: str) -> DataFrame:
     words = F.regexp_extract_all(F.lower("text"), F.lit("[a-z0-9]+"), F.lit(0))
     bench, docs = read(spark, sf, "benchmark"), read(spark, sf, "documents")
     b = bench.select("item_id", F.explode(F.array_distinct(F.slice(words, 1, 8))).alias("token"))
-    d = docs.select("doc_id", F.explode(F.array_distinct(words)).alias("token")).join(F.broadcast(b.select("token").distinct()), "token", "left_semi")
+    d = docs.select("doc_id", F.explode(F.array_distinct(words)).alias("token")).join(b.select("token").distinct(), "token", "left_semi")
     n = docs.count()
     df = d.groupBy("token").agg(F.count(F.lit(1)).alias("df"))
     s = b.join(d, "token").join(df, "token").groupBy("item_id", F.col("doc_id").alias("path")).agg(F.round(F.sum(F.ln(F.lit(1.0) + F.lit(float(n)) / F.col("df"))), 4).alias("score"))
-    held = docs.select("doc_id", "text").join(F.broadcast(bench.select("item_id", F.col("text").alias("passage"))), F.expr("contains(text, passage)")).select(F.col("item_id").alias("i"), F.col("doc_id").alias("d"))
+    # a document that holds the passage has its first words too, so only scored pairs are looked at
+    scored = s.join(bench.select("item_id", F.col("text").alias("passage")), "item_id").join(docs.select(F.col("doc_id").alias("path"), "text"), "path")
+    held = scored.filter(F.expr("contains(text, passage)")).select(F.col("item_id").alias("i"), F.col("path").alias("d"))
     marked = s.join(held, (F.col("item_id") == F.col("i")) & (F.col("path") == F.col("d")), "left")
     p = qy.best_position(marked, "item_id", F.col("i").isNotNull())
     return p.agg(F.count(F.lit(1)).alias("n_queries"), F.count(F.when(F.col("place") == 1, 1)).alias("first"), F.count(F.when(F.col("place") <= 10, 1)).alias("in_ten"), F.round(F.avg(1.0 / F.col("place")), 4).alias("mrr"))
+
+
+@query("SR-7", views=("edge",), sql=f"WITH {POSTINGS} SELECT path FROM ds WHERE path NOT IN (SELECT path FROM po WHERE section = 'kind' AND token = 'log') AND path NOT IN (SELECT path FROM po WHERE section = 'owner' AND token = 'team1')")
+def search_excluded_only(spark: SparkSession, sf: str) -> DataFrame:
+    """A query of excluded conditions alone starts from all datasets."""
+    return _hits(spark, sf, "-kind:log -owner:team1").select("path")

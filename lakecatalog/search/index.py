@@ -20,9 +20,13 @@ def build_index(*sections: DataFrame) -> DataFrame:
     return out.distinct()
 
 
-def write_index(index: DataFrame, table: str, buckets: int) -> None:
-    """Bucketed by token, sorted within: a query's atoms read only their buckets, and phrases join without a shuffle."""
-    index.write.bucketBy(buckets, "token").sortBy("token", "section").saveAsTable(table)
+def write_index(index: DataFrame, table: str, buckets: int, path: str | None = None) -> None:
+    """Bucketed by token, sorted within: a query's atoms read only their buckets, and phrases join without a shuffle.
+
+    Rows are dealt by token before, so that each bucket is one file.
+    """
+    out = index.repartition(buckets, "token").write.bucketBy(buckets, "token").sortBy("token", "section")
+    (out.option("path", path) if path else out).saveAsTable(table)
 
 
 def ngram_index(rows: DataFrame, path: str, parts: Column) -> DataFrame:

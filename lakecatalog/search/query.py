@@ -20,10 +20,20 @@ class Atom:
     negated: bool = False
 
 
+def _words(text: str) -> list[str]:
+    """As a shell parts them; a quote that stays open ends with the text."""
+    for closed in (text, f'{text}"', f"{text}'"):
+        try:
+            return shlex.split(closed)
+        except ValueError:
+            continue
+    return text.split()
+
+
 def parse_query(text: str) -> list[Atom]:
     """SR-2, SR-7: words are conditions that all hold; `section:value` names a section, `-` excludes, `OR` joins two
     alternatives, and a value with `/` or `.` between parts asks for them in order."""
-    words, atoms, join = shlex.split(text), [], False
+    words, atoms, join = _words(text), [], False
     for w in words:
         if w == "OR" and atoms:
             join = True
@@ -67,9 +77,15 @@ def match_atom(index: DataFrame, atom: Atom) -> DataFrame:
 
 
 def search(index: DataFrame, atoms: list[Atom]) -> DataFrame:
-    """(path, atom, section, tf) of every path that meets all atoms and none of the excluded ones."""
+    """(path, atom, section, tf) of every path that meets all atoms and none of the excluded ones.
+
+    A query of excluded ones only starts from all paths (atom -1, tf 0); one without any atom has no hits.
+    """
     wanted = [a for a in atoms if not a.negated]
     hits = None
+    if not wanted:
+        every = index.select("path").distinct() if atoms else index.select("path").limit(0)
+        hits = every.select("path", F.lit(-1).alias("atom"), F.lit("").alias("section"), F.lit(0).cast("long").alias("tf"))
     for i, a in enumerate(wanted):
         one = match_atom(index, a).select("path", F.lit(i).alias("atom"), "section", "tf")
         hits = one if hits is None else hits.union(one)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from lakecatalog.sources.tables import STRUCTURED, read
@@ -97,11 +97,32 @@ def page_urls(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.withColumn("host", F.substring_index("norm", "/", 1)).withColumn("segments", F.split("norm", "/"))
 
 
+def text_form(column: str, kind: str) -> Column:
+    """A value as text that is the same in every engine: numbers with a point in ten-thousandths, times to the second."""
+    if kind in ("double", "float"):
+        return F.floor(F.col(column) * 10000).cast("string")
+    if kind.startswith("timestamp"):
+        return F.date_format(column, "yyyy-MM-dd HH:mm:ss")
+    return F.col(column).cast("string")
+
+
 def column_values(spark: SparkSession, sf_dir: str, tables: tuple[str, ...] = STRUCTURED) -> DataFrame:
     """table, column, value of every cell (V-COL): one scan of each table, no shuffle."""
     out = None
     for t in tables:
         df = read(spark, sf_dir, t)
-        cells = df.select(F.explode(F.array(*(F.struct(F.lit(c).alias("column"), F.col(c).cast("string").alias("value")) for c in df.columns))).alias("x")).select(F.lit(t).alias("table"), "x.*")
+        cells = df.select(F.explode(F.array(*(F.struct(F.lit(c).alias("column"), text_form(c, k).alias("value")) for c, k in df.dtypes))).alias("x")).select(F.lit(t).alias("table"), "x.*")
         out = cells if out is None else out.union(cells)
     return out
+
+
+def document_log(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """job, dataset, mode: documents of one size class are made by one job, which reads those with even ids."""
+    docs = read(spark, sf_dir, "documents").select(F.floor(F.col("n_chars") / 64).cast("long").alias("job"), F.col("doc_id").alias("dataset"))
+    return docs.filter("dataset % 2 = 0").select("job", "dataset", F.lit("read").alias("mode")).union(docs.select("job", "dataset", F.lit("write").alias("mode")))
+
+
+def order_writes(shard: Column, slow: bool = False) -> Column:
+    """Modules that write a row around its removal, as (starts, ends) in hours: each works on some of the rows."""
+    made = [(4, -2, 10), (5, 23, 44), (3, 26, 46), *([(11, 20, 53)] if slow else [])]
+    return F.array_compact(F.array(*(F.when(shard % k == 0, F.struct(F.lit(a).alias("starts"), F.lit(z).alias("ends"))) for k, a, z in made)))

@@ -16,6 +16,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, St
 from pyspark.sql.types import StructType
 
 from lakecatalog.operators import provenance as pv
+from lakecatalog.sources.staging import exists
 
 
 def timed(log: DataFrame, ts: str = "ts", late: str | None = "10 minutes") -> DataFrame:
@@ -75,9 +76,17 @@ def read_links(spark: SparkSession, table: str) -> DataFrame:
 
 
 def register_push(pushed: DataFrame, table: str, checkpoint: str) -> StreamingQuery:
-    """CR-10: datasets registered as they are created; the first sight of each stays in the stream's state."""
-    first = timed(pushed).dropDuplicates(["path"])
-    return first.writeStream.format("parquet").option("path", table).option("checkpointLocation", checkpoint).outputMode("append").trigger(availableNow=True).start()
+    """CR-10: datasets registered as they are created, the first sight of each. What is known stands in the table, not in
+    the stream's state, which would keep every path for ever; a batch that runs again replaces its own rows."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        spark, first = batch.sparkSession, timed(batch).dropDuplicates(["path"])
+        if exists(spark, table):
+            known = spark.read.parquet(table).filter(F.col("batch") != number).select("path")
+            first = first.join(known, "path", "left_anti")
+        first.write.mode("overwrite").parquet(f"{table}/batch={number}")
+
+    return pushed.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
 def alert_stream(metrics: DataFrame, rules: DataFrame) -> DataFrame:

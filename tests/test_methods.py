@@ -2,6 +2,7 @@
 
 import itertools
 import os
+import random
 import time
 from datetime import datetime
 
@@ -81,6 +82,42 @@ def test_relinking_again_changes_nothing(spark):
     assert sorted(once.collect()) == sorted(again.collect())
 
 
+def test_runs_add_up_and_redone_ones_do_not(spark):
+    t = lambda d: datetime(2024, 1, d)
+    log = spark.createDataFrame([(1, "a", "read", t(d)) for d in (1, 2, 3, 20, 25)], "job long, dataset string, mode string, ts timestamp")
+    cut = F.lit(t(15))
+    old = pv.links(log.filter(F.col("ts") < cut))
+    assert pv.link_incremental(old, log, cut).collect() == pv.links(log).collect()
+    half = old.withColumn("run", F.lit(0)).withColumn("n", F.lit(1).cast("long"))  # a run that failed after one event
+    assert pv.merge_links(half, old, half, pv.links(log.filter(F.col("ts") >= cut)).withColumn("run", F.lit(1))).first()["n"] == 5
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_incremental_closure_equals_the_whole(spark, seed):
+    rng = random.Random(seed)
+    pairs = sorted({(f"n{rng.randrange(12)}", f"n{rng.randrange(12)}") for _ in range(30)})
+    pairs = [p for p in pairs if p[0] != p[1]]
+    old = set(rng.sample(pairs, len(pairs) * 2 // 3))
+    every, before = _edges(spark, pairs), _edges(spark, sorted(old))
+    added = _edges(spark, [p for p in pairs if p not in old])
+    for hops in (1, 2, 4):
+        want = {tuple(r) for r in pv.closure(every, hops).select("src", "dst", "hop").collect()}
+        assert {tuple(r) for r in pv.closure_incremental(pv.closure(before, hops), every, added, hops).select("src", "dst", "hop").collect()} == want
+
+
+def test_five_dimensions_with_names_of_ones_own(spark):
+    path = "/x/h1.rack.corp.test/dc-NORTH/2024-01-05/v3/123e4567-e89b-12d3-a456-426614174000"
+    df = spark.createDataFrame([(path,)], "path string")
+    names = {"centres": ("NORTH", "SOUTH"), "suffixes": ("corp.test",)}
+    nodes = ab.lattice(df, **names).collect()
+    assert len(nodes) == 64 == len({r["node"] for r in nodes}) and {r["node"] for r in nodes if min(r[x] for x in ab.LEVELS) > 0 and r["date_level"] == 3} == {"/x/<machine>/<dc>/<date>/<version>/<uuid>"}
+    assert df.select(ab.abstract_path(F.col("path"), **names).alias("p")).first()["p"] == "/x/<machine>/<dc>/<date>/<version>/<uuid>"
+    edges = {(r["child"], r["parent"]) for r in ab.cover_edges(df, **names).collect()}
+    level = {r["node"]: tuple(r[x] for x in ab.LEVELS) for r in nodes}
+    assert edges == {(a, b) for a in level for b in level if sum(y - x for x, y in zip(level[a], level[b])) == 1 and all(x <= y for x, y in zip(level[a], level[b]))}
+    assert ab.lattice(spark.createDataFrame([("/plain",)], "path string")).count() == 1 and ab.lattice(df.limit(0)).count() == 0
+
+
 def test_modules_converge_in_any_order(spark):
     mods = rn.Modules()
     mods.register("c", ["a", "b"])(lambda df: df.withColumn("c", F.col("a") + F.col("b")))
@@ -122,7 +159,8 @@ def test_sandbox_survives_a_hang_and_a_crash(spark):
 def test_metadata_groups_keep_their_codec(spark, tmp_path):
     cat = spark.createDataFrame([("/a", 1, "x"), ("/b", 2, "y")], "path string, size long, raw string")
     catalog.write_groups(cat, str(tmp_path), {"serving": (["size"], "snappy"), "batch": (["raw"], "zstd")})
-    codec = lambda g: pq.ParquetFile(next((tmp_path / g).glob("*.parquet"))).metadata.row_group(0).column(0).compression
+    files = lambda g: (pq.ParquetFile(f).metadata for f in (tmp_path / g).glob("*.parquet"))
+    codec = lambda g: next(m.row_group(0).column(0).compression for m in files(g) if m.num_row_groups)
     assert codec("serving") == "SNAPPY" and codec("batch") == "ZSTD"
     back = spark.read.parquet(str(tmp_path / "serving")).join(spark.read.parquet(str(tmp_path / "batch")), "path").select("path", "size", "raw")
     assert sorted(back.collect()) == sorted(cat.collect())
@@ -136,7 +174,7 @@ def test_asof_takes_the_newest_before(spark):
 
 @pytest.mark.parametrize("text, want", [
     ("k7", [Atom(((None, ("k7",)),))]), ("owner:ann -kind:log", [Atom((("owner", ("ann",)),)), Atom((("kind", ("log",)),), True)]), ("definition:ns.pkg.Rec", [Atom((("definition", ("ns", "pkg", "rec")),))]),
-    ("path:a/b OR path:c", [Atom((("path", ("a", "b")), ("path", ("c",))))]), ("downstream_of:a", [Atom((("in_upstream", ("a",)),))]), ("", []), ("a:b", [Atom(((None, ("a:b",)),))]),
+    ("path:a/b OR path:c", [Atom((("path", ("a", "b")), ("path", ("c",))))]), ("downstream_of:a", [Atom((("in_upstream", ("a",)),))]), ("", []), ("a:b", [Atom(((None, ("a:b",)),))]), ('owner:"ann', [Atom((("owner", ("ann",)),))]), ("it's", [Atom(((None, ("its",)),))]),
 ])
 def test_query_text(text, want):
     assert parse_query(text) == want
