@@ -402,6 +402,13 @@ def hot_shingles(docs: DataFrame, *, shingle: int, sample: int, most: int = 1 <<
     return token[order], (len(token) - np.arange(len(token)))[order]
 
 
+def node_texts(docs: DataFrame, nodes: DataFrame, *more: str) -> DataFrame:
+    """nid, text and `more` columns of nodes (with the doc_id and mark of one of their rows); docs: doc_id, text, mark."""
+    asked = staged(nodes.select("nid", F.col("doc_id").alias("_id"), F.col("mark").alias("_mark"), *more), "asked")
+    rows = docs.join(bounded(asked), (F.col("mark") == F.col("_mark")) & F.col("doc_id").eqNullSafe(F.col("_id")))
+    return rows.select("nid", "text", *more).dropDuplicates(["nid"])
+
+
 def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, *, similarity: float, shingle: int) -> DataFrame:
     """The pairs (u, v) of nodes whose shingle sets have at least this Jaccard similarity; docs: doc_id, text, mark.
 
@@ -425,43 +432,81 @@ def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, *, similarity:
             yield record_batch(edges, [[k[0] for k in kept], [k[1] for k in kept]])
 
     involved = pairs.select(F.col("u").alias("nid")).union(pairs.select("v")).distinct()
-    asked = staged(nodes.select("nid", F.col("doc_id").alias("_id"), F.col("mark").alias("_mark")).join(involved, "nid", "left_semi"), "asked")
-    rows = docs.join(bounded(asked), (F.col("mark") == F.col("_mark")) & F.col("doc_id").eqNullSafe(F.col("_id")))
-    texts = rows.select("nid", "text").dropDuplicates(["nid"])
+    texts = node_texts(docs, nodes.join(involved, "nid", "left_semi"))
     a = texts.select(F.col("nid").alias("u"), F.col("text").alias("a"))
     b = texts.select(F.col("nid").alias("v"), F.col("text").alias("b"))
     met = pairs.join(a, "u").join(b, "v").select("u", "v", "a", "b")
     return met.mapInArrow(decide, "u long, v long").distinct()
 
 
-def unlinked_pairs(nodes: DataFrame, *, similarity: float, many: int = 12) -> DataFrame:
-    """(u, v): every pair of nodes (nid, root, n, prefix) with different roots that could be alike by `similarity`.
+def likely_nodes(nodes: DataFrame, *, similarity: float) -> DataFrame:
+    """The nodes (nid, root, n, prefix) whose prefixes share enough tokens with nodes of other roots to have a partner."""
+    posted = nodes.select("nid", "n", "root", F.explode("prefix").alias("token"))
+    spans = posted.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high"))
+    mixed = staged(spans.filter("low <> high").select("token"), "mixed")
+    fewest = F.greatest(F.lit(1), F.ceil(F.lit(0.1 * similarity) * F.col("n") - 1e-9))
+    met = posted.join(bounded(mixed), "token", "left_semi").groupBy("nid", "n").agg(F.count(F.lit(1)).alias("c"))
+    return nodes.join(bounded(staged(met.filter(F.col("c") >= fewest).select("nid"), "likely")), "nid", "left_semi")
 
-    Tokens of one root alone are dropped first, by an aggregate. Then a node drops its hot tokens, those of more than
-    `many` nodes, if it has fewer of them than it has to share with any partner: one that it shares is then not hot.
-    So texts that have a common passage and little else in common never meet, and what is left of a hot token are nodes
-    that consist of hot tokens to a good part. Roots meet on tokens, and only nodes of roots that met. What a pair
-    shares within the prefixes, and where it begins to, bounds its overlap; what was dropped counts as shared there.
-    """
-    posted = nodes.select("nid", "root", "n", F.size("prefix").alias("p"), F.posexplode("prefix").alias("place", "token"))
+
+def postings(docs: DataFrame, nodes: DataFrame, *, shingle: int, rows: int = 1 << 16) -> DataFrame:
+    """nid, root, n, token: every shingle of nodes (nid, root, n, doc_id, mark); docs: doc_id, text, mark."""
+    schema = pa.schema([("nid", pa.int64()), ("root", pa.int64()), ("n", pa.int32()), ("token", pa.int64())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cache = WordHash()
+        for nids, texts, roots, _ in slices(batches):
+            sets = [shingle_set(x, cache, shingle) for x in texts]
+            for s, e in runs_of([len(x) for x in sets], rows):
+                size = [len(x) for x in sets[s:e]]
+                own = [np.repeat(column, size) for column in (nids[s:e], roots[s:e], size)]
+                yield record_batch(schema, [*own, np.concatenate(sets[s:e]).view(np.int64)])
+
+    return node_texts(docs, nodes, "root", "n").mapInArrow(run, "nid long, root long, n int, token long")
+
+
+def runs_of(sizes: list[int], most: int) -> Iterator[tuple[int, int]]:
+    """Neighbouring items (from, to) of about `most` in sum; a larger item stands alone."""
+    start = held = 0
+    for i, size in enumerate(sizes):
+        if held and held + size > most:
+            yield start, i
+            start, held = i, 0
+        held += size
+    if held:
+        yield start, len(sizes)
+
+
+def shrunk(posted: DataFrame, *, similarity: float) -> DataFrame:
+    """Of postings (nid, root, n, token) those of tokens that nodes of several roots have, of nodes with enough such
+    tokens for a partner; with k (nodes of the token) and m (tokens of the node that are left)."""
     spans = posted.groupBy("token").agg(F.min("root").alias("low"), F.max("root").alias("high"), F.count(F.lit(1)).alias("k"))
-    mixed = staged(spans.filter("low <> high").select("token", (F.col("k") > many).alias("hot")), "mixed")
-    found = staged(posted.join(bounded(mixed), "token"), "postings")
-    fewest = F.greatest(F.lit(1), F.ceil(F.lit(0.1 * similarity) * F.col("n") - 1e-9))
-    spared = found.filter("hot").groupBy("nid", "n").agg(F.count(F.lit(1)).alias("gone")).filter(F.col("gone") < fewest).select("nid", "gone")
-    marked = found.join(bounded(staged(spared, "spared")), "nid", "left").filter("not hot or gone is null")
-    kept = staged(marked.select("token", "root", "nid", "n", "p", "place", F.coalesce("gone", F.lit(0)).alias("gone")), "kept-postings")
-    seen = kept.select("token", "root").distinct()
-    met = seen.withColumnRenamed("root", "ra").join(seen.withColumnRenamed("root", "rb"), "token").filter("ra < rb")
-    side = lambda x, node: kept.select("token", F.col("root").alias(f"r{x}"), F.col("nid").alias(node), *(F.col(c).alias(f"{c}{x}") for c in ("n", "p", "place", "gone")))
-    sizes = F.least("na", "nb") >= F.lit(similarity) * F.greatest("na", "nb") - 1e-9
-    both = met.join(side("a", "u"), ["token", "ra"]).join(side("b", "v"), ["token", "rb"]).filter(sizes)
-    shared = both.groupBy("u", "v", "na", "nb", "pa", "pb", "gonea", "goneb").agg(F.count(F.lit(1)).alias("c"), F.min("placea").alias("ia"), F.min("placeb").alias("ib"))
-    needed = F.lit(similarity / (1 + similarity)) * (F.col("na") + F.col("nb")) - 1e-6
-    hidden = F.greatest("gonea", "goneb")
-    beyond = F.greatest(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
-    after = F.least(F.col("na") - F.col("ia"), F.col("nb") - F.col("ib"))
-    return shared.filter((F.col("c") + hidden + beyond >= needed) & (after + hidden >= needed)).select("u", "v")
+    shared = staged(posted.select("nid", "root", "n", "token").join(spans.filter("low <> high").select("token", "k"), "token"), "shared")
+    left = shared.groupBy("nid", "n").agg(F.count(F.lit(1)).alias("m")).filter(F.col("m") >= F.lit(similarity) * F.col("n") - 1e-9)
+    return staged(shared.join(bounded(staged(left.select("nid", "m"), "left")), "nid"), "shrunk")
+
+
+def unlinked_pairs(nodes: DataFrame, docs: DataFrame, *, similarity: float, shingle: int) -> DataFrame:
+    """(u, v): every pair of nodes (nid, root, n, prefix, doc_id, mark) with different roots that could be alike by
+    `similarity`.
+
+    First the nodes go that share too little of their prefixes with other roots, then, over whole sets, those that share
+    less than `similarity` of their tokens with all other roots together. What is left is ordered by the tokens' number
+    of nodes, after the tokens that the root has alone. Two sets that are alike share enough tokens from the first shared
+    one on, in both of them, so pairs are made on tokens that stand early enough for the two sizes. A text whose own
+    words alone keep it apart from a large group thus makes no pair with its members.
+    """
+    posted = staged(postings(docs, likely_nodes(nodes, similarity=similarity), shingle=shingle), "postings")
+    left = shrunk(shrunk(posted, similarity=similarity), similarity=similarity)
+    place = F.col("n") - F.col("m") + F.row_number().over(Window.partitionBy("nid").orderBy("k", "token")) - 1
+    early = left.withColumn("place", place).filter(F.col("place") <= F.col("n") - F.ceil(F.lit(similarity) * F.col("n") - 1e-9))
+    early = staged(early.select("token", "root", "nid", "n", "place"), "early-tokens")
+    a, b = (early.select("token", *(F.col(c).alias(f"{c}{x}") for c in ("root", "nid", "n", "place"))) for x in "ab")
+    needed = F.ceil(F.lit(similarity / (1 + similarity)) * (F.col("na") + F.col("nb")) - 1e-6)
+    smaller = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("nida") < F.col("nidb")))
+    close = (F.col("na") >= F.lit(similarity) * F.col("nb") - 1e-9) & (F.col("placea") + needed <= F.col("na")) & (F.col("placeb") + needed <= F.col("nb"))
+    met = a.join(b, (a["token"] == b["token"]) & (F.col("roota") != F.col("rootb")) & smaller & close)
+    return met.select(F.col("nida").alias("u"), F.col("nidb").alias("v")).distinct()
 
 
 def marks(docs: DataFrame, *, similarity: float, shingle: int, sample: int) -> DataFrame:
@@ -504,8 +549,8 @@ def copy_groups(docs: DataFrame, *, doc_id: str, text: str, similarity: float, s
     sketched = staged(near_edges(met, radius=radius, shard_nodes=max(256, shard_nodes // 4), least=similarity - slack).distinct(), "sketched")
     early = staged(verified(sketched, named, nodes, similarity=similarity, shingle=shingle), "early")
     roots = staged(components(early).select(F.col("fp").alias("nid"), "root"), "roots")
-    grouped = nodes.select("nid", "n", "prefix").join(bounded(roots), "nid", "left").withColumn("root", F.coalesce("root", "nid"))
-    rest = staged(unlinked_pairs(grouped, similarity=similarity), "rest")
+    grouped = nodes.select("nid", "n", "prefix", "doc_id", "mark").join(bounded(roots), "nid", "left").withColumn("root", F.coalesce("root", "nid"))
+    rest = staged(unlinked_pairs(grouped, named, similarity=similarity, shingle=shingle), "rest")
     late = staged(verified(rest, named, nodes, similarity=similarity, shingle=shingle), "late")
     unstaged(nodes)
     roots = staged(components(early.union(late)).select(F.col("fp").alias("nid"), "root"), "roots")
