@@ -12,8 +12,9 @@ folder in every round.
 `near_duplicates` links whatever is within the radius. `near_copies` links by the Jaccard similarity of longer
 shingles. A wide radius and sketches propose most links cheaply; then an exact join of set prefixes proposes every
 other pair that could be similar enough, whatever its fingerprints: of two sets that are alike, the first shingles in
-one order of all shingles overlap. Shingles that stand in one group alone go before that join, so a large group makes
-no pairs of its own, and so do common ones where enough others are left. All that is proposed is decided by the exact similarity of the shingle sets.
+one order of all shingles overlap. Whole sets of texts that may have a partner are then ordered by the shingles'
+number of texts, those of one group alone first, so a large group makes no pairs of its own, and a text whose own words
+keep it apart makes none with the group. All that is proposed is decided by the exact similarity of the shingle sets.
 
 Defined results: a null or empty text, or one of separators only, has fingerprint zero, linked like any other;
 null ids take part and get their group's smallest id (null if it has none); repeated rows are one node and keep
