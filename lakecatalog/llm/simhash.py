@@ -14,7 +14,8 @@ shingles. A wide radius and sketches propose most links cheaply; then an exact j
 other pair that could be similar enough, whatever its fingerprints: of two sets that are alike, the first shingles in
 one order of all shingles overlap. Whole sets of texts that may have a partner are then ordered by the shingles'
 number of texts, those of one group alone first, so a large group makes no pairs of its own, and a text whose own words
-keep it apart makes none with the group. All that is proposed is decided by the exact similarity of the shingle sets.
+keep it apart makes none with the group. Before that, nodes meet the hubs of their first shingles in rounds, and what is
+alike is linked, so a large group that fingerprints left in pieces makes no pairs of its own either. All that is proposed is decided by the exact similarity of the shingle sets.
 
 Defined results: a null or empty text, or one of separators only, has fingerprint zero, linked like any other;
 null ids take part and get their group's smallest id (null if it has none); repeated rows are one node and keep
@@ -45,6 +46,8 @@ BLOCK_PAIRS = 1 << 21
 #: Bins of a sketch, and pairs of sketches that are compared at once.
 BINS = 256
 SKETCH_PAIRS = 1 << 15
+#: Rounds in which groups grow around hubs before all other pairs are made.
+HUB_ROUNDS = 2
 #: A node that carries its id and sketch.
 SKETCHED = np.dtype([("fp", "<u8"), ("id", "<i8"), ("sketch", "u1", (BINS,))])
 MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -487,21 +490,43 @@ def shrunk(posted: DataFrame, *, similarity: float) -> DataFrame:
     return staged(shared.join(bounded(staged(left.select("nid", "m"), "left")), "nid"), "shrunk")
 
 
-def unlinked_pairs(nodes: DataFrame, docs: DataFrame, *, similarity: float, shingle: int) -> DataFrame:
-    """(u, v): every pair of nodes (nid, root, n, prefix, doc_id, mark) with different roots that could be alike by
-    `similarity`.
-
-    First the nodes go that share too little of their prefixes with other roots, then, over whole sets, those that share
-    less than `similarity` of their tokens with all other roots together. What is left is ordered by the tokens' number
-    of nodes, after the tokens that the root has alone. Two sets that are alike share enough tokens from the first shared
-    one on, in both of them, so pairs are made on tokens that stand early enough for the two sizes. A text whose own
-    words alone keep it apart from a large group thus makes no pair with its members.
-    """
-    posted = staged(postings(docs, likely_nodes(nodes, similarity=similarity), shingle=shingle), "postings")
-    left = shrunk(shrunk(posted, similarity=similarity), similarity=similarity)
+def early_tokens(left: DataFrame, *, similarity: float) -> DataFrame:
+    """Of what `shrunk` left: token, root, nid, n, place of the tokens that stand early enough in their node's order for a
+    partner's first shared token."""
     place = F.col("n") - F.col("m") + F.row_number().over(Window.partitionBy("nid").orderBy("k", "token")) - 1
     early = left.withColumn("place", place).filter(F.col("place") <= F.col("n") - F.ceil(F.lit(similarity) * F.col("n") - 1e-9))
-    early = staged(early.select("token", "root", "nid", "n", "place"), "early-tokens")
+    return staged(early.select("token", "root", "nid", "n", "m", "place"), "early-tokens")
+
+
+def hub_pairs(left: DataFrame, *, similarity: float, picks: int = 4) -> DataFrame:
+    """(u, v): each node with up to `picks` hubs of its early tokens, those it meets on most tokens first. A token's hub is
+    the node with the fewest tokens of its own, the most central one of a group, so there are at most `picks` pairs a node, however many nodes share a token."""
+    early = early_tokens(left, similarity=similarity)
+    own = (F.col("n") - F.col("m")).alias("own")
+    hubs = early.groupBy("token").agg(F.min(F.struct(own, "nid", "root", "n")).alias("hub"))
+    near = F.least("n", "hub.n") >= F.lit(similarity) * F.greatest("n", "hub.n") - 1e-9
+    met = early.join(hubs, "token").filter((F.col("root") != F.col("hub.root")) & near)
+    counted = met.groupBy(F.col("nid").alias("u"), F.col("hub.nid").alias("v")).agg(F.count(F.lit(1)).alias("c"))
+    best = counted.groupBy("u", F.pmod(F.xxhash64("v"), F.lit(picks))).agg(F.max(F.struct("c", "v")).alias("best"))
+    return best.select("u", F.col("best.v").alias("v"))
+
+
+def shared_tokens(nodes: DataFrame, docs: DataFrame, *, similarity: float, shingle: int) -> DataFrame:
+    """Postings of the nodes (nid, root, n, prefix, doc_id, mark) that may have a partner, shrunk to shared tokens. First
+    the nodes go that share too little of their prefixes with other roots, then, over whole sets, those that share less
+    than `similarity` of their tokens with all other roots together."""
+    posted = staged(postings(docs, likely_nodes(nodes, similarity=similarity), shingle=shingle), "postings")
+    return shrunk(shrunk(posted, similarity=similarity), similarity=similarity)
+
+
+def unlinked_pairs(left: DataFrame, *, similarity: float) -> DataFrame:
+    """(u, v): every pair of nodes with different roots that could be alike by `similarity`; left: what `shrunk` left.
+
+    Tokens are ordered by their number of nodes, after the tokens that the root has alone. Two sets that are alike share
+    enough tokens from the first shared one on, in both of them, so pairs are made on tokens that stand early enough for
+    the two sizes. A text whose own words alone keep it apart from a large group thus makes no pair with its members.
+    """
+    early = early_tokens(left, similarity=similarity)
     a, b = (early.select("token", *(F.col(c).alias(f"{c}{x}") for c in ("root", "nid", "n", "place"))) for x in "ab")
     needed = F.ceil(F.lit(similarity / (1 + similarity)) * (F.col("na") + F.col("nb")) - 1e-6)
     smaller = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("nida") < F.col("nidb")))
@@ -549,12 +574,21 @@ def copy_groups(docs: DataFrame, *, doc_id: str, text: str, similarity: float, s
     met = staged(nodes.select("fp", F.col("nid").alias("id"), "sketch").join(bounded(staged(involved, "near")), "fp", "left_semi"), "involved")
     sketched = staged(near_edges(met, radius=radius, shard_nodes=max(256, shard_nodes // 4), least=similarity - slack).distinct(), "sketched")
     early = staged(verified(sketched, named, nodes, similarity=similarity, shingle=shingle), "early")
-    roots = staged(components(early).select(F.col("fp").alias("nid"), "root"), "roots")
-    grouped = nodes.select("nid", "n", "prefix", "doc_id", "mark").join(bounded(roots), "nid", "left").withColumn("root", F.coalesce("root", "nid"))
-    rest = staged(unlinked_pairs(grouped, named, similarity=similarity, shingle=shingle), "rest")
+    with_root = lambda df, of: df.drop("root").join(bounded(of), "nid", "left").withColumn("root", F.coalesce("root", "nid"))
+    links = early
+    roots = staged(components(links).select(F.col("fp").alias("nid"), "root"), "roots")
+    grouped = with_root(nodes.select("nid", "n", "prefix", "doc_id", "mark"), roots)
+    left = shared_tokens(grouped, named, similarity=similarity, shingle=shingle)
+    # a large group that is not linked yet grows around hubs first, so that the join makes no pairs within it
+    for _ in range(HUB_ROUNDS):
+        proposed = staged(hub_pairs(left, similarity=similarity), "hubs")
+        links = links.union(staged(verified(proposed, named, nodes, similarity=similarity, shingle=shingle), "hub-links"))
+        roots = staged(components(links).select(F.col("fp").alias("nid"), "root"), "roots")
+        left = shrunk(with_root(left.select("nid", "n", "token"), roots), similarity=similarity)
+    rest = staged(unlinked_pairs(left, similarity=similarity), "rest")
     late = staged(verified(rest, named, nodes, similarity=similarity, shingle=shingle), "late")
     unstaged(nodes)
-    roots = staged(components(early.union(late)).select(F.col("fp").alias("nid"), "root"), "roots")
+    roots = staged(components(links.union(late)).select(F.col("fp").alias("nid"), "root"), "roots")
     return rows.join(bounded(roots), "nid", "left").select("doc_id", "mark", F.coalesce("root", "nid").alias("root"))
 
 
