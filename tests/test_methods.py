@@ -182,3 +182,22 @@ def test_query_text(text, want):
 
 def test_profile_page_escapes():
     assert "<script>" not in render_html({"path": "/a<script>", "owner": None, "n": 3})
+
+
+def test_exact_similarity_counts_every_pair_and_drops_what_has_no_partner(spark):
+    import itertools
+    import random
+
+    from lakecatalog.operators import content as ct
+
+    draw = random.Random(3)
+    sets = {i: {1} | {1000 * i + j for j in range(2, 22)} for i in range(1, 400)}  # one element in common: alike to nobody
+    for i in range(400, 440):
+        base = {9_000_000 + 100 * (i % 6) + j for j in range(30)}
+        sets[i] = {1} | set(draw.sample(sorted(base), draw.randint(20, 30))) | {20_000_000 + 100 * i + j for j in range(draw.randint(0, 9))}
+    rows = spark.createDataFrame([(k, x) for k, s in sets.items() for x in s], "k long, x long")
+    assert {r["k"] for r in ct.shared_blocks(rows, "k", 0.5).select("k").distinct().collect()} <= set(range(400, 440))
+    for least in (0.5, 0.8):
+        brute = {(a, b, round(len(sets[a] & sets[b]) / len(sets[a] | sets[b]), 6)) for a, b in itertools.combinations(sets, 2)}
+        found = [tuple(r) for r in ct.similar_exact(rows, "k", least).collect()]
+        assert sorted(found) == sorted(p for p in brute if p[2] >= least)
