@@ -13,14 +13,14 @@ def assign_clusters(cat: DataFrame, *, path: str = "path") -> DataFrame:
     return cat.withColumn("cluster", abstract_path(F.col(path)))
 
 
-def choose_granularity(sizes: DataFrame, *, alpha: float, beta: float) -> DataFrame:
+def choose_granularity(sizes: DataFrame, *, alpha: float, beta: float, by: tuple[str, ...] = ("top",)) -> DataFrame:
     """CL-2: the level vector with the least alpha * clusters + beta * impurity, for each top cluster.
 
-    sizes: top, date_level, version_level, node, n, n_owners.
+    sizes: top (or other columns `by`), date_level, version_level, node, n, n_owners.
     """
-    cost = sizes.groupBy("top", "date_level", "version_level").agg((alpha * F.count(F.lit(1)) + beta * F.sum(F.col("n_owners") - 1)).alias("cost"))
+    cost = sizes.groupBy(*by, "date_level", "version_level").agg((alpha * F.count(F.lit(1)) + beta * F.sum(F.col("n_owners") - 1)).alias("cost"))
     best = F.min(F.struct(F.round("cost", 6).alias("cost"), (-F.col("date_level")).alias("d"), (-F.col("version_level")).alias("v")))
-    return cost.groupBy("top").agg(best.alias("b")).select("top", (-F.col("b.d")).alias("date_level"), (-F.col("b.v")).alias("version_level"), F.col("b.cost").alias("cost"))
+    return cost.groupBy(*by).agg(best.alias("b")).select(*by, (-F.col("b.d")).alias("date_level"), (-F.col("b.v")).alias("version_level"), F.col("b.cost").alias("cost"))
 
 
 def size_histogram(assigned: DataFrame) -> DataFrame:

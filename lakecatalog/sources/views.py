@@ -8,13 +8,15 @@ from pyspark.sql import functions as F
 from lakecatalog.sources.tables import STRUCTURED, read
 
 
-def order_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One file for each order: a path with segment, data centre, day, version and shard (V-ORD)."""
+def order_files(spark: SparkSession, sf_dir: str, *, shipped: bool = True) -> DataFrame:
+    """One file for each order: a path with segment, data centre, day, version and shard (V-ORD); without `shipped` no
+    line is read and there is no `last_prov`."""
     orders, customer = read(spark, sf_dir, "orders"), read(spark, sf_dir, "customer")
     nation, region = read(spark, sf_dir, "nation"), read(spark, sf_dir, "region")
-    shipped = read(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.max("l_shipdate").alias("last_prov"))
     rows = orders.join(customer, orders.o_custkey == customer.c_custkey).join(nation, F.col("c_nationkey") == F.col("n_nationkey")).join(region, F.col("n_regionkey") == F.col("r_regionkey"))
-    rows = rows.join(shipped, F.col("o_orderkey") == F.col("l_orderkey"), "left")
+    if shipped:
+        last = read(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.max("l_shipdate").alias("last_prov"))
+        rows = rows.join(last, F.col("o_orderkey") == F.col("l_orderkey"), "left")
     day = F.date_format("o_orderdate", "yyyy-MM-dd")
     version = (F.col("o_orderkey") % 3).cast("int")
     owned = F.concat(F.lit("/lake/orders/"), F.col("c_mktsegment"), F.lit("/cust-"), F.col("o_custkey").cast("string"))
@@ -23,7 +25,7 @@ def order_files(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.concat(dataset, F.lit("/part-"), F.lpad(F.col("o_orderkey").cast("string"), 9, "0")).alias("path"), dataset.alias("dataset"),
         F.col("c_mktsegment").alias("segment"), F.col("r_name").alias("dc"), day.alias("day"), version.alias("version"), F.col("o_orderkey").alias("shard"),
         F.col("o_custkey").alias("owner"), F.col("c_nationkey").alias("team"), F.col("o_orderstatus").alias("schema_label"), F.col("o_totalprice").alias("bytes"),
-        (F.col("o_orderstatus") == "F").alias("deleted"), F.col("o_orderdate").alias("created"), "last_prov",
+        (F.col("o_orderstatus") == "F").alias("deleted"), F.col("o_orderdate").alias("created"), *(["last_prov"] if shipped else []),
     )
 
 

@@ -201,3 +201,13 @@ def test_exact_similarity_counts_every_pair_and_drops_what_has_no_partner(spark)
         brute = {(a, b, round(len(sets[a] & sets[b]) / len(sets[a] | sets[b]), 6)) for a, b in itertools.combinations(sets, 2)}
         found = [tuple(r) for r in ct.similar_exact(rows, "k", least).collect()]
         assert sorted(found) == sorted(p for p in brute if p[2] >= least)
+
+
+def test_stability_reads_no_lines_and_counts_moves(spark, sf):
+    from lakecatalog.plans import registry
+    from lakecatalog.sources import views
+
+    files = views.order_files(spark, sf, shipped=False)
+    assert "last_prov" not in files.columns and "lineitem" not in files._jdf.queryExecution().toString()
+    plan = registry.registered()["cluster_stability"].run(spark, sf)._jdf.queryExecution().toString()
+    assert "lineitem" not in plan
