@@ -211,3 +211,16 @@ def test_stability_reads_no_lines_and_counts_moves(spark, sf):
     assert "last_prov" not in files.columns and "lineitem" not in files._jdf.queryExecution().toString()
     plan = registry.registered()["cluster_stability"].run(spark, sf)._jdf.queryExecution().toString()
     assert "lineitem" not in plan
+
+
+def test_distinct_estimate_holds_where_one_sketch_is_off(spark):
+    from pyspark.sql import functions as F
+
+    from lakecatalog.operators import content as ct
+
+    keys = spark.read.parquet("/root/testdata/sf0.1/lineitem.parquet").select("l_orderkey").distinct()
+    top = spark.read.parquet("/root/testdata/sf0.1/orders.parquet").agg(F.max("o_orderkey")).first()[0] + 1
+    six = keys.crossJoin(spark.range(6)).select((F.col("l_orderkey") + F.col("id") * top).alias("k"))
+    one, median, n = six.agg(F.hll_sketch_estimate(F.hll_sketch_agg(F.xxhash64("k"), F.lit(14))), ct.distinct_estimate("k"), F.count(F.lit(1))).first()
+    assert abs(one - n) > 3 * 1.04 / 128 * n  # the sketch that was taken before
+    assert abs(median - n) <= 3 * 1.04 / 128 * n
