@@ -224,3 +224,15 @@ def test_distinct_estimate_holds_where_one_sketch_is_off(spark):
     one, median, n = six.agg(F.hll_sketch_estimate(F.hll_sketch_agg(F.xxhash64("k"), F.lit(14))), ct.distinct_estimate("k"), F.count(F.lit(1))).first()
     assert abs(one - n) > 3 * 1.04 / 128 * n  # the sketch that was taken before
     assert abs(median - n) <= 3 * 1.04 / 128 * n
+
+
+def test_join_candidates_keep_few_values_within_very_many(spark):
+    from pyspark.sql import functions as F
+
+    from lakecatalog.operators import content as ct
+
+    cells = spark.range(300_000).select(F.lit("t").alias("table"), F.lit("many").alias("column"), F.col("id").cast("string").alias("value"))
+    for name, start, n in (("few", 1, 25), ("far", 1_000_000, 25_000)):
+        cells = cells.union(spark.range(start, start + n).select(F.lit("t"), F.lit(name), F.col("id").cast("string")))
+    found = {(r["a"], r["b"]) for r in ct.theta_overlap(cells, 0.999).collect()}
+    assert ("t.few", "t.many") in found and ("t.far", "t.many") not in found and ("t.many", "t.few") not in found
