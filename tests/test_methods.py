@@ -236,3 +236,13 @@ def test_join_candidates_keep_few_values_within_very_many(spark):
         cells = cells.union(spark.range(start, start + n).select(F.lit("t"), F.lit(name), F.col("id").cast("string")))
     found = {(r["a"], r["b"]) for r in ct.theta_overlap(cells, 0.999).collect()}
     assert ("t.few", "t.many") in found and ("t.far", "t.many") not in found and ("t.many", "t.few") not in found
+
+
+def test_no_date_within_a_uuid(spark):
+    from pyspark.sql import functions as F
+
+    from lakecatalog.functions import abstraction as ab
+
+    paths = ["/a/19431027-04f8-f8f3-302c-2b730728e023", "/a/9431027f-04f8-f8f3-302c-2b12Dec2001e", "/a/19431027/x", "/a/12Dec2001/x"]
+    rows = spark.createDataFrame([(p,) for p in paths], "p string").select(ab.replace_date(F.col("p"))).collect()
+    assert [r[0] for r in rows] == [*paths[:2], "/a/<date>/x", "/a/<date>/x"]
