@@ -246,3 +246,10 @@ def test_no_date_within_a_uuid(spark):
     paths = ["/a/19431027-04f8-f8f3-302c-2b730728e023", "/a/9431027f-04f8-f8f3-302c-2b12Dec2001e", "/a/19431027/x", "/a/12Dec2001/x"]
     rows = spark.createDataFrame([(p,) for p in paths], "p string").select(ab.replace_date(F.col("p"))).collect()
     assert [r[0] for r in rows] == [*paths[:2], "/a/<date>/x", "/a/<date>/x"]
+
+
+def test_defaults_are_told_by_their_text_in_every_kind(spark):
+    from lakecatalog.operators import content as ct
+
+    df = spark.sql("select * from values (-0.0D, '0', cast(0 as decimal(5,0)), timestamp'2020-01-01', cast(0 as smallint)), (0.0D, 'x', cast(3 as decimal(5,0)), null, cast(2 as smallint)) t(a, b, c, d, e)")
+    assert {r["field"]: (r["n_present"], r["n_populated"]) for r in ct.profile_fields(df).collect()} == {"a": (2, 1), "b": (2, 1), "c": (2, 1), "d": (1, 1), "e": (2, 1)}
