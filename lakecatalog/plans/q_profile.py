@@ -53,7 +53,9 @@ def annotation_override(spark: SparkSession, sf: str) -> DataFrame:
 @query("PF-4", sql="""SELECT path, 'SELECT ' || array_to_string(c, ', ') || ' FROM parquet.`' || path || '`' AS sql, 'spark.read.parquet("' || path || '").select("' || array_to_string(c, '", "') || '")' AS pyspark, 'spark.read().parquet("' || path || '").select("' || array_to_string(c, '", "') || '");' AS java
 FROM (VALUES ('/lake/nation', ['n_nationkey', 'n_name', 'n_regionkey']), ('/lake/region', ['r_regionkey', 'r_name'])) t(path, c)""")
 def access_snippets(spark: SparkSession, sf: str) -> DataFrame:
-    rows = spark.createDataFrame([(f"/lake/{t}", read(spark, sf, t).columns) for t in ("nation", "region")], "path string, c array<string>")
+    listed = F.transform(F.sort_array(F.collect_list(F.struct("place", "field"))), lambda x: x["field"])
+    one = lambda t: ct.named_fields(read(spark, sf, t)).agg(listed.alias("c")).select(F.lit(f"/lake/{t}").alias("path"), "c")
+    rows = one("nation").union(one("region"))
     made = pr.snippets(F.col("path"), F.col("c"))
     return rows.select("path", *(v.alias(k) for k, v in made.items()))
 
