@@ -4,7 +4,7 @@ import pytest
 
 from lakecatalog.plans import registry
 
-READS = {"access_snippets": ["n_name", "r_name"], "capacity_days": ["o_orderdate"], }
+READS = {"access_snippets": ["n_name", "r_name"], "capacity_days": ["o_orderdate"], "comment_phrases": ["conv_id", "text"], }
 
 
 @pytest.mark.parametrize("name", READS)
