@@ -97,7 +97,7 @@ def dataset_diff(spark: SparkSession, sf: str) -> DataFrame:
 
 @query("PF-10", sql="SELECT * FROM (VALUES ('orderkey', 'same'), ('custkey', 'dropped'), ('orderstatus', 'dropped'), ('totalprice', 'dropped'), ('orderdate', 'dropped'), ('orderpriority', 'dropped'), ('partkey', 'added'), ('suppkey', 'added'), ('linenumber', 'added'), ('quantity', 'added'), ('extendedprice', 'added'), ('discount', 'added'), ('tax', 'added'), ('returnflag', 'added'), ('linestatus', 'added'), ('shipdate', 'added')) t(field, change)")
 def schema_diff(spark: SparkSession, sf: str) -> DataFrame:
-    fields = lambda t: spark.createDataFrame([(c[2:], k) for c, k in read(spark, sf, t).dtypes], "field string, kind string")
+    fields = lambda t: ct.named_fields(read(spark, sf, t)).select(F.substring("field", 3, 1000).alias("field"), "kind")
     return pr.field_diff(fields("orders"), fields("lineitem"))
 
 

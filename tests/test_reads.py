@@ -4,7 +4,7 @@ import pytest
 
 from lakecatalog.plans import registry
 
-READS = {"access_snippets": ["n_name", "r_name"], "capacity_days": ["o_orderdate"], "comment_phrases": ["conv_id", "text"], "crawl_files": ["doc_id", "html", "l_shipdate"], }
+READS = {"access_snippets": ["n_name", "r_name"], "capacity_days": ["o_orderdate"], "comment_phrases": ["conv_id", "text"], "crawl_files": ["doc_id", "html", "l_shipdate"], "schema_diff": ["o_totalprice", "l_shipdate"], }
 
 
 @pytest.mark.parametrize("name", READS)
