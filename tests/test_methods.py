@@ -213,17 +213,16 @@ def test_stability_reads_no_lines_and_counts_moves(spark, sf):
     assert "lineitem" not in plan
 
 
-def test_distinct_estimate_holds_where_one_sketch_is_off(spark):
+def test_distinct_estimate_is_the_median_of_independent_sketches(spark):
     from pyspark.sql import functions as F
 
     from lakecatalog.operators import content as ct
 
-    keys = spark.read.parquet("/root/testdata/sf0.1/lineitem.parquet").select("l_orderkey").distinct()
-    top = spark.read.parquet("/root/testdata/sf0.1/orders.parquet").agg(F.max("o_orderkey")).first()[0] + 1
-    six = keys.crossJoin(spark.range(6)).select((F.col("l_orderkey") + F.col("id") * top).alias("k"))
-    one, median, n = six.agg(F.hll_sketch_estimate(F.hll_sketch_agg(F.xxhash64("k"), F.lit(14))), ct.distinct_estimate("k"), F.count(F.lit(1))).first()
-    assert abs(one - n) > 3 * 1.04 / 128 * n  # the sketch that was taken before
-    assert abs(median - n) <= 3 * 1.04 / 128 * n
+    rows = spark.range(200_000).select(F.when(F.col("id") % 4 != 0, F.col("id")).alias("k"))
+    ones = [F.hll_sketch_estimate(F.hll_sketch_agg(F.when(F.col("k").isNotNull(), F.xxhash64(F.lit(i), "k")), F.lit(14))) for i in range(7)]
+    median, *each = rows.agg(ct.distinct_estimate("k"), *ones).first()
+    assert median == sorted(each)[3] and len(set(each)) > 1
+    assert abs(median - 150_000) <= 3 * 1.04 / 128 * 150_000
 
 
 def test_join_candidates_keep_few_values_within_very_many(spark):
