@@ -62,6 +62,19 @@ def star_edges(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def star_steps(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
+    """V-STAR by layer: (src, dst) as the keys that the names of `star_edges` are made of."""
+    line, orders, customer, nation = (read(spark, sf_dir, t) for t in ("lineitem", "orders", "customer", "nation"))
+    step = lambda df, a, b: df.select(F.col(a).cast("long").alias("src"), F.col(b).cast("long").alias("dst"))
+    return [
+        step(line, "l_suppkey", "l_partkey"),
+        step(line, "l_partkey", "l_orderkey").join(orders.select(F.col("o_orderkey").cast("long").alias("dst")), "dst", "left_semi").select("src", "dst"),
+        step(orders, "o_orderkey", "o_custkey"),
+        step(customer, "c_custkey", "c_nationkey"),
+        step(nation, "n_nationkey", "n_regionkey"),
+    ]
+
+
 def ship_log(spark: SparkSession, sf_dir: str) -> DataFrame:
     """job = supplier, reads parts and writes orders (V-SHIP)."""
     line = read(spark, sf_dir, "lineitem")
