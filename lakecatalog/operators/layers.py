@@ -127,7 +127,9 @@ def _chunks(mid: np.ndarray, src: np.ndarray, via: np.ndarray, to: np.ndarray) -
             if dense:
                 seen[keys] = True
             else:
-                seen = np.unique(np.concatenate([seen, keys]))
+                keys.sort()
+                keys = keys[np.append(True, keys[1:] != keys[:-1])]
+                seen = np.union1d(seen, keys) if len(seen) else keys
             at = stop
         yield nodes, sources, seen
 
