@@ -203,6 +203,32 @@ def test_exact_similarity_counts_every_pair_and_drops_what_has_no_partner(spark)
         assert sorted(found) == sorted(p for p in brute if p[2] >= least)
 
 
+def test_exact_similarity_leaves_out_no_copy_and_no_set_of_equal_sums(spark, monkeypatch):
+    from lakecatalog.operators import content as ct
+
+    monkeypatch.setattr(ct, "COPIES", 3, raising=False)  # classes in several parts
+    draw = random.Random(8)
+    sets = {1: {0, 3}, 2: {1, 2}, 3: {1, 2, 7}, 4: {0, 3, 9}, 5: {1, 2}}  # {0, 3} and {1, 2}: the same sum and exclusive or
+    for i in range(6, 90):
+        sets[i] = set(draw.sample(range(20 + 10 * (i % 3), 28 + 10 * (i % 3)), draw.choice((1, 2, 6, 7, 8))))
+    sets |= {i: {100, 101, 102, 103} for i in range(90, 110)} | {i: {100, 101, 102, 103, 104} for i in range(110, 125)} | {125: {100, 101, 102}}
+    rows = spark.createDataFrame([(k, x) for k, s in sets.items() for x in s], "k long, x long")
+    brute = {(a, b, round(len(sets[a] & sets[b]) / len(sets[a] | sets[b]), 6)) for a, b in itertools.combinations(sets, 2)}
+    for least in (0.5, 0.8):
+        assert sorted(tuple(r) for r in ct.similar_exact(rows, "k", least).collect()) == sorted(p for p in brute if p[2] >= least)
+    same = {r["k"]: r["rep"] for r in ct.representatives(rows, "k").collect()}
+    assert same == {k: min(o for o in sets if sets[o] == sets[k]) for k in sets}
+
+
+def test_exact_similarity_of_documents_has_their_copies(spark, tmp_path):
+    from lakecatalog.plans import registry
+
+    texts = {1: "One two, three four five six.", 2: "one two three four FIVE six", 3: "One two, three four five six.", 4: "one two three four five six seven", 5: "nothing alike in here at all"}
+    spark.createDataFrame(list(texts.items()), "doc_id long, text string").write.parquet(os.path.join(tmp_path, "documents.parquet"))
+    found = sorted(tuple(r) for r in registry.registered()["similar_documents_exact"].run(spark, str(tmp_path)).collect())
+    assert found == [(1, 2, 1.0), (1, 3, 1.0), (1, 4, 0.666667), (2, 3, 1.0), (2, 4, 0.666667), (3, 4, 0.666667)]
+
+
 def test_stability_reads_no_lines_and_counts_moves(spark, sf):
     from lakecatalog.plans import registry
     from lakecatalog.sources import views
